@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from .langid import op6_language_id
 from .quality import op10_quality_divergence
+from .toxicity import op4_toxicity
 
 QUERIES = {
+    "op4_toxicity": op4_toxicity,
+    "op6_language_id": op6_language_id,
     "op10_quality_divergence": op10_quality_divergence,
 }
 ORACLES: dict[str, str] = {}
