@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 from .langid import op6_language_id
+from .lmscore import op7_lattice_likelihood
 from .quality import op10_quality_divergence
 from .toxicity import op4_toxicity
 
 QUERIES = {
     "op4_toxicity": op4_toxicity,
     "op6_language_id": op6_language_id,
+    "op7_lattice_likelihood": op7_lattice_likelihood,
     "op10_quality_divergence": op10_quality_divergence,
 }
 ORACLES: dict[str, str] = {}
