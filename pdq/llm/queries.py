@@ -6,11 +6,13 @@ from .langid import op6_language_id
 from .lmscore import op7_lattice_likelihood
 from .quality import op10_quality_divergence
 from .toxicity import op4_toxicity
+from .urlfilter import op5_url_filter
 from .warc import OP1_SQL, op1_warc_archives
 
 QUERIES = {
     "op1_warc_archives": op1_warc_archives,
     "op4_toxicity": op4_toxicity,
+    "op5_url_filter": op5_url_filter,
     "op6_language_id": op6_language_id,
     "op7_lattice_likelihood": op7_lattice_likelihood,
     "op10_quality_divergence": op10_quality_divergence,
