@@ -18,6 +18,9 @@ _INV = pow(_BASE, -1, 1 << 64)
 #: White space of words: blank and \x09-\x0D.
 SPACE = np.zeros(256, bool)
 SPACE[[32, 9, 10, 11, 12, 13]] = True
+#: White space and ASCII punctuation.
+BREAK = SPACE.copy()
+BREAK[[b for b in range(33, 127) if not chr(b).isalnum()]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 U = np.uint64
@@ -104,12 +107,12 @@ def runs(hashes: np.ndarray, width: int) -> np.ndarray:
     return mix(h)
 
 
-def words(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Start, end and document (row in the block) of each word; words never cross documents."""
+def words(buf: np.ndarray, offs: np.ndarray, apart: np.ndarray = SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Start, end and document (row in the block) of each word, a run of bytes that are not `apart`; words never cross documents."""
     if not len(buf):
         z = np.zeros(0, np.int64)
         return z, z, z
-    inside = ~SPACE[buf]
+    inside = ~apart[buf]
     edge = np.zeros(len(buf) + 1, bool)
     edge[offs] = True
     first = inside.copy()

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .decontaminate import op8_benchmark_decontamination
 from .langid import op6_language_id
 from .lmscore import op7_lattice_likelihood
 from .quality import op10_quality_divergence
@@ -15,6 +16,7 @@ QUERIES = {
     "op5_url_filter": op5_url_filter,
     "op6_language_id": op6_language_id,
     "op7_lattice_likelihood": op7_lattice_likelihood,
+    "op8_benchmark_decontamination": op8_benchmark_decontamination,
     "op10_quality_divergence": op10_quality_divergence,
 }
 ORACLES: dict[str, str] = {"op1_warc_archives": OP1_SQL}
