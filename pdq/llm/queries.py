@@ -5,6 +5,7 @@ from __future__ import annotations
 from .decontaminate import op8_benchmark_decontamination
 from .langid import op6_language_id
 from .lmscore import op7_lattice_likelihood
+from .neardup import op9_minhash_neardup
 from .quality import op10_quality_divergence
 from .toxicity import op4_toxicity
 from .urlfilter import op5_url_filter
@@ -17,6 +18,7 @@ QUERIES = {
     "op6_language_id": op6_language_id,
     "op7_lattice_likelihood": op7_lattice_likelihood,
     "op8_benchmark_decontamination": op8_benchmark_decontamination,
+    "op9_minhash_neardup": op9_minhash_neardup,
     "op10_quality_divergence": op10_quality_divergence,
 }
 ORACLES: dict[str, str] = {"op1_warc_archives": OP1_SQL}
