@@ -7,12 +7,14 @@ from .langid import op6_language_id
 from .lmscore import op7_lattice_likelihood
 from .neardup import op9_minhash_neardup
 from .quality import op10_quality_divergence
+from .substrings import OP2_SQL, op2_suffix_dedup
 from .toxicity import op4_toxicity
 from .urlfilter import op5_url_filter
 from .warc import OP1_SQL, op1_warc_archives
 
 QUERIES = {
     "op1_warc_archives": op1_warc_archives,
+    "op2_suffix_dedup": op2_suffix_dedup,
     "op4_toxicity": op4_toxicity,
     "op5_url_filter": op5_url_filter,
     "op6_language_id": op6_language_id,
@@ -21,4 +23,4 @@ QUERIES = {
     "op9_minhash_neardup": op9_minhash_neardup,
     "op10_quality_divergence": op10_quality_divergence,
 }
-ORACLES: dict[str, str] = {"op1_warc_archives": OP1_SQL}
+ORACLES: dict[str, str] = {"op1_warc_archives": OP1_SQL, "op2_suffix_dedup": OP2_SQL}
