@@ -5,6 +5,7 @@ from __future__ import annotations
 from .decontaminate import op8_benchmark_decontamination
 from .langid import op6_language_id
 from .lmscore import op7_lattice_likelihood
+from .mixing import op3_mixing
 from .neardup import op9_minhash_neardup
 from .quality import op10_quality_divergence
 from .substrings import OP2_SQL, op2_suffix_dedup
@@ -15,6 +16,7 @@ from .warc import OP1_SQL, op1_warc_archives
 QUERIES = {
     "op1_warc_archives": op1_warc_archives,
     "op2_suffix_dedup": op2_suffix_dedup,
+    "op3_mixing": op3_mixing,
     "op4_toxicity": op4_toxicity,
     "op5_url_filter": op5_url_filter,
     "op6_language_id": op6_language_id,
