@@ -69,7 +69,9 @@ def with_posteriors(df: DataFrame, text: str, model: list[dict], temper: float =
     out = out.select(*own, "tokens", F.array(*[F.exp(F.col("__l")[i] - F.col("__top")) for i in range(len(model))]).alias("__o"))
     total = sum((F.col("__o")[i] for i in range(len(model))), F.lit(0.0))
     out = out.select(*own, "tokens", "__o", total.alias("__s"))
-    return out.select(*own, "tokens", F.array(*[F.col("__o")[i] / F.col("__s") for i in range(len(model))]).alias("p"))
+    p = F.array(*[F.col("__o")[i] / F.col("__s") for i in range(len(model))])
+    # a generator of one row: filters on what follows aren't pushed below it, where they would hold these expressions many times over
+    return out.select(*own, F.inline(F.array(F.struct("tokens", p.alias("p")))))
 
 
 def solve(a: list[list[float]], b: list[float]) -> list[float]:

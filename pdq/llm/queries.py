@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from corpus_pipeline import run
+
 from .decontaminate import op8_benchmark_decontamination
 from .langid import op6_language_id
 from .lmscore import op7_lattice_likelihood
@@ -24,5 +26,6 @@ QUERIES = {
     "op8_benchmark_decontamination": op8_benchmark_decontamination,
     "op9_minhash_neardup": op9_minhash_neardup,
     "op10_quality_divergence": op10_quality_divergence,
+    "pipeline": run,
 }
 ORACLES: dict[str, str] = {"op1_warc_archives": OP1_SQL, "op2_suffix_dedup": OP2_SQL}
