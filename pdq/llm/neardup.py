@@ -1,15 +1,15 @@
 """Near-duplicates by consistent weighted sampling over TF-IDF shingles, banded, and verified by weighted Jaccard similarity.
 
 A shingle is five consecutive words (white space apart, A-Z lower-cased); shorter texts are one shingle. Its weight in a document is its count there times
-1 + log(N/df) / log(N), so it lies between once and twice the count, and a large group of copies doesn't outweigh its own differences. Texts
+1 + IDF * log(N/df) / log(N), so it lies between 1 and 1 + IDF times the count: a large group of copies doesn't fall apart by its own differences. Texts
 without a word are duplicates of nothing. Null ids are kept, each in a class of its own.
 
 Plan: documents are dealt into chunks by a hash. Chunks send their distinct shingles to shards, which count documents over the corpus
 and answer with the counts above one. Chunks then draw the samples (improved consistent weighted sampling), whose bands are
 grouped; equal texts stand in by their smallest id, so no pair of copies is ever listed. A band's documents are compared with its smallest id, the
-pivot: (pivot, salt) groups of at most about GROUP documents get the weights from the chunks. Weighted Jaccard distance is a metric, so within a
-group a document needs comparing only with those whose distance from the pivot differs by at most 1 - threshold. Documents of larger groups
-that fail with their pivot meet again under a new pivot until none is left. Classes are the connected components of the verified links.
+pivot: (family, salt) groups of at most about GROUP documents get the weights from the chunks. Weighted Jaccard distance is a metric, so within a
+group a document needs comparing only with those whose distance from the pivot differs by at most 1 - threshold. Documents of larger families
+that fail with their pivot meet again under the member that has the most links to such; where none has any, each two blocks of them meet. Classes are the connected components of the verified links.
 """
 
 from __future__ import annotations
@@ -26,8 +26,10 @@ from .common import chunk_count, chunk_of, prepare, struct, table, text_bytes, w
 from .components import components
 
 WIDTH, THRESHOLD = 5, 0.8
-BANDS, ROWS = 10, 3
+BANDS, ROWS, IDF = 10, 3, 0.5
 GROUP = 200
+#: Up to so many documents, their ids are broadcast to the scan of the texts.
+FEW = 50_000
 SHARD_BYTES = 16 << 20
 HASH_BYTES = 5
 U = np.uint64
@@ -44,7 +46,7 @@ LOG_GAMMA = np.log(GAMMA)
 
 
 def shingles(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct shingles of each document, ordered by document and hash: document, hash, count; and two hashes of each document's words (0: none)."""
+    """Distinct shingles of each document, ordered by document: document, hash, count; and two hashes of each document's words (0: none)."""
     n = len(offs) - 1
     start, end, doc = K.words(buf, offs)
     h = K.span(K.prefix(buf, K.BYTE_LOWER), start, end)
@@ -63,12 +65,12 @@ def shingles(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     text[count == 0] = 0
     short = np.flatnonzero((count > 0) & (count < WIDTH))
     owner, value = np.concatenate([owner, short]), np.concatenate([value, text[short, 0]])
-    order = np.lexsort((value, owner))
-    owner, value = owner[order], value[order]
-    fresh = np.ones(len(value), bool)
-    fresh[1:] = (value[1:] != value[:-1]) | (owner[1:] != owner[:-1])
-    at = np.flatnonzero(fresh)
-    return owner[at], value[at], np.diff(at, append=len(value)), text
+    key = K.mix(value ^ (owner.astype(U) + U(1)) * U(0xD6E8FEB86659FD93))
+    order = np.argsort(key)
+    at = np.flatnonzero(np.diff(key[order], prepend=~key[order[:1]]))
+    seen = np.minimum.reduceat(order, at) if len(at) else order
+    again = np.argsort(owner[seen] * (len(value) + 1) + seen)
+    return owner[seen[again]], value[seen[again]], np.diff(at, append=len(value))[again], text
 
 
 def sample(h: np.ndarray, log_weight: np.ndarray, begin: np.ndarray, draws: int) -> np.ndarray:
@@ -107,20 +109,18 @@ def from_low(data: bytes) -> np.ndarray:
 LOW = U((1 << 8 * HASH_BYTES) - 1)
 
 
-def chunk_shingles(texts, shards: int):
-    """All documents' shingles (document, hash, count), the documents' text hashes, and the chunk's distinct shingles in the order of shard and low bytes:
-    which of them each shingle is, their shard, low bytes and number of documents."""
+def chunk_shingles(texts):
+    """All documents' shingles (document, hash, count), and the documents' text hashes."""
     parts = [(shingles(b, o), lo) for lo, _, b, o in K.blocks(*K.buffers(texts))]
     doc = np.concatenate([p[0] + lo for p, lo in parts]) if parts else np.zeros(0, np.int64)
     h, count = (np.concatenate([p[k] for p, _ in parts]) if parts else np.zeros(0, U) for k in (1, 2))
     text = np.concatenate([p[3] for p, _ in parts]) if parts else np.zeros((0, 2), U)
-    key = ((h >> U(40)) % U(shards) << U(8 * HASH_BYTES)) | (h & LOW)
-    kinds, index, docs = np.unique(key, return_inverse=True, return_counts=True)
-    return doc, h, count, text, index, (kinds >> U(8 * HASH_BYTES)).astype(np.int64), kinds & LOW, docs
+    return doc, h, count, text
 
 
 def request(key, group: pa.Table, shards: int) -> pa.Table:
-    *_, shard, low, docs = chunk_shingles(group.column("text"), shards)
+    kinds, docs = np.unique(shingle_key(chunk_shingles(group.column("text"))[1], shards), return_counts=True)
+    shard, low = (kinds >> U(8 * HASH_BYTES)).astype(np.int64), kinds & LOW
     cut = np.searchsorted(shard, np.arange(shards + 1))
     some = np.flatnonzero(np.diff(cut))
     more = [np.flatnonzero(docs[cut[s] : cut[s + 1]] > 1) for s in some]
@@ -132,7 +132,7 @@ def request(key, group: pa.Table, shards: int) -> pa.Table:
 
 
 def reply(key, group: pa.Table) -> pa.Table:
-    """Numbers of documents above one, for each chunk's request."""
+    """For each chunk's request, the shingles of more than one document, and of how many."""
     lows = [from_low(x.as_py()) for x in group.column("low")]
     counts = []
     for low, more in zip(lows, group.column("more").to_pylist(), strict=True):
@@ -147,24 +147,35 @@ def reply(key, group: pa.Table) -> pa.Table:
     total = np.empty(len(every), np.int64)
     total[order] = np.repeat(np.add.reduceat(np.concatenate(counts)[order], begin), np.diff(begin, append=len(every)))
     cut = np.cumsum([0, *map(len, lows)])
-    out = []
-    for a, b in zip(cut[:-1], cut[1:], strict=True):
+    lists, df = [], []
+    for low, a, b in zip(lows, cut[:-1], cut[1:], strict=True):
         at = np.flatnonzero(total[a:b] > 1)
-        out.append(zlib.compress(np.stack([at, total[a:b][at]]).astype(np.uint32).tobytes(), 1))
-    return pa.table({"chunk": group.column("chunk"), "shard": group.column("shard"), "df": pa.array(out, pa.binary())})
-
-
-def frequencies(shard: np.ndarray, replies: list[dict]) -> np.ndarray:
-    df = np.ones(len(shard), np.int64)
-    for r in replies:
-        if r["df"] is not None:
-            at, n = np.frombuffer(zlib.decompress(r["df"]), np.uint32).reshape(2, -1)
-            df[np.searchsorted(shard, r["shard"]) + at] = n
+        lists.append(low_bytes(low[at]))
+        df.append(zlib.compress(total[a:b][at].astype(np.uint32).tobytes(), 1))
+    return pa.table({"chunk": group.column("chunk"), "shard": group.column("shard"), "low": pa.array(lists, pa.binary()), "df": pa.array(df, pa.binary())})
+
+
+def shingle_key(h: np.ndarray, shards: int) -> np.ndarray:
+    """A shingle's shard and low bytes, as one number."""
+    return ((h >> U(40)) % U(shards) << U(8 * HASH_BYTES)) | (h & LOW)
+
+
+def frequencies(h: np.ndarray, shards: int, replies: list[dict]) -> np.ndarray:
+    """Documents of each shingle, over the corpus."""
+    replies = sorted((r for r in replies if r["df"] is not None), key=lambda r: r["shard"])
+    known = np.concatenate([from_low(r["low"]) | U(r["shard"]) << U(8 * HASH_BYTES) for r in replies]) if replies else np.zeros(0, U)
+    count = np.concatenate([np.frombuffer(zlib.decompress(r["df"]), np.uint32) for r in replies]) if replies else np.zeros(0, np.uint32)
+    df = np.ones(len(h), np.int64)
+    if len(known):
+        key = shingle_key(h, shards)
+        at = np.minimum(np.searchsorted(known, key), len(known) - 1)
+        hit = known[at] == key
+        df[hit] = count[at[hit]]
     return df
 
 
 def weights(count: np.ndarray, df: np.ndarray, n_docs: int) -> np.ndarray:
-    return count * (1 + np.log(n_docs / np.minimum(df, n_docs)) / np.log(max(n_docs, 2)))
+    return count * (1 + IDF * np.log(n_docs / np.minimum(df, n_docs)) / np.log(max(n_docs, 2)))
 
 
 def jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
@@ -175,24 +186,22 @@ def jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray])
     return float(low / max(a[1].sum() + b[1].sum() - low, 1e-300))
 
 
-def verify(members: list[tuple[int, np.ndarray, np.ndarray]], pivot: int, threshold: float) -> tuple[list[tuple[int, int, float]], list[int]]:
-    """Links (a, b, similarity) that connect what is linked within a group, and the members that aren't linked to the pivot."""
-    vec = {d: (h, w) for d, h, w in members}
-    if pivot not in vec:
-        return [], [d for d in vec]
-    far = {d: 1 - jaccard(vec[pivot], v) for d, v in vec.items()}
-    links = [(pivot, d, 1 - f) for d, f in far.items() if d != pivot and 1 - f >= threshold]
-    joined, rest = {pivot, *(d for _, d, _ in links)}, sorted(d for d, f in far.items() if 1 - f < threshold)
-    slack = 1 - threshold + 1e-9
+def verify(vec: dict[int, tuple[np.ndarray, np.ndarray]], pivot: int | None, threshold: float) -> tuple[list[tuple[int, int, float]], list[int], tuple[int, int] | None]:
+    """Links (a, b, similarity) that connect what is linked within a group, the members that aren't linked to the pivot, and
+    which member has the most links to those, with their number. Without a pivot, all pairs are linked that are similar enough."""
+    center = pivot if pivot in vec else min(vec)
+    far = {d: 1 - jaccard(vec[center], v) for d, v in vec.items()}
+    near = {d for d, f in far.items() if 1 - f >= threshold}
+    links = [(center, d, 1 - far[d]) for d in sorted(near) if d != center]
+    rest = sorted(d for d in vec if d not in near)
+    slack, hub = 1 - threshold + 1e-9, {}
     for k, x in enumerate(rest):
-        seen = False
-        for y in [*rest[:k], *sorted(joined)]:
-            if y in joined and seen:  # one link is enough to join what is joined already
-                continue
-            if abs(far[x] - far[y]) <= slack and (s := jaccard(vec[x], vec[y])) >= threshold:
+        for y in [*rest[:k], *sorted(near)]:
+            if y != center and abs(far[x] - far[y]) <= slack and (s := jaccard(vec[x], vec[y])) >= threshold:
                 links.append((x, y, s))
-                seen |= y in joined
-    return links, rest
+                hub[y] = hub.get(y, 0) + 1
+                hub[x] = hub.get(x, 0) + (y not in near)
+    return links, rest, max(((n, -d) for d, n in hub.items()), default=None)
 
 
 class NearDuplicates:
@@ -217,16 +226,15 @@ class NearDuplicates:
             return reply(key, group)
 
         asked = self.docs.groupBy("chunk").applyInArrow(ask, "shard int, chunk int, low binary, more binary")
-        self.df = written(asked.groupBy("shard").applyInArrow(answer, "chunk int, shard int, df binary"), "df")
+        self.df = written(asked.groupBy("shard").applyInArrow(answer, "chunk int, shard int, low binary, df binary"), "df")
 
     def signatures(self) -> DataFrame:
         """doc, chunk, t1 and t2 (hashes of the words; null without words) and bands, an array of BANDS hashes."""
         shards, n_docs, bands, rows = self.shards, self.n_docs, self.bands, self.rows
 
         def sign(key: tuple, group: pa.Table, replies: pa.Table) -> pa.Table:
-            doc, h, count, text, index, shard, _, _ = chunk_shingles(group.column("text"), shards)
-            df = frequencies(shard, replies.to_pylist())
-            lw = np.log(weights(count, df[index], n_docs)).astype(np.float32)
+            doc, h, count, text = chunk_shingles(group.column("text"))
+            lw = np.log(weights(count, frequencies(h, shards, replies.to_pylist()), n_docs)).astype(np.float32)
             begin = np.flatnonzero(np.diff(doc, prepend=-1))
             own = doc[begin]
             out = np.zeros((group.num_rows, bands), np.int64)
@@ -247,80 +255,94 @@ class NearDuplicates:
 
         return self.docs.groupBy("chunk").cogroup(self.df.groupBy("chunk")).applyInArrow(sign, "doc bigint, chunk int, t1 bigint, t2 bigint, bands array<bigint>")
 
-    def compare(self, wanted: DataFrame, threshold: float) -> DataFrame:
-        """wanted: doc, chunk, pivot, salt, salts. Links within the groups: a, b, similarity; and (null b) members that aren't linked to their pivot."""
-        shards, n_docs = self.shards, self.n_docs
+    def compare(self, wanted: DataFrame) -> DataFrame:
+        """wanted: doc, chunk, family, pivot (null: none), salt (null: all of them), salts. Within each (family, salt): links (a, b, similarity); and for a family of several salts,
+        the members that aren't linked to the pivot (b and similarity null), and the best next pivot of each salt (b null, similarity its number of links)."""
+        shards, n_docs, threshold = self.shards, self.n_docs, self.threshold
+        names = ["family", "pivot", "salt", "large", "doc", "low", "w"]
+        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.binary(), pa.binary()]
 
         def send(key: tuple, group: pa.Table, other: pa.Table) -> pa.Table:
-            want = [r for r in other.to_pylist() if r["pivot"] is not None]
-            empty = pa.table({n: pa.array([], t) for n, t in (("pivot", pa.int64()), ("salt", pa.int32()), ("large", pa.bool_()), ("doc", pa.int64()), ("low", pa.binary()), ("w", pa.binary()))})
-            if not want:
-                return empty
-            ids = group.column("doc").to_pylist()
-            # a repeated id stands for the first of its rows that is wanted; repeats with other texts have ids of their own upstream
-            row_of = {d: i for i, d in reversed(list(enumerate(ids)))}
-            doc, h, count, _, index, shard, _, _ = chunk_shingles(group.column("text"), shards)
-            df = frequencies(shard, [r for r in other.to_pylist() if r["df"] is not None])
-            begin = np.searchsorted(doc, np.arange(group.num_rows + 1))
-            rows = []
-            packed: dict[int, tuple[bytes, bytes]] = {}
-            for r in want:
-                if r["doc"] not in row_of:
-                    continue
-                if r["doc"] not in packed:
-                    a, b = begin[row_of[r["doc"]] : row_of[r["doc"]] + 2]
-                    low = h[a:b] & LOW
+            rows, want = [], {}
+            other = other.to_pylist()
+            for r in other:
+                if r["doc"] is not None:
+                    want.setdefault(r["doc"], []).append(r)
+            if want:
+                ids = group.column("doc").to_pylist()
+                first = {d: i for i, d in reversed(list(enumerate(ids))) if d in want}  # of repeated ids within a chunk, the first
+                some = group.take(pa.array(sorted(first.values())))
+                doc, h, count, _ = chunk_shingles(some.column("text"))
+                df = frequencies(h, shards, other)
+                begin = np.searchsorted(doc, np.arange(some.num_rows + 1))
+                for i, d in enumerate(some.column("doc").to_pylist()):
+                    low, c, f = h[begin[i] : begin[i + 1]] & LOW, count[begin[i] : begin[i + 1]], df[begin[i] : begin[i + 1]]
                     order = np.argsort(low)
-                    packed[r["doc"]] = low_bytes(low[order]), zlib.compress(np.stack([count[a:b][order], df[index[a:b]][order]]).astype(np.uint32).tobytes(), 1)
-                spread = range(r["salts"]) if r["doc"] == r["pivot"] else (r["salt"],)
-                rows += [(r["pivot"], s, r["salts"] > 1, r["doc"], *packed[r["doc"]]) for s in spread]
-            return pa.table({n: pa.array([x[i] for x in rows], t.type) for i, (n, t) in enumerate(zip(empty.column_names, empty.columns, strict=True))})
+                    packed = low_bytes(low[order]), zlib.compress(np.stack([c[order], f[order]]).astype(np.uint32).tobytes(), 1)
+                    for r in want[d]:
+                        rows += [(r["family"], r["pivot"], s, r["salts"] > 1 and r["pivot"] is not None, d, *packed) for s in (range(r["salts"]) if r["salt"] is None else (r["salt"],))]
+            return pa.table({n: pa.array([x[i] for x in rows], t) for i, (n, t) in enumerate(zip(names, kinds, strict=True))})
 
         def check(key: tuple, group: pa.Table) -> pa.Table:
-            members = {}
-            for r in group.to_pylist():
-                c, d = np.frombuffer(zlib.decompress(r["w"]), np.uint32).reshape(2, -1)
-                members[r["doc"]] = (r["doc"], from_low(r["low"]), weights(c.astype(np.int64), d, n_docs))
-            pivot, large = group.column("pivot")[0].as_py(), group.column("large")[0].as_py()
-            links, rest = verify(list(members.values()), pivot, threshold)
-            out = links + [(x, None, None) for x in rest if large]
-            return pa.table({"a": pa.array([x for x, _, _ in out], pa.int64()), "b": pa.array([y for _, y, _ in out], pa.int64()), "similarity": pa.array([s for *_, s in out], pa.float64()), "pivot": pa.array([pivot] * len(out), pa.int64())})
-
-        nothing = [F.lit(None).cast(t).alias(n) for n, t in (("shard", "int"), ("df", "binary"))]
-        asked = wanted.select("chunk", "doc", "pivot", "salt", "salts", *nothing)
+            vec = {}
+            for doc, low, w in zip(*(group.column(n).to_pylist() for n in ("doc", "low", "w")), strict=True):
+                c, d = np.frombuffer(zlib.decompress(w), np.uint32).reshape(2, -1)
+                vec[doc] = from_low(low), weights(c.astype(np.int64), d, n_docs)
+            family, pivot, large = (group.column(n)[0].as_py() for n in ("family", "pivot", "large"))
+            out, rest, hub = verify(vec, pivot, threshold)
+            if large:
+                out += [(x, None, None) for x in rest] + ([(-hub[1], None, float(hub[0]))] if hub else [])
+            return pa.table({"a": pa.array([x[0] for x in out], pa.int64()), "b": pa.array([x[1] for x in out], pa.int64()), "similarity": pa.array([x[2] for x in out], pa.float64()), "family": pa.array([family] * len(out), pa.int64())})
+
+        docs = self.docs
+        if wanted.count() <= FEW:  # only their texts are moved
+            docs = docs.join(F.broadcast(wanted.select("doc").distinct()), "doc", "left_semi").select(*self.docs.columns)
+        asked = wanted.select("chunk", "doc", "family", "pivot", "salt", "salts")
         both = asked.unionByName(self.df, allowMissingColumns=True)
-        sent = self.docs.groupBy("chunk").cogroup(both.groupBy("chunk")).applyInArrow(send, "pivot bigint, salt int, large boolean, doc bigint, low binary, w binary")
-        return sent.groupBy("pivot", "salt").applyInArrow(check, "a bigint, b bigint, similarity double, pivot bigint")
+        sent = docs.groupBy("chunk").cogroup(both.groupBy("chunk")).applyInArrow(send, "family bigint, pivot bigint, salt int, large boolean, doc bigint, low binary, w binary")
+        return sent.groupBy("family", "salt").applyInArrow(check, "a bigint, b bigint, similarity double, family bigint")
 
-    def classes(self) -> DataFrame:
-        """doc, class_id (the smallest id of its class)."""
-        sig = written(self.signatures(), "signatures")
-        texts = sig.filter("t1 is not null and doc is not null").groupBy("t1", "t2").agg(F.min(F.struct("doc", "chunk", "bands")).alias("x"))
-        reps = texts.select("t1", "t2", F.col("x.doc").alias("rep"), F.col("x.chunk").alias("chunk"), F.col("x.bands").alias("bands"))
-        reps = written(reps, "representatives")
+    def links(self, reps: DataFrame) -> DataFrame:
+        """Verified links (a, b) that connect all representatives (rep, chunk, bands) that are similar enough and share a band."""
         banded = reps.select("rep", F.explode("bands").alias("band"))
         pivots = banded.groupBy("band").agg(F.min("rep").alias("pivot"), F.count("*").alias("n")).filter("n > 1").drop("n")
-        todo = banded.join(pivots, "band").select(F.col("rep").alias("doc"), "pivot").distinct()
+        todo = banded.join(pivots, "band").select(F.col("rep").alias("doc"), F.col("pivot").alias("family"), "pivot").distinct()
         home = reps.select(F.col("rep").alias("doc"), "chunk")
-        links = None
+        every = []
         while True:
             todo = written(todo, "pairs")
-            if todo.filter("doc <> pivot").isEmpty():
+            if todo.isEmpty():
                 break
-            sizes = todo.groupBy("pivot").agg(F.count("*").alias("n"))
-            salts = F.ceil(F.col("n") / F.lit(GROUP)).cast("int")
-            # sizes joins all of a pivot's rows; AQE splits a pivot of many
-            wanted = todo.join(sizes, "pivot").select("doc", "pivot", F.pmod(F.xxhash64("doc"), salts).cast("int").alias("salt"), salts.alias("salts")).join(home, "doc")
-            found = written(self.compare(wanted, self.threshold), "links")
-            links = found.filter("b is not null").select("a", "b") if links is None else links.unionByName(found.filter("b is not null").select("a", "b"))
-            failed = found.filter("b is null").select(F.col("a").alias("doc"), F.col("pivot").alias("old")).distinct()
-            again = failed.groupBy("old").agg(F.min("doc").alias("pivot"), F.count("*").alias("n")).filter("n > 1")
-            todo = failed.join(again, "old").select("doc", "pivot").distinct()
-        classes = components(links, "a", "b") if links is not None else None
+            sizes = todo.groupBy("family").agg(F.count("*").alias("n"))
+            # with a pivot, blocks of GROUP that all see it; without, each two blocks of half as many meet
+            n = F.ceil(F.col("n") / F.when(F.col("pivot").isNull(), GROUP // 2).otherwise(GROUP)).cast("int")
+            dealt = todo.join(sizes, "family").select("doc", "family", "pivot", n.alias("blocks"), F.pmod(F.xxhash64("doc"), n).cast("int").alias("block"))
+            block, blocks = F.col("block"), F.col("blocks")
+            pairs = F.transform(F.sequence(F.lit(0), blocks - 1), lambda o: F.least(o, block) * blocks + F.greatest(o, block))
+            salt = F.explode(F.when(F.col("pivot").isNull(), pairs).when(F.col("doc") == F.col("pivot"), F.array(F.lit(None).cast("int"))).otherwise(F.array(block)))
+            wanted = dealt.select("doc", "family", "pivot", blocks.alias("salts"), salt.alias("salt")).join(home, "doc")
+            found = written(self.compare(wanted), "links")
+            every.append(found.filter("b is not null").select("a", "b"))
+            failed = found.filter("b is null and similarity is null").select(F.col("a").alias("doc"), "family").distinct()
+            hubs = found.filter("b is null and similarity is not null").groupBy("family", "a").agg(F.sum("similarity").alias("n")).groupBy("family").agg(F.max(F.struct("n", -F.col("a"))).alias("x")).select("family", (-F.col("x.col2")).alias("pivot"))
+            todo = failed.unionByName(hubs.select(F.col("pivot").alias("doc"), "family")).distinct().join(hubs, "family", "left").select("doc", "family", "pivot")
+        out = every[0] if every else None
+        for more in every[1:]:
+            out = out.unionByName(more)
+        return out
+
+    def classes(self) -> DataFrame:
+        """doc, class_id (the smallest id of its class)."""
+        sig = written(self.signatures(), "signatures")
+        texts = sig.filter("t1 is not null and doc is not null").groupBy("t1", "t2").agg(F.min(F.struct("doc", "chunk", "bands")).alias("x"))
+        reps = written(texts.select("t1", "t2", F.col("x.doc").alias("rep"), F.col("x.chunk").alias("chunk"), F.col("x.bands").alias("bands")), "representatives")
+        links = self.links(reps)
         label = reps.select("t1", "t2", "rep")
-        label = label.join(classes, label["rep"] == classes["node"], "left").select("t1", "t2", F.coalesce("label", "rep").alias("class_id")) if classes is not None else label.withColumnRenamed("rep", "class_id")
+        if links is not None:
+            classes = components(links, "a", "b")
+            label = label.join(classes, label["rep"] == classes["node"], "left").select("t1", "t2", F.coalesce("label", "rep").alias("rep"))
         out = sig.select("doc", "t1", "t2").join(label, ["t1", "t2"], "left")
-        return out.select("doc", F.coalesce("class_id", "doc").alias("class_id"))
+        return out.select("doc", F.coalesce("rep", "doc").alias("class_id"))
 
 
 def op9_minhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
