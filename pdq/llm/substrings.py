@@ -26,7 +26,7 @@ from . import kernel as K
 from .common import chunk_count, chunk_of, prepare, struct, table, text_bytes, written
 from .suffix import Induction
 
-LENGTH, GRAM = 50, 16
+LENGTH, GRAM = 50, 24
 #: Bytes of text whose hashes fit a core's cache.
 IN_CACHE = 1 << 18
 SHARD_BYTES = 8 << 20
