@@ -8,12 +8,15 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from pdq.packaging import ship
+
 #: Text bytes of a chunk of documents, the unit that one Python call holds in memory.
 CHUNK_BYTES = 8 << 20
 
 
 def prepare(spark: SparkSession) -> None:
-    """Bounds what one Arrow batch holds; both settings may change in a running session."""
+    """Sends the package to the executors, and bounds what one Arrow batch holds; both settings may change in a running session."""
+    ship(spark)
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(32 << 20))
 

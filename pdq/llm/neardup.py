@@ -9,7 +9,7 @@ and answer with the counts above one. Chunks then draw the samples (improved con
 grouped; equal texts stand in by their smallest id, so no pair of copies is ever listed. A band's documents are compared with its smallest id, the
 pivot: (family, salt) groups of at most about GROUP documents get the weights from the chunks. Weighted Jaccard distance is a metric, so within a
 group a document needs comparing only with those whose distance from the pivot differs by at most 1 - threshold. Documents of larger families
-that fail with their pivot meet again under the member that has the most links to such; where none has any, each two blocks of them meet. Classes are the connected components of the verified links.
+that fail with their pivot meet again under the member that has the most links to such; where none has many, each two blocks of them meet. Classes are the connected components of the verified links.
 """
 
 from __future__ import annotations
@@ -324,7 +324,9 @@ class NearDuplicates:
             found = written(self.compare(wanted), "links")
             every.append(found.filter("b is not null").select("a", "b"))
             failed = found.filter("b is null and similarity is null").select(F.col("a").alias("doc"), "family").distinct()
-            hubs = found.filter("b is null and similarity is not null").groupBy("family", "a").agg(F.sum("similarity").alias("n")).groupBy("family").agg(F.max(F.struct("n", -F.col("a"))).alias("x")).select("family", (-F.col("x.col2")).alias("pivot"))
+            best = found.filter("b is null and similarity is not null").groupBy("family", "a").agg(F.sum("similarity").alias("n")).groupBy("family").agg(F.max(F.struct(F.col("n"), (-F.col("a")).alias("minus"))).alias("x"))
+            # worth a round of its own if it may take in a tenth of the rest
+            hubs = best.join(failed.groupBy("family").agg(F.count("*").alias("rest")), "family").filter(F.col("x.n") * 10 >= F.col("rest")).select("family", (-F.col("x.minus")).alias("pivot"))
             todo = failed.unionByName(hubs.select(F.col("pivot").alias("doc"), "family")).distinct().join(hubs, "family", "left").select("doc", "family", "pivot")
         out = every[0] if every else None
         for more in every[1:]:
