@@ -133,7 +133,7 @@ def _variants() -> None:
         register(f"validate_{form}", lambda s, d, f=form, r=rules: shown(measure(load(s, d, "R3").df, r, f)), oracles.evaluate("R3", rules))
     for weight in ("omega", "gpdep", "rho", "one"):
         rules = manual_rules.expert("R6")
-        w = {"omega": "omega", "gpdep": "greatest(pdep - exp_pdep, 0.0)", "rho": "rho", "one": "1.0"}[weight]
+        w = {"omega": "omega", "gpdep": "greatest(pdep - exp_pdep, 0.0)", "rho": "rho", "one": "CAST(1 AS DOUBLE)"}[weight]
         register(f"weight_ablation_{weight}", lambda s, d, r=rules, k=weight: scored(measure(load(s, d, "R6").df, r), k), oracles.scored_rules("R6", rules, w))
     top = f"{oracles._found('R6', 2)} SELECT {oracles.SHOWN} FROM "
     register("select_all", lambda s, d: shown(selection.select(found(s, d, "R6", 2), "all")), top + "found")
@@ -315,3 +315,16 @@ _variants()
 _metrics()
 _experiments()
 assert set(LOADERS) >= set(MAIN)
+
+
+def _operators() -> None:
+    from .functions import surface
+    from .operators import relational
+    from .streaming import queries as streams
+
+    for module in (relational, surface, streams):
+        QUERIES.update(module.QUERIES)
+        ORACLES.update(module.ORACLES)
+
+
+_operators()
