@@ -6,6 +6,7 @@ the last ends. A document is never split, so a block is as large as BLOCK or as
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -156,3 +157,12 @@ def decode(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 def sum_by(index: np.ndarray, n: int, weights: np.ndarray | None = None) -> np.ndarray:
     return np.bincount(index, weights, minlength=n)[:n]
+
+
+def trim() -> None:
+    """Gives freed memory back to the system: Python workers live on and share an executor's memory."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass

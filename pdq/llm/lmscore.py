@@ -106,6 +106,7 @@ class LatticeModel:
         self.docs = docs.select("doc_id", "held_out", "text", chunk_of(chunk_count(total, spark), "doc_id", "text").alias("chunk"))
 
         def ask(key: tuple, group: pa.Table) -> pa.Table:
+            K.trim()
             return request(key, group, shards)
 
         self.requests = written(self.docs.groupBy("chunk").applyInArrow(ask, struct(REQUEST)), "requests")
@@ -118,6 +119,7 @@ class LatticeModel:
             now = spark.sparkContext.broadcast(logp)
 
             def expect(key: tuple, group: pa.Table) -> pa.Table:
+                K.trim()
                 data, offs, counts, _, _ = merged(group)
                 used = np.flatnonzero(counts)
                 some, at = K.gather(data, offs[used], offs[used + 1])
@@ -141,6 +143,7 @@ class LatticeModel:
         unit = np.log10(n_train + self.n_kinds + 1)
 
         def reply(key: tuple, group: pa.Table) -> pa.Table:
+            K.trim()
             data, offs, counts, index, at = merged(group)
             logp, _ = Lattice(*sent.value).score(data, offs)
             return pa.table({
@@ -150,6 +153,7 @@ class LatticeModel:
             })
 
         def finish(key: tuple, group: pa.Table, replies: pa.Table) -> pa.Table:
+            K.trim()
             _, offs, shard, index, row = chunk_words(group.column("text"), shards)
             n = group.num_rows
             counts, logp = np.zeros(len(offs) - 1, np.int64), np.zeros(len(offs) - 1)

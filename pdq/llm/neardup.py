@@ -220,9 +220,11 @@ class NearDuplicates:
         self.n_chunks = n
 
         def ask(key: tuple, group: pa.Table) -> pa.Table:
+            K.trim()
             return request(key, group, shards)
 
         def answer(key: tuple, group: pa.Table) -> pa.Table:
+            K.trim()
             return reply(key, group)
 
         asked = self.docs.groupBy("chunk").applyInArrow(ask, "shard int, chunk int, low binary, more binary")
@@ -233,6 +235,7 @@ class NearDuplicates:
         shards, n_docs, bands, rows = self.shards, self.n_docs, self.bands, self.rows
 
         def sign(key: tuple, group: pa.Table, replies: pa.Table) -> pa.Table:
+            K.trim()
             doc, h, count, text = chunk_shingles(group.column("text"))
             lw = np.log(weights(count, frequencies(h, shards, replies.to_pylist()), n_docs)).astype(np.float32)
             begin = np.flatnonzero(np.diff(doc, prepend=-1))
@@ -263,6 +266,7 @@ class NearDuplicates:
         kinds = [pa.int64(), pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.binary(), pa.binary()]
 
         def send(key: tuple, group: pa.Table, other: pa.Table) -> pa.Table:
+            K.trim()
             rows, want = [], {}
             other = other.to_pylist()
             for r in other:
@@ -284,6 +288,7 @@ class NearDuplicates:
             return pa.table({n: pa.array([x[i] for x in rows], t) for i, (n, t) in enumerate(zip(names, kinds, strict=True))})
 
         def check(key: tuple, group: pa.Table) -> pa.Table:
+            K.trim()
             vec = {}
             for doc, low, w in zip(*(group.column(n).to_pylist() for n in ("doc", "low", "w")), strict=True):
                 c, d = np.frombuffer(zlib.decompress(w), np.uint32).reshape(2, -1)

@@ -134,12 +134,13 @@ class Chunk:
         np.add.at(edge, self.first[lose], 1)
         np.subtract.at(edge, self.last[lose] + self.length, 1)
         keep = np.flatnonzero(own)
-        n = (self.last - self.first + 1)[keep]
-        start = np.repeat(self.first[keep], n) + np.arange(n.sum()) - np.repeat(np.concatenate([[0], np.cumsum(n)[:-1]]), n) if len(keep) else np.zeros(0, np.int64)
-        bit = np.repeat(at[self.content[keep]], n) + np.arange(n.sum()) - np.repeat(np.concatenate([[0], np.cumsum(n)[:-1]]), n) if len(keep) else np.zeros(0, np.int64)
-        start = start[bits[bit]]
-        np.add.at(edge, start, 1)
-        np.subtract.at(edge, start + self.length, 1)
+        for k in range(0, len(keep), 10_000):  # a few strings of each span at a time
+            some = keep[k : k + 10_000]
+            n = self.last[some] - self.first[some] + 1
+            step = np.arange(n.sum()) - np.repeat(np.concatenate([[0], np.cumsum(n)[:-1]]), n)
+            start = (np.repeat(self.first[some], n) + step)[bits[np.repeat(at[self.content[some]], n) + step]]
+            np.add.at(edge, start, 1)
+            np.subtract.at(edge, start + self.length, 1)
         return np.cumsum(edge[:-1]) > 0
 
 
@@ -268,6 +269,7 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", car
     dealt = dealt.withColumn("chunk", chunk_of(chunk_count(total, spark), "doc", "text"))
 
     def ask(key: tuple, group: pa.Table) -> pa.Table:
+        K.trim()
         c = Chunk(group, shards, length)
         cut = np.searchsorted(c.shard, np.arange(shards + 1))
         some, many = np.flatnonzero(np.diff(cut)), c.many()
@@ -281,6 +283,7 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", car
         return shared_anchors(group)
 
     def send(key: tuple, group: pa.Table, shared: pa.Table) -> pa.Table:
+        K.trim()
         c = Chunk(group, shards, length)
         c.candidates(shared.to_pylist())
         cut = np.searchsorted(c.home, np.arange(shards + 1))
@@ -296,9 +299,11 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", car
         })
 
     def sort(key: tuple, group: pa.Table) -> pa.Table:
+        K.trim()
         return repeated_strings(group, length, memory)
 
     def finish(key: tuple, group: pa.Table, replies: pa.Table) -> pa.Table:
+        K.trim()
         c = Chunk(group, shards, length)
         rows = replies.to_pylist()
         c.candidates([r for r in rows if r["shared"] is not None])
