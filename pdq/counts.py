@@ -41,13 +41,14 @@ def profile(df: DataFrame, columns: list[str], approximate: bool = False) -> Dat
     if approximate:
         aggs = [F.struct(F.lit(c).alias("attribute"), F.count("*").alias("n"), F.approx_count_distinct(c).alias("distinct"), F.count_if(F.col(c).isNull()).alias("nulls"), F.lit(None).cast("bigint").alias("modal")) for c in columns]
         return df.agg(F.array(*aggs).alias("x")).select(F.inline("x"))
-    sets = [[F.col(c)] for c in columns]
-    per = df.groupingSets(sets, *columns).agg(F.count("*").alias("c"), F.grouping_id().alias("gid"))
+    names, columns = columns, [f"x{i}" for i in range(len(columns))]
+    df = df.select(*[F.col(f"`{c}`").alias(x) for c, x in zip(names, columns, strict=True)])
+    per = df.groupingSets([[F.col(c)] for c in columns], *columns).agg(F.count("*").alias("c"), F.grouping_id().alias("gid"))
     which = F.lit(None).cast("string")
     empty = F.lit(False)
     for i, c in enumerate(columns):
         mine = F.col("gid") == F.lit((1 << len(columns)) - 1 - (1 << (len(columns) - 1 - i)))
-        which = F.when(mine, c).otherwise(which)
+        which = F.when(mine, names[i]).otherwise(which)
         empty = empty | (mine & F.col(c).isNull())
     per = per.select(which.alias("attribute"), "c", empty.alias("empty"))
     return per.groupBy("attribute").agg(F.sum("c").alias("n"), F.count("*").alias("distinct"), F.sum(F.when(F.col("empty"), F.col("c")).otherwise(0)).alias("nulls"), F.max("c").alias("modal"))

@@ -24,11 +24,12 @@ def rules(rule_set: DataFrame, weight: str = "omega") -> DataFrame:
 
 
 def _majority(df: DataFrame, lhs: tuple[str, ...], rhs: str) -> DataFrame:
-    """Impure classes of a rule: size, majority (of equal counts the smallest value, NULL last), minority records and the values' histogram."""
-    counted = df.groupBy(*lhs, rhs).agg(F.count("*").alias("c"))
-    entry = F.struct((-F.col("c")).alias("m"), F.col(rhs).isNull().alias("none"), F.col(rhs).alias("value"))
-    per = counted.groupBy(*lhs).agg(F.sum("c").alias("size"), F.count("*").alias("values"), F.min(entry).alias("top"), F.collect_list(entry).alias("all"))
-    return per.filter("values > 1").select(*lhs, "size", "values", F.col("top.value").alias("majority"), (F.col("size") + F.col("top.m")).alias("minority"), F.array_sort("all").alias("all"))
+    """Impure classes of a rule (_k0, _k1, ... their values): size, majority (of equal counts the smallest value, NULL last), minority records and the values' histogram."""
+    keys = [f"_k{i}" for i in range(len(lhs))]
+    counted = df.groupBy(*[F.col(f"`{c}`").alias(k) for c, k in zip(lhs, keys, strict=True)], F.col(f"`{rhs}`").alias("_a")).agg(F.count("*").alias("_c"))
+    entry = F.struct((-F.col("_c")).alias("m"), F.col("_a").isNull().alias("none"), F.col("_a").alias("value"))
+    per = counted.groupBy(*keys).agg(F.sum("_c").alias("size"), F.count("*").alias("values"), F.min(entry).alias("top"), F.collect_list(entry).alias("all"))
+    return per.filter("values > 1").select(*keys, "size", "values", F.col("top.value").alias("majority"), (F.col("size") + F.col("top.m")).alias("minority"), F.array_sort("all").alias("all"))
 
 
 def classes(df: DataFrame, rule_list: Iterable[Candidate]) -> DataFrame:
@@ -38,7 +39,7 @@ def classes(df: DataFrame, rule_list: Iterable[Candidate]) -> DataFrame:
         per = _majority(df, lhs, rhs)
         text = lambda c: F.coalesce(c.cast("string"), F.lit("NULL"))
         out.append(per.select(
-            F.lit(f"{','.join(lhs)}->{rhs}").alias("rule"), F.concat_ws("|", *[text(F.col(c)) for c in lhs]).alias("class"), "size", "values", F.col("majority").cast("string").alias("majority"), "minority",
+            F.lit(f"{','.join(lhs)}->{rhs}").alias("rule"), F.concat_ws("|", *[text(F.col(f"_k{i}")) for i in range(len(lhs))]).alias("class"), "size", "values", F.col("majority").cast("string").alias("majority"), "minority",
             F.array_join(F.transform("all", lambda e: F.concat(text(e["value"]), F.lit(":"), (-e["m"]).cast("string"))), ",").alias("histogram"),
         ))
     return reduce(DataFrame.unionByName, out)
@@ -48,10 +49,10 @@ def records(df: DataFrame, rule_list: Iterable[Candidate], rid: list[str]) -> Da
     """Violating records of each rule, those outside their class's majority: rule, the record's id, its value and the majority's (a suggestion for repair)."""
     out = []
     for lhs, rhs in rule_list:
-        per = _majority(df, lhs, rhs).select(*[F.col(c).alias(f"_{c}") for c in lhs], F.col("majority").alias("_majority"))
+        per = _majority(df, lhs, rhs).select(*[f"_k{i}" for i in range(len(lhs))], F.col("majority").alias("_majority"))
         if per.count() <= MOST_BROADCAST:
             per = F.broadcast(per)
-        on = reduce(lambda a, b: a & b, [df[c].eqNullSafe(per[f"_{c}"]) for c in lhs], F.lit(True))
+        on = reduce(lambda a, b: a & b, [df[c].eqNullSafe(per[f"_k{i}"]) for i, c in enumerate(lhs)], F.lit(True))
         bad = df.join(per, on).filter(~F.col(rhs).eqNullSafe(F.col("_majority")))
         out.append(bad.select(F.lit(f"{','.join(lhs)}->{rhs}").alias("rule"), F.concat_ws("|", *[F.col(c).cast("string") for c in rid]).alias("rid"), F.col(rhs).cast("string").alias("value"), F.col("_majority").cast("string").alias("majority")))
     return reduce(DataFrame.unionByName, out)

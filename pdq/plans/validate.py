@@ -117,6 +117,9 @@ def choose(candidates: list[Candidate], distinct: dict[str, int] | None = None,
 
 def count(df: DataFrame, candidates: list[Candidate], strategy: str = "sets", nulls: str = "equal") -> DataFrame:
     """(id, n, k, v, impurity) of each candidate, by its place in the list; candidates without records have no row."""
+    names = {c: f"x{i}" for i, c in enumerate(sorted({c for lhs, rhs in candidates for c in (*lhs, rhs)}))}
+    df = df.select(*[F.col(f"`{c}`").alias(x) for c, x in names.items()])  # no name of theirs can clash with one of ours
+    candidates = [(tuple(names[c] for c in lhs), names[rhs]) for lhs, rhs in candidates]
     if not candidates:
         return df.sparkSession.createDataFrame([], "id int, n bigint, k bigint, v bigint, impurity double")
     out = _FORMS[strategy](df, candidates, nulls)

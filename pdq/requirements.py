@@ -45,5 +45,6 @@ def check_monotone(rules: DataFrame) -> bool:
 
 def check_economy(rules: DataFrame) -> bool:
     """The score is one aggregate over the rules: no join, no sort."""
-    plan = scores(rules)._jdf.queryExecution().optimizedPlan().toString()
-    return "Join" not in plan.split("LocalRelation")[0] and "Sort" not in plan
+    local = rules.sparkSession.createDataFrame(rules.collect(), rules.schema)
+    plan = scores(local)._jdf.queryExecution().optimizedPlan().toString()
+    return "Join" not in plan and "Sort" not in plan and plan.count("Aggregate") <= 1
