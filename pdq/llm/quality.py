@@ -194,4 +194,39 @@ def assess(docs: DataFrame, **options) -> DataFrame:
 
 def op10_quality_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    return assess(docs, carry=["doc_id"])
+    return assess(docs, carry=["doc_id"]).drop("char_distance", "word_distance")
+
+
+def oracle(common: dict[str, str] = COMMON_WORDS, max_char_distance: float = 0.28, max_word_distance: float = 0.64, min_chars: int = 400, min_words: int = 50) -> str:
+    """The query in SQL."""
+    kinds = ["[a-z]", "[A-Z]", "[0-9]", r"[ \t\x0B\x0C\r]", r"\n", r"[.,;:!?\x27\x22()\-]", r"[#*$%&|<>]", None, r"[\x{80}-\x{3FF}]", r"[\x{400}-\x{10FFFF}]"]
+    count = lambda k: f"len(t) - len(regexp_replace(t, '{k}', '', 'g'))"
+    chars = ", ".join(f"{count(k)} AS c{i}" for i, k in enumerate(kinds) if k)
+    vocab = sorted({w for line in common.values() for w in line.split()})
+    low = "translate(x, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+    each = ", ".join(f"count(*) FILTER (x = '{w}') AS w{i}" for i, w in enumerate(vocab))
+    nw, nc = len(vocab), len(kinds)
+    term = lambda p, q: f"CASE WHEN {p} > 0 THEN {p} * log2({p} / (({p} + {q}) / 2)) ELSE 0 END + CASE WHEN {q} > 0 THEN {q} * log2({q} / (({p} + {q}) / 2)) ELSE 0 END"
+    js = lambda x, n, total: f"CASE WHEN {total} > 0 THEN sqrt(least(greatest(({' + '.join(term(f'(f.{x}{i} / greatest({total}, 1))', f'(r.{x}{i} / r.{x}all)') for i in range(n))}) / 2, 0), 1)) ELSE 0 END"
+    sums = ", ".join([f"sum(c{i}) AS c{i}" for i in range(nc)] + [f"sum(w{i}) AS w{i}" for i in range(nw + 1)])
+    return f"""
+WITH d AS (SELECT doc_id, lang, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+c0 AS MATERIALIZED (SELECT doc_id, lang, len(w) AS n_words, len(t) AS n, len(array_to_string(w, '')) AS word_chars, {chars} FROM d),
+c1 AS (SELECT *, n - ({' + '.join(f'c{i}' for i, k in enumerate(kinds) if k)}) AS c7 FROM c0),
+x AS (SELECT doc_id, {each}, count(*) AS all_words FROM (SELECT doc_id, {low} AS x FROM (SELECT doc_id, unnest(w) AS x FROM d)) GROUP BY doc_id),
+f AS MATERIALIZED (SELECT c1.*, {', '.join(f'coalesce(w{i}, 0) AS w{i}' for i in range(nw))}, coalesce(all_words, 0) - ({' + '.join(f'coalesce(w{i}, 0)' for i in range(nw))}) AS w{nw} FROM c1 LEFT JOIN x USING (doc_id)),
+r0 AS (SELECT lang, {sums} FROM f WHERE lang IS NOT NULL GROUP BY lang HAVING count(*) * 100 >= (SELECT count(*) FROM documents)),
+r AS MATERIALIZED (SELECT *, greatest({' + '.join(f'c{i}' for i in range(nc))}, 1) AS call, greatest({' + '.join(f'w{i}' for i in range(nw + 1))}, 1) AS wall FROM r0),
+js AS (SELECT doc_id, min({js('c', nc, 'f.n')}) AS dc, min({js('w', nw + 1, 'f.n_words')}) AS dw FROM f CROSS JOIN r GROUP BY doc_id),
+l AS (SELECT doc_id, count(*) - count(DISTINCT x) AS dup FROM (SELECT doc_id, unnest(string_split(t, chr(10))) AS x FROM d) WHERE regexp_matches(x, '[^\x20\x09-\x0D]') GROUP BY doc_id),
+win AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, array_to_string(list_slice(w, i, i + 7), chr(10))) AS c FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 6, 1))) AS i FROM d)),
+rep AS (SELECT doc_id, count(DISTINCT j) AS n FROM (SELECT doc_id, unnest(range(i, i + 8)) AS j FROM win WHERE c > 1) GROUP BY doc_id),
+b AS (SELECT f.*, coalesce(l.dup, 0) AS dup, coalesce(rep.n, 0) AS rep FROM f LEFT JOIN l USING (doc_id) LEFT JOIN rep USING (doc_id)),
+v AS (SELECT *, n_words < 20 OR 100 * rep > 30 * n_words AS failed FROM b)
+SELECT v.doc_id, CAST(n_words AS BIGINT) AS n_words, CAST(word_chars AS BIGINT) AS word_chars, CAST(c6 AS BIGINT) AS n_symbols, CAST(dup AS BIGINT) AS n_dup_lines, CAST(rep AS BIGINT) AS n_repeat_words, failed AS base_failed,
+  NOT failed AND NOT (n >= {min_chars} AND coalesce(dc, 0) > {max_char_distance}) AND NOT (n_words >= {min_words} AND coalesce(dw, 0) > {max_word_distance}) AS kept
+FROM v LEFT JOIN js ON v.doc_id = js.doc_id
+"""
+
+
+OP10_SQL = oracle()

@@ -9,7 +9,7 @@ from .langid import op6_language_id
 from .lmscore import op7_lattice_likelihood
 from .mixing import op3_mixing
 from .neardup import op9_minhash_neardup
-from .quality import op10_quality_divergence
+from .quality import OP10_SQL, op10_quality_divergence
 from .substrings import OP2_SQL, op2_suffix_dedup
 from .toxicity import op4_toxicity
 from .urlfilter import op5_url_filter
@@ -28,4 +28,4 @@ QUERIES = {
     "op10_quality_divergence": op10_quality_divergence,
     "pipeline": run,
 }
-ORACLES: dict[str, str] = {"op1_warc_archives": OP1_SQL, "op2_suffix_dedup": OP2_SQL}
+ORACLES: dict[str, str] = {"op1_warc_archives": OP1_SQL, "op2_suffix_dedup": OP2_SQL, "op10_quality_divergence": OP10_SQL}
