@@ -38,7 +38,7 @@ class Assessment:
 
 
 def assess(relation: Relation, rho_min=0.95, max_lhs: int | None = None, mode: str = "best_per_rhs", **options) -> Assessment:
-    found = discover(relation.df, list(relation.columns), rho_min, max_lhs, rid=list(relation.rid) or None, **options)
+    found = discover(relation.df, list(relation.columns), rho_min, max_lhs, rid=list(relation.rid) or None, early_stop=mode == "best_per_rhs", **options)
     rules = selection.select(found, mode)
     s = score.scores(rules).first()
     return Assessment(relation, rules, s["strict"], s["graded"], s["status"])

@@ -37,6 +37,26 @@ def residual(df: DataFrame, lhs: list[str], rhs: str) -> DataFrame:
     return df.join(impure, on, "left_semi")
 
 
+#: Records from which nearly unique determinants are dealt out once for all their dependents instead of being expanded.
+LARGE = 5_000_000
+
+
+def _counted(work: DataFrame, batch: list[Candidate], strategy: str | None, nulls: str, distinct: dict[str, int], n: int) -> dict[int, tuple]:
+    """n, k, v and impurity of each candidate, by its place. Partial aggregates don't shrink sets with nearly unique determinants, so on large tables these go by themselves."""
+    wide: dict[tuple[str, ...], list[int]] = {}
+    if strategy is None and n >= LARGE:
+        for i, (lhs, _) in enumerate(batch):
+            if max((distinct[c] for c in lhs), default=0) > 0.3 * n:
+                wide.setdefault(lhs, []).append(i)
+    apart = [i for ids in wide.values() if len(ids) >= 3 for i in ids]
+    rest = [i for i in range(len(batch)) if i not in set(apart)]
+    out = {}
+    for ids, form in ((rest, strategy or choose([batch[i] for i in rest], distinct, n)), (apart, "copartition")):
+        if ids:
+            out |= {ids[r["id"]]: (r["n"], r["k"], r["v"], r["impurity"]) for r in count(work, [batch[i] for i in ids], form, nulls).collect()}
+    return out
+
+
 def discover(
     df: DataFrame,
     columns: list[str] | None = None,
@@ -50,12 +70,14 @@ def discover(
     strategy: str | None = None,
     max_candidates: int = 100_000,
     trace: Trace | None = None,
+    early_stop: bool = False,
 ) -> DataFrame:
     """All minimal X -> A with at most the budget of violators, measured, in rules.SCHEMA.
 
     mode: `hybrid` rejects by profile and by sampled disjoint pairs before it counts (both are proofs); `exhaustive` counts every candidate; `sample` counts nothing
     and keeps what the sample's share of violating pairs allows. Unbounded max_lhs walks the whole lattice; more candidates in a level than max_candidates raise an
-    error, never a silent cut. The driver holds candidates, profiles and agree masks only; a level is one counting job over the projected columns.
+    error, never a silent cut. early_stop: once a level has a rule of weight 1 for a dependent, its wider candidates aren't sought, as none can be chosen over it; only for
+    a selection of the best rule of each dependent. The driver holds candidates, profiles and agree masks only; a level is one counting job over the projected columns.
     """
     columns = columns or df.columns
     trace = trace if trace is not None else Trace()
@@ -98,8 +120,7 @@ def discover(
             every: list[Candidate] = [names(*c) for c in some]
             wanted = sorted({a for _, a in every} - marginals.keys())
             batch = every + [((), a) for a in wanted]
-            form = strategy or choose(every, dict(zip(columns, distinct, strict=True)), n)
-            got = {r["id"]: (r["n"], r["k"], r["v"], r["impurity"]) for r in count(work, batch, form, nulls).collect()} if every else {}
+            got = _counted(work, batch, strategy, nulls, dict(zip(columns, distinct, strict=True)), n) if every else {}
             trace.counted += len(every)
             for i, a in enumerate(wanted):
                 marginals[a] = got.get(len(every) + i, (0, 0, 0, 0.0))
@@ -113,6 +134,9 @@ def discover(
                 else:
                     invalid.add(c)
             todo = lattice.specialise(invalid, valid, m)
+            if early_stop:  # no violators, and a weight that isn't 0: the weight is 1
+                settled = {columns.index(c[1]) for c, (rows, k, v, _) in found if v == 0 and k < rows and modal[columns.index(c[1])] < n}
+                todo = {c for c in todo if c[1] not in settled}
             size += 1
         trace.found = [c for c, _ in found]
         every = [c for c, _ in found] + [((), a) for a in sorted({c[1] for c, _ in found})]

@@ -68,8 +68,8 @@ def _core() -> None:
         register(f"discover_unary_{short}", lambda s, d, n=name: shown(found(s, d, n, 1)), oracles.discover(name, 1))
         register(f"discover_pair_{short}", lambda s, d, n=name: shown(found(s, d, n, 2)), oracles.discover(name, 2))
         register(f"discover_exact_{short}", lambda s, d, n=name: shown(found(s, d, n, 2, "1")), oracles.discover(name, 2, 1, 1))
-        register(f"select_best_{short}", lambda s, d, n=name: shown(selection.select(found(s, d, n, 2))), oracles.select(name))
-        register(f"score_{short}", lambda s, d, n=name: scored(selection.select(found(s, d, n, 2))), oracles.scores(name))
+        register(f"select_best_{short}", lambda s, d, n=name: shown(selection.select(found(s, d, n, 2, early_stop=True))), oracles.select(name))
+        register(f"score_{short}", lambda s, d, n=name: scored(selection.select(found(s, d, n, 2, early_stop=True))), oracles.scores(name))
         register(f"profile_{short}", lambda s, d, n=name: counts.profile(load(s, d, n).df, list(load(s, d, n).columns)), profile_sql(name))
         lhs, rhs = manual_rules.owner(name)[0]
         register(f"contingency_{short}", lambda s, d, n=name, x=lhs, a=rhs: keyed(counts.contingency(load(s, d, n).df, list(x), a), [*x, a]), contingency_sql(name, lhs, rhs))

@@ -235,3 +235,14 @@ def test_robustness_and_content_ids(spark):
     line = load(spark, SF, "R9c")
     ids = content_rid(line.df, list(line.columns))
     assert ids.select("_rid").distinct().count() == line.df.count()
+
+
+def test_early_stop_and_large_tables_choose_alike(spark, monkeypatch):
+    for name in ("R1", "R3"):
+        rel = load(spark, SF, name)
+        plain, early = (selection.select(discovery.discover(rel.df, list(rel.columns), "0.95", 2, rid=list(rel.rid), early_stop=e)) for e in (False, True))
+        assert quality.fingerprint(plain) == quality.fingerprint(early)
+    rel = load(spark, SF, "R7")
+    small = quality.fingerprint(discovery.discover(rel.df, list(rel.columns), "0.95", 2))
+    monkeypatch.setattr(discovery, "LARGE", 1)
+    assert quality.fingerprint(discovery.discover(rel.df, list(rel.columns), "0.95", 2)) == small
