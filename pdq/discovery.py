@@ -93,11 +93,10 @@ def discover(
         v_max = budget(n, rho_min)
         pruning = mode != "exhaustive" and nulls == "equal"
         hists: list[dict[int, int]] = []
-        if mode == "sample" or (pruning and rid and m > 2):
-            for c in columns:  # pairs from the classes of one attribute serve all wider determinants
-                if 1 < distinct[columns.index(c)] < n:
-                    hists.append(sampling.histogram(sampling.pairs(work, [c], columns, rid or columns, seed)))
-                    trace.sampled_pairs += sum(hists[-1].values())
+        if mode == "sample" or (pruning and m > 2):  # pairs from the classes of one attribute serve all wider determinants
+            some = [c for c, k in zip(columns, distinct, strict=True) if 1 < k < n]
+            hists = sampling.histograms(work, some, columns, rid or columns, seed, n)
+            trace.sampled_pairs = sum(sum(h.values()) for h in hists)
         todo = lattice.first_level(m, min_lhs)
         names = lambda x, a: (tuple(sorted(columns[i] for i in lattice.bits(x))), columns[a])
         found: list[tuple] = []

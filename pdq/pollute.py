@@ -106,13 +106,32 @@ def grid(relation: Relation, attributes: list[str], rates=(0.0, 0.005, 0.01, 0.0
     return [every[i * len(every) // most] for i in range(most)]
 
 
+#: Specs that one scan expands a record to.
+AT_ONCE = 64
+
+
 def deltas(df: DataFrame, specs: list[Spec], rid: list[str]) -> DataFrame:
-    """Changed records only, for all variants at once: variant, old and new struct of the record's attributes."""
-    columns = [c for c in df.columns if c not in rid]
+    """Changed records only, for all variants at once: variant, old and new struct of the record's attributes. One scan serves AT_ONCE variants."""
+    columns, kinds = [c for c in df.columns if c not in rid], dict(df.dtypes)
     out = []
-    for i, s in enumerate(specs):
-        if s.rate > 0:
-            old = df.withColumn("_old_row", F.struct(*columns))
-            new = apply(old, s, rid).select(F.lit(i).alias("variant"), F.col("_old_row").alias("old"), F.struct(*columns).alias("new"))
-            out.append(new.filter(~F.col("old").eqNullSafe(F.col("new"))))
+    for lo in range(0, len(specs), AT_ONCE):
+        some = [(i, s) for i, s in enumerate(specs) if lo <= i < lo + AT_ONCE and s.rate > 0]
+        wide = df
+        for a in sorted({s.attribute for _, s in some if s.error == "swap"}):
+            nexts = domain(df, a).select(F.col("_old").alias(f"_old_{a}"), F.col("_new").alias(f"_next_{a}"))
+            wide = wide.join(nexts, wide[a] == nexts[f"_old_{a}"], "left")
+        each = []
+        for i, s in some:
+            a, h = F.col(s.attribute), F.xxhash64(F.lit(s.seed + 1), *rid)
+            new = F.col(f"_next_{s.attribute}") if s.error == "swap" else changed(a, s.error, kinds[s.attribute], h)
+            dirty = dirty_by_hash(rid, s.rate, s.seed) & ~a.eqNullSafe(new)
+            if s.where:
+                dirty = dirty & F.coalesce(F.expr(s.where), F.lit(False))
+            row = F.struct(*[(new if c == s.attribute else F.col(c)).alias(c) for c in columns])
+            each.append(F.when(dirty, F.struct(F.lit(i).alias("variant"), row.alias("new"))))
+        if each:
+            out.append(wide.select(F.struct(*columns).alias("old"), F.explode(F.array_compact(F.array(*each))).alias("x")).select("x.variant", "old", "x.new"))
+    if not out:
+        empty = df.select(F.lit(0).alias("variant"), F.struct(*columns).alias("old"), F.struct(*columns).alias("new"))
+        return empty.filter(F.lit(False))
     return reduce(DataFrame.unionByName, out)
