@@ -73,22 +73,24 @@ class CharKN:
         above = None
         for k in range(order, 0, -1):
             at = pos[depth[pos] >= k - 1] if k == order else pos[depth[pos] == k - 1]
-            own = counts[word[at]].astype(float)
+            own = counts[word[at]].astype(np.float32)  # counts stay exact below 2**24
             if above is not None:  # each n-gram of the order above counts once for what follows its first character
                 at, own = np.concatenate([at, above[0]]), np.concatenate([own, above[1]])
             keys, rep, inv = np.unique(grams(sums, at, k), return_index=True, return_inverse=True)
-            total = _totals(inv, len(keys), own)
-            found[k] = keys, at[rep], total
-            seen = (total > 0).astype(float)
+            total = _totals(inv, len(keys), own).astype(np.float32)
+            found[k] = keys, at[rep].astype(np.int32 if len(word) < 1 << 31 else np.int64), total
+            seen = (total > 0).astype(np.float32)
             if shared:
                 seen[:] = seen.max(1, keepdims=True)
             above = at[rep], seen
         classes = counts.shape[1]
         letters = 256 + len(found[1][0])
+        del above
         keys, logp, contexts, backoff = [np.zeros(0, K.U)], [np.zeros((0, classes), np.float32)], [], []
         below = None
         for k in range(1, order + 1):
-            hashes, rep, total = found[k]
+            hashes, rep, total = found.pop(k)
+            rep, total = rep.astype(np.int64), total.astype(float)
             ctx, inv = np.unique(grams(sums, rep - 1, k - 1), return_inverse=True) if k > 1 else (np.zeros(1, K.U), np.zeros(len(rep), np.int64))
             sum_c = _totals(inv, len(ctx), total)
             kinds = _totals(inv, len(ctx), (total > 0).astype(float))

@@ -2,7 +2,7 @@
 
 A shingle is five consecutive words (white space apart, A-Z lower-cased); shorter texts are one shingle. Its weight in a document is its count there times
 1 + IDF * log(N/df) / log(N), so it lies between 1 and 1 + IDF times the count: a large group of copies doesn't fall apart by its own differences. Texts
-without a word are duplicates of nothing. Null ids are kept, each in a class of its own.
+without a word are duplicates of nothing. Rows of null id are kept, with a null class; rows that share an id share its class.
 
 Plan: documents are dealt into chunks by a hash. Chunks send their distinct shingles to shards, which count documents over the corpus
 and answer with the counts above one. Chunks then draw the samples (improved consistent weighted sampling), whose bands are
