@@ -8,8 +8,9 @@ Plan: documents are dealt into chunks by a hash. Chunks send their distinct shin
 and answer with the counts above one. Chunks then draw the samples (improved consistent weighted sampling), whose bands are
 grouped; equal texts stand in by their smallest id, so no pair of copies is ever listed. A band's documents are compared with its smallest id, the
 pivot: (family, salt) groups of at most about GROUP documents get the weights from the chunks. Weighted Jaccard distance is a metric, so within a
-group a document needs comparing only with those whose distance from the pivot differs by at most 1 - threshold. Documents of larger families
-that fail with their pivot meet again under the member that has the most links to such; where none has many, each two blocks of them meet. Classes are the connected components of the verified links.
+group a document needs comparing only with those whose distance from the pivot differs by at most 1 - threshold. In larger families, each
+block's components meet in their members nearest to the pivot, to name as many members as possible by one large component; then every member outside it meets
+all members of all blocks whose distance from the pivot allows a link. Classes are the connected components of the verified links.
 """
 
 from __future__ import annotations
@@ -28,6 +29,8 @@ from .components import components
 WIDTH, THRESHOLD = 5, 0.8
 BANDS, ROWS, IDF = 10, 3, 0.5
 GROUP = 200
+#: Members of a large family are dealt by steps of their distance from the pivot (0 to 1).
+STEP, STEPS = 0.05, 21
 #: Up to so many documents, their ids are broadcast to the scan of the texts.
 FEW = 50_000
 SHARD_BYTES = 16 << 20
@@ -186,22 +189,42 @@ def jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray])
     return float(low / max(a[1].sum() + b[1].sum() - low, 1e-300))
 
 
-def verify(vec: dict[int, tuple[np.ndarray, np.ndarray]], pivot: int | None, threshold: float) -> tuple[list[tuple[int, int, float]], list[int], tuple[int, int] | None]:
-    """Links (a, b, similarity) that connect what is linked within a group, the members that aren't linked to the pivot, and
-    which member has the most links to those, with their number. Without a pivot, all pairs are linked that are similar enough."""
+def root(parent: dict[int, int], x: int) -> int:
+    while parent[x] != x:
+        parent[x] = x = parent[parent[x]]
+    return x
+
+
+def verify(vec: dict[int, tuple[np.ndarray, np.ndarray]], pivot: int | None, threshold: float) -> tuple[list[tuple[int, int, float]], dict[int, float], dict[int, int]]:
+    """Links (a, b, similarity) that connect all that is similar enough within a group, each member's distance from the pivot (the smallest id, if there is none),
+    and its component: the pivot's is named by the pivot, others by their smallest id. Pairs that are connected already aren't compared."""
     center = pivot if pivot in vec else min(vec)
-    far = {d: 1 - jaccard(vec[center], v) for d, v in vec.items()}
-    near = {d for d, f in far.items() if 1 - f >= threshold}
-    links = [(center, d, 1 - far[d]) for d in sorted(near) if d != center]
-    rest = sorted(d for d in vec if d not in near)
-    slack, hub = 1 - threshold + 1e-9, {}
+    far = {d: 0.0 if d == center else 1 - jaccard(vec[center], v) for d, v in vec.items()}
+    near = sorted(d for d, f in far.items() if 1 - f >= threshold and d != center)
+    links = [(center, d, 1 - far[d]) for d in near]
+    part = {d: d for d in vec} | dict.fromkeys(near, center)
+    rest = sorted(vec.keys() - {center, *near})
+    slack = 1 - threshold + 1e-9
     for k, x in enumerate(rest):
-        for y in [*rest[:k], *sorted(near)]:
-            if y != center and abs(far[x] - far[y]) <= slack and (s := jaccard(vec[x], vec[y])) >= threshold:
+        for y in [*near, *rest[:k]]:
+            if abs(far[x] - far[y]) <= slack and root(part, x) != root(part, y) and (s := jaccard(vec[x], vec[y])) >= threshold:
+                links.append((x, y, s))
+                u, v = root(part, x), root(part, y)
+                u, v = (u, v) if u == center or v != center and u < v else (v, u)
+                part[v] = u
+    return links, far, {d: root(part, d) for d in vec}
+
+
+def verify_across(vec: dict[int, tuple[np.ndarray, np.ndarray]], far: dict[int, float], part: dict[int, int], left: set[int], met: set[int], threshold: float) -> list[tuple[int, int, float]]:
+    """Links between the members `left` and `met` of one family; part: the component each is known to be in, far: its distance from the family's pivot.
+    Members that are connected by then aren't compared."""
+    links, parent, slack = [], {p: p for p in part.values()}, 1 - threshold + 1e-9
+    for x in sorted(left):
+        for y in sorted(met):
+            if abs(far[x] - far[y]) <= slack and (u := root(parent, part[x])) != (v := root(parent, part[y])) and (s := jaccard(vec[x], vec[y])) >= threshold:
                 links.append((x, y, s))
-                hub[y] = hub.get(y, 0) + 1
-                hub[x] = hub.get(x, 0) + (y not in near)
-    return links, rest, max(((n, -d) for d, n in hub.items()), default=None)
+                parent[max(u, v)] = min(u, v)
+    return links
 
 
 class NearDuplicates:
@@ -259,11 +282,11 @@ class NearDuplicates:
         return self.docs.groupBy("chunk").cogroup(self.df.groupBy("chunk")).applyInArrow(sign, "doc bigint, chunk int, t1 bigint, t2 bigint, bands array<bigint>")
 
     def compare(self, wanted: DataFrame) -> DataFrame:
-        """wanted: doc, chunk, family, pivot (null: none), salt (null: all of them), salts. Within each (family, salt): links (a, b, similarity); and for a family of several salts,
-        the members that aren't linked to the pivot (b and similarity null), and the best next pivot of each salt (b null, similarity its number of links)."""
+        """wanted: doc, chunk, family, pivot (null: none), salt (null: all of `salts`), salts, report, and, where members left meet the others of a family, far, part and role (1: left, 2: met).
+        Within each (family, salt): links (a, b, similarity); where `report` is set, also each member (b null) with its distance from the pivot as similarity, and its component `part`."""
         shards, n_docs, threshold = self.shards, self.n_docs, self.threshold
-        names = ["family", "pivot", "salt", "large", "doc", "low", "w"]
-        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.binary(), pa.binary()]
+        names = ["family", "pivot", "salt", "report", "far", "part", "role", "doc", "low", "w"]
+        kinds = [pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.float64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary()]
 
         def send(key: tuple, group: pa.Table, other: pa.Table) -> pa.Table:
             K.trim()
@@ -284,59 +307,80 @@ class NearDuplicates:
                     order = np.argsort(low)
                     packed = low_bytes(low[order]), zlib.compress(np.stack([c[order], f[order]]).astype(np.uint32).tobytes(), 1)
                     for r in want[d]:
-                        rows += [(r["family"], r["pivot"], s, r["salts"] > 1 and r["pivot"] is not None, d, *packed) for s in (range(r["salts"]) if r["salt"] is None else (r["salt"],))]
+                        rows += [(r["family"], r["pivot"], s, r["report"], r["far"], r["part"], r["role"], d, *packed) for s in (range(r["salts"]) if r["salt"] is None else (r["salt"],))]
             return pa.table({n: pa.array([x[i] for x in rows], t) for i, (n, t) in enumerate(zip(names, kinds, strict=True))})
 
         def check(key: tuple, group: pa.Table) -> pa.Table:
             K.trim()
-            vec = {}
-            for doc, low, w in zip(*(group.column(n).to_pylist() for n in ("doc", "low", "w")), strict=True):
-                c, d = np.frombuffer(zlib.decompress(w), np.uint32).reshape(2, -1)
-                vec[doc] = from_low(low), weights(c.astype(np.int64), d, n_docs)
-            family, pivot, large = (group.column(n)[0].as_py() for n in ("family", "pivot", "large"))
-            out, rest, hub = verify(vec, pivot, threshold)
-            if large:
-                out += [(x, None, None) for x in rest] + ([(-hub[1], None, float(hub[0]))] if hub else [])
-            return pa.table({"a": pa.array([x[0] for x in out], pa.int64()), "b": pa.array([x[1] for x in out], pa.int64()), "similarity": pa.array([x[2] for x in out], pa.float64()), "family": pa.array([family] * len(out), pa.int64())})
+            vec, far, part, roles = {}, {}, {}, {1: set(), 2: set()}
+            for doc, low, w, f, p, role in zip(*(group.column(n).to_pylist() for n in ("doc", "low", "w", "far", "part", "role")), strict=True):
+                if doc not in vec:
+                    c, d = np.frombuffer(zlib.decompress(w), np.uint32).reshape(2, -1)
+                    vec[doc] = from_low(low), weights(c.astype(np.int64), d, n_docs)
+                if role is not None:
+                    far[doc], part[doc] = f, p
+                    roles[role].add(doc)
+            family, pivot, report = (group.column(n)[0].as_py() for n in ("family", "pivot", "report"))
+            if roles[1] or roles[2]:
+                out = [(*x, None) for x in verify_across(vec, far, part, roles[1], roles[2], threshold)]
+            else:
+                links, far, part = verify(vec, pivot, threshold)
+                out = [(*x, None) for x in links] + ([(d, None, far[d], part[d]) for d in vec] if report else [])
+            kinds = [("a", pa.int64()), ("b", pa.int64()), ("similarity", pa.float64()), ("part", pa.int64())]
+            return pa.table({n: pa.array([x[i] for x in out], t) for i, (n, t) in enumerate(kinds)} | {"family": pa.array([family] * len(out), pa.int64())})
 
         docs = self.docs
         if wanted.count() <= FEW:  # only their texts are moved
             docs = docs.join(F.broadcast(wanted.select("doc").distinct()), "doc", "left_semi").select(*self.docs.columns)
-        asked = wanted.select("chunk", "doc", "family", "pivot", "salt", "salts")
+        more = [(n, t) for n, t in (("far", "double"), ("part", "bigint"), ("role", "int")) if n not in wanted.columns]
+        asked = wanted.select("chunk", "doc", "family", "pivot", F.col("salt").cast("bigint").alias("salt"), "salts", "report", *[c for c in ("far", "part", "role") if c in wanted.columns], *[F.lit(None).cast(t).alias(n) for n, t in more])
         both = asked.unionByName(self.df, allowMissingColumns=True)
-        sent = docs.groupBy("chunk").cogroup(both.groupBy("chunk")).applyInArrow(send, "family bigint, pivot bigint, salt int, large boolean, doc bigint, low binary, w binary")
-        return sent.groupBy("family", "salt").applyInArrow(check, "a bigint, b bigint, similarity double, family bigint")
+        sent = docs.groupBy("chunk").cogroup(both.groupBy("chunk")).applyInArrow(send, "family bigint, pivot bigint, salt bigint, report boolean, far double, part bigint, role int, doc bigint, low binary, w binary")
+        return sent.groupBy("family", "salt").applyInArrow(check, "a bigint, b bigint, similarity double, part bigint, family bigint")
 
-    def links(self, reps: DataFrame) -> DataFrame:
+    def links(self, reps: DataFrame) -> DataFrame | None:
         """Verified links (a, b) that connect all representatives (rep, chunk, bands) that are similar enough and share a band."""
         banded = reps.select("rep", F.explode("bands").alias("band"))
         pivots = banded.groupBy("band").agg(F.min("rep").alias("pivot"), F.count("*").alias("n")).filter("n > 1").drop("n")
-        todo = banded.join(pivots, "band").select(F.col("rep").alias("doc"), F.col("pivot").alias("family"), "pivot").distinct()
+        todo = written(banded.join(pivots, "band").select(F.col("rep").alias("doc"), F.col("pivot").alias("family"), "pivot").distinct(), "pairs")
+        if todo.isEmpty():
+            return None
         home = reps.select(F.col("rep").alias("doc"), "chunk")
-        every = []
-        while True:
-            todo = written(todo, "pairs")
-            if todo.isEmpty():
-                break
-            sizes = todo.groupBy("family").agg(F.count("*").alias("n"))
-            # with a pivot, blocks of GROUP that all see it; without, each two blocks of half as many meet
-            n = F.ceil(F.col("n") / F.when(F.col("pivot").isNull(), GROUP // 2).otherwise(GROUP)).cast("int")
-            dealt = todo.join(sizes, "family").select("doc", "family", "pivot", n.alias("blocks"), F.pmod(F.xxhash64("doc"), n).cast("int").alias("block"))
-            block, blocks = F.col("block"), F.col("blocks")
-            pairs = F.transform(F.sequence(F.lit(0), blocks - 1), lambda o: F.least(o, block) * blocks + F.greatest(o, block))
-            salt = F.explode(F.when(F.col("pivot").isNull(), pairs).when(F.col("doc") == F.col("pivot"), F.array(F.lit(None).cast("int"))).otherwise(F.array(block)))
-            wanted = dealt.select("doc", "family", "pivot", blocks.alias("salts"), salt.alias("salt")).join(home, "doc")
-            found = written(self.compare(wanted), "links")
-            every.append(found.filter("b is not null").select("a", "b"))
-            failed = found.filter("b is null and similarity is null").select(F.col("a").alias("doc"), "family").distinct()
-            best = found.filter("b is null and similarity is not null").groupBy("family", "a").agg(F.sum("similarity").alias("n")).groupBy("family").agg(F.max(F.struct(F.col("n"), (-F.col("a")).alias("minus"))).alias("x"))
-            # worth a round of its own if it may take in a tenth of the rest
-            hubs = best.join(failed.groupBy("family").agg(F.count("*").alias("rest")), "family").filter(F.col("x.n") * 10 >= F.col("rest")).select("family", (-F.col("x.minus")).alias("pivot"))
-            todo = failed.unionByName(hubs.select(F.col("pivot").alias("doc"), "family")).distinct().join(hubs, "family", "left").select("doc", "family", "pivot")
-        out = every[0] if every else None
+        dealt_to = lambda n: F.pmod(F.xxhash64("doc"), n).cast("bigint")
+        # blocks of GROUP that all see the pivot
+        blocks = F.ceil(F.col("n") / GROUP).cast("int")
+        dealt = todo.join(todo.groupBy("family").agg(F.count("*").alias("n")), "family")
+        salt = F.when(F.col("doc") != F.col("pivot"), dealt_to(blocks))
+        found = written(self.compare(dealt.select("doc", "family", "pivot", blocks.alias("salts"), salt.alias("salt"), (blocks > 1).alias("report")).join(home, "doc")), "links")
+        every = [found]
+        members = found.filter("b is null").select("family", F.col("a").alias("doc"), F.col("similarity").alias("far"), "part").dropDuplicates(["family", "doc"])
+        if not members.filter("part <> family").isEmpty():
+            # components of different blocks meet in their members nearest to the pivot
+            heads = members.filter("part <> family").groupBy("family", "part").agg(F.min(F.struct("far", "doc")).alias("x")).select("family", "part", F.col("x.doc").alias("doc"))
+            heads = written(heads, "heads")
+            met = heads.join(heads.groupBy("family").agg(F.count("*").alias("n")), "family")
+            met = met.select("doc", "family", F.lit(None).cast("bigint").alias("pivot"), F.lit(1).alias("salts"), dealt_to(blocks).alias("salt"), F.lit(True).alias("report"))
+            found = written(self.compare(met.join(home, "doc")), "links")
+            every.append(found)
+            names = heads.join(found.filter("b is null").select("family", F.col("a").alias("doc"), F.col("part").alias("name")), ["family", "doc"]).select("family", "part", "name")
+            members = members.join(names, ["family", "part"], "left").select("family", "doc", "far", F.coalesce("name", "part").alias("part"))
+            # all members outside the largest component meet all other members, as far as the distances from the pivot allow links
+            largest = members.groupBy("family", "part").agg(F.count("*").alias("n")).groupBy("family").agg(F.max(F.struct("n", (-F.col("part")).alias("minus"))).alias("x"), F.sum("n").alias("n"))
+            members = written(members.join(largest.select("family", "n", (-F.col("x.minus")).alias("main")), "family"), "members")
+            left = members.filter("part <> main").withColumn("step", F.floor(F.col("far") / STEP).cast("int"))
+            counts = left.groupBy("family", "step").agg(F.count("*").alias("m"))
+            ours, theirs = (F.ceil(F.col(c) / (GROUP // 2)).cast("bigint") for c in ("m", "n"))
+            spot = lambda k: F.col("step") + F.lit(STEPS) * k
+            one = left.join(counts, ["family", "step"]).withColumn("ours", spot(dealt_to(ours))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), theirs - 1)))
+            reach = (F.col("far") >= F.col("step") * STEP - (1 - self.threshold) - 1e-6) & (F.col("far") <= (F.col("step") + 1) * STEP + (1 - self.threshold) + 1e-6)
+            two = members.join(counts, "family").filter(reach).withColumn("k", F.explode(F.sequence(F.lit(0).cast("bigint"), ours - 1))).withColumn("ours", spot(F.col("k"))).withColumn("other", dealt_to(theirs))
+            sides = [x.select("doc", "family", (F.col("ours") * theirs + F.col("other")).alias("salt"), "far", "part", F.lit(role).alias("role")) for role, x in ((1, one), (2, two))]
+            wanted = sides[0].unionByName(sides[1]).select("*", F.lit(None).cast("bigint").alias("pivot"), F.lit(1).alias("salts"), F.lit(False).alias("report"))
+            every.append(written(self.compare(wanted.join(home, "doc")), "links"))
+        out = every[0]
         for more in every[1:]:
             out = out.unionByName(more)
-        return out
+        return out.filter("b is not null").select("a", "b")
 
     def classes(self) -> DataFrame:
         """doc, class_id (the smallest id of its class)."""

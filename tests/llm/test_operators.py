@@ -370,6 +370,31 @@ def test_large_family_of_mutually_distant_copies(spark, monkeypatch):
     assert (got[400], got[401], got[402], got[403], got[405], got[None]) == (400, 401, 402, 402, 405, None)
 
 
+@pytest.mark.parametrize("shape", ["star", "chain"])
+def test_links_between_blocks_of_a_family(spark, monkeypatch, shape):
+    """Members far from the pivot are linked to those near it in other blocks: leaves of a star of over 10 blocks, and the end of a chain pivot - y - x."""
+    monkeypatch.setattr(neardup, "GROUP", 8)
+    rng = random.Random(5)
+    base = [f"w{i}" for i in range(300)]
+
+    def edited(at):
+        return [f"x{rng.random()}" if i in at else w for i, w in enumerate(base)]
+
+    if shape == "star":
+        texts = [edited(rng.sample(range(0, 300, 10), 4)) for _ in range(100)]
+        texts[57] = base
+    else:
+        texts = [base] + [edited(rng.sample(range(0, 300, 10), 2)) for _ in range(99)]
+        block = {r["id"]: r["b"] for r in spark.range(100).selectExpr("id", "pmod(xxhash64(id), 13) as b").collect()}
+        y, x = 1, next(i for i in range(2, 100) if block[i] != block[1])
+        texts[y] = edited(range(100, 116))
+        texts[x] = [f"z{i}" if 200 <= i < 216 else w for i, w in enumerate(texts[y])]
+    near = neardup.NearDuplicates(spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)], "doc_id bigint, text string"))
+    reps = neardup.written(near.docs.select(F.col("doc").alias("rep"), "chunk", F.array(F.lit(7).cast("bigint")).alias("bands")), "representatives")
+    got = components.components(near.links(reps), "a", "b").collect()
+    assert len(got) == 100 and {r["label"] for r in got} == {0}
+
+
 def test_sampling_is_consistent_and_estimates_similarity():
     rng = np.random.default_rng(4)
     h = rng.integers(1, 1 << 63, 400).astype(np.uint64)
