@@ -1,12 +1,12 @@
 """Quality rules by distribution divergence.
 
 A document's histogram of character classes and of common words is compared with references, one for each language
-that has at least one document in a hundred (so at most a hundred references, whatever the corpus). The distance is the
+whose documents have MIN_REFERENCE characters together, whatever its share of the corpus. The distance is the
 Jensen-Shannon distance (base 2, 0 to 1); a document is judged by the reference nearest to it, and histograms of texts
 under the minimum lengths are not judged. References are sums over all documents.
 
-Null and empty texts have no words and fail the base rules. Documents of rare or null language are compared with the
-same references. Extra columns pass through; names of the result's columns win over equal names of the input.
+Null and empty texts have no words and fail the base rules. Documents of a language without a reference aren't judged by
+divergence; those of null language are compared with all references. Extra columns pass through; names of the result's columns win over equal names of the input.
 """
 
 from __future__ import annotations
@@ -23,6 +23,8 @@ from . import kernel as K
 from .common import prepare, struct, table
 
 SYMBOLS = "#*$%&|<>"
+#: Characters of a language's documents that make its histograms stable enough for a reference.
+MIN_REFERENCE = 10_000
 #: Common words of four languages, any others are given by parameter.
 COMMON_WORDS = {
     "en": "the of and to in a is that for it was on with as be by this are from or",
@@ -129,9 +131,9 @@ def references(docs: DataFrame, common: dict[str, str] = COMMON_WORDS, text: str
     size = N_CLASS + w + 1
     rows = docs.select(text, lang).mapInArrow(sums, "lang string, sums array<bigint>")
     per = rows.groupBy("lang").agg(*[F.sum(F.col("sums")[i]).alias(f"s{i}") for i in range(size)])
-    per = per.filter(F.col(f"s{size - 1}") * 100 >= docs.count())
+    per = per.filter(sum((F.col(f"s{i}") for i in range(N_CLASS)), F.lit(0)) >= MIN_REFERENCE)
     out = []
-    for r in sorted(per.collect(), key=lambda r: r["lang"]):  # a hundred rows at most
+    for r in sorted(per.collect(), key=lambda r: r["lang"]):  # a row for each language
         v = np.array([r[f"s{i}"] for i in range(size)], float)
         c, cw = v[:N_CLASS], v[N_CLASS : N_CLASS + w]
         out.append((r["lang"], c / max(c.sum(), 1), cw / max(cw.sum(), 1)))
@@ -152,14 +154,16 @@ def judge(
     min_chars: int = 400,
     min_words: int = 50,
     keep_only: bool = False,
+    lang: str = "lang",
 ) -> DataFrame:
-    """Columns `carry` (all, if none are named) and RESULT for each document; with keep_only, the kept documents' own columns."""
+    """Columns `carry` (all, if none are named) and RESULT for each document; with keep_only, the kept documents' own columns.
+    Documents whose language has no reference are judged by the base rules only."""
     prepare(docs.sparkSession)
     vocab = vocabulary(common)
     names = {n for n, _ in RESULT}
     carry = [c for c in (carry or docs.columns) if keep_only or c not in names]
     n_carry = len(carry)
-    source = docs.select(*[F.col(f"`{c}`") for c in carry], F.col(text).alias("__text"))
+    source = docs.select(*[F.col(f"`{c}`") for c in carry], F.col(text).alias("__text"), F.coalesce(F.col(f"`{lang}`").isin([n for n, *_ in refs]), F.col(f"`{lang}`").isNull()).alias("__judged"))
     schema = T.StructType(source.schema.fields[:n_carry])
     if not keep_only:
         schema = T.StructType(schema.fields + struct(RESULT).fields)
@@ -167,6 +171,7 @@ def judge(
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             buf, offs = K.buffers(batch.column(n_carry))
+            judged = batch.column(n_carry + 1).to_numpy(zero_copy_only=False)
             for lo, hi, b, o in K.blocks(buf, offs):
                 chars, common_words, spans = histograms(b, o, vocab)
                 dup_lines, repeated = repeats(b, o, spans)
@@ -174,7 +179,7 @@ def judge(
                 base = (n_words < 20) | (100 * repeated > 30 * n_words)
                 dc = np.min([js_distance(chars, c) for _, c, _ in refs], 0) if refs else np.zeros(hi - lo)
                 dw = np.min([js_distance(common_words, w) for _, _, w in refs], 0) if refs else np.zeros(hi - lo)
-                long_c, long_w = chars.sum(1) >= min_chars, n_words >= min_words
+                long_c, long_w = judged[lo:hi] & (chars.sum(1) >= min_chars), judged[lo:hi] & (n_words >= min_words)
                 kept = ~base & ~(long_c & (dc > max_char_distance)) & ~(long_w & (dw > max_word_distance))
                 mine = batch.slice(lo, hi - lo)
                 own = [mine.column(i) for i in range(n_carry)]

@@ -443,6 +443,19 @@ def test_quality_keeps_the_good(spark):
     assert quality.js_distance(np.array([[1, 0], [1, 1], [0, 0]]), np.array([0.5, 0.5])) == pytest.approx([math.sqrt(0.311278), 0, 0], abs=1e-4)
 
 
+def test_quality_of_rare_languages(spark):
+    """Prose of a language with under 1% of the documents is kept, with a reference of its own or without one."""
+    rng = random.Random(6)
+
+    def prose(letters, n):
+        return " ".join("".join(rng.choice(letters) for _ in range(rng.randint(2, 8))) for _ in range(n))
+
+    rows = [(i, prose("abcdefghij", 120), "en") for i in range(600)] + [(1000 + i, prose("абвгдежз", 1000), "ru") for i in range(3)] + [(2000, prose("αβγδεζ", 200), "el")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    assert [n for n, *_ in quality.references(docs)] == ["en", "ru"]
+    assert quality.assess(docs, carry=["doc_id"]).filter("doc_id >= 1000 and kept").count() == 4
+
+
 # pipeline and queries
 
 
