@@ -2,7 +2,7 @@
 
 The language of the lowest cross-entropy per character is chosen. A text is rejected (column `rejected`) if even that
 cross-entropy lies above what MAX_SHARE of the calibration documents reach in their own language. The models are
-fitted on a bounded sample: at most MAX_DOCS documents of each of the MAX_LANGS commonest languages, chosen by a hash of the id; a fifth of it calibrates.
+fitted on a bounded sample: at most MAX_DOCS documents of each language, chosen by a hash of the id; a fifth of it calibrates.
 
 Null texts and texts without a letter give `und` and score 0; so does every text if no language could be learned.
 """
@@ -21,14 +21,14 @@ from . import kernel as K
 from .charkn import CharKN, distinct, word_counts
 from .common import prepare, struct, table
 
-MAX_DOCS, MAX_LANGS, MAX_SHARE = 1500, 64, 0.995
+MAX_DOCS, MAX_SHARE = 1500, 0.995
 ORDER = 5
 RESULT = [("lang_pred", "string"), ("score", "double"), ("cross_entropy", "double"), ("rejected", "boolean")]
 
 
-def sample(docs: DataFrame, label: str, max_per_class: int, key: str = "doc_id", max_classes: int = MAX_LANGS) -> DataFrame:
+def sample(docs: DataFrame, label: str, max_per_class: int, key: str = "doc_id") -> DataFrame:
     """(text, label, held) of at most about max_per_class documents of each label, chosen by a hash; held marks a fifth."""
-    sizes = docs.filter(F.col(label).isNotNull()).groupBy(label).count().orderBy(F.desc("count"), label).limit(max_classes).collect()
+    sizes = docs.filter(F.col(label).isNotNull()).groupBy(label).count().collect()
     where = F.lit(False)
     bucket = F.pmod(F.xxhash64(F.lit(17), key), F.lit(1 << 30))
     for r in sizes:

@@ -215,6 +215,11 @@ def test_language_edges(spark, messy, empty):
     assert {r["lang_pred"] for r in nothing.predict(messy, ["doc_id"]).collect()} == {"und"}
 
 
+def test_all_languages_are_learned(spark):
+    docs = spark.createDataFrame([(i, f"text {i}", f"l{i % 70}") for i in range(210)], "doc_id bigint, text string, lang string")
+    assert langid.sample(docs, "lang", 10).select("label").distinct().count() == 70
+
+
 def test_toxicity_held_out(spark):
     got = QUERIES["op4_toxicity"](spark, SF.replace("sf0.01", "sf0.1")).join(table(spark, SF.replace("sf0.01", "sf0.1"), "labels"), "doc_id").filter("held_out")
     hit = {(r["toxic"], r["predicted"]): r["count"] for r in got.groupBy("toxic", "predicted").count().collect()}
