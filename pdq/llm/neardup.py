@@ -8,9 +8,10 @@ Plan: documents are dealt into chunks by a hash. Chunks send their distinct shin
 and answer with the counts above one. Chunks then draw the samples (improved consistent weighted sampling), whose bands are
 grouped; equal texts stand in by their smallest id, so no pair of copies is ever listed. A band's documents are compared with its smallest id, the
 pivot: (family, salt) groups of at most about GROUP documents get the weights from the chunks. Weighted Jaccard distance is a metric, so within a
-group a document needs comparing only with those whose distance from the pivot differs by at most 1 - threshold. In larger families, each
-block's components meet in their members nearest to the pivot, to name as many members as possible by one large component; then every member outside it meets
-all members of all blocks whose distance from the pivot allows a link. Classes are the connected components of the verified links.
+group a document needs comparing only with those whose distance from the pivot differs by at most 1 - threshold. In larger families, the links of all families
+are put together to components first, so only members outside their family's main component are left: they meet a hub, the member whose shingles most documents
+have, and what the hub leaves meets all members of the family whose distance from the pivot allows a link. So no pair in a family that is similar enough stays
+in two components, whatever the blocks. Classes are the connected components of the verified links.
 """
 
 from __future__ import annotations
@@ -177,8 +178,10 @@ def frequencies(h: np.ndarray, shards: int, replies: list[dict]) -> np.ndarray:
     return df
 
 
-def weights(count: np.ndarray, df: np.ndarray, n_docs: int) -> np.ndarray:
-    return count * (1 + IDF * np.log(n_docs / np.minimum(df, n_docs)) / np.log(max(n_docs, 2)))
+def weights(count: np.ndarray, df: np.ndarray, n_docs: int, idf: float | None = IDF) -> np.ndarray:
+    """TF-IDF weights: count times 1 + idf * log(N/df) / log(N); None: the plain form, count times log(1 + N/df)."""
+    rare = n_docs / np.minimum(df, n_docs)
+    return count * (np.log1p(rare) if idf is None else 1 + idf * np.log(rare) / np.log(max(n_docs, 2)))
 
 
 def jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
@@ -195,9 +198,9 @@ def root(parent: dict[int, int], x: int) -> int:
     return x
 
 
-def verify(vec: dict[int, tuple[np.ndarray, np.ndarray]], pivot: int | None, threshold: float) -> tuple[list[tuple[int, int, float]], dict[int, float], dict[int, int]]:
-    """Links (a, b, similarity) that connect all that is similar enough within a group, each member's distance from the pivot (the smallest id, if there is none),
-    and its component: the pivot's is named by the pivot, others by their smallest id. Pairs that are connected already aren't compared."""
+def verify(vec: dict[int, tuple[np.ndarray, np.ndarray]], pivot: int | None, threshold: float) -> tuple[list[tuple[int, int, float]], dict[int, float]]:
+    """Links (a, b, similarity) that connect all that is similar enough within a group, and each member's distance from the pivot (the smallest id, if there is none).
+    Pairs that are connected already aren't compared."""
     center = pivot if pivot in vec else min(vec)
     far = {d: 0.0 if d == center else 1 - jaccard(vec[center], v) for d, v in vec.items()}
     near = sorted(d for d, f in far.items() if 1 - f >= threshold and d != center)
@@ -207,12 +210,10 @@ def verify(vec: dict[int, tuple[np.ndarray, np.ndarray]], pivot: int | None, thr
     slack = 1 - threshold + 1e-9
     for k, x in enumerate(rest):
         for y in [*near, *rest[:k]]:
-            if abs(far[x] - far[y]) <= slack and root(part, x) != root(part, y) and (s := jaccard(vec[x], vec[y])) >= threshold:
+            if abs(far[x] - far[y]) <= slack and (u := root(part, x)) != (v := root(part, y)) and (s := jaccard(vec[x], vec[y])) >= threshold:
                 links.append((x, y, s))
-                u, v = root(part, x), root(part, y)
-                u, v = (u, v) if u == center or v != center and u < v else (v, u)
-                part[v] = u
-    return links, far, {d: root(part, d) for d in vec}
+                part[max(u, v)] = min(u, v)
+    return links, far
 
 
 def verify_across(vec: dict[int, tuple[np.ndarray, np.ndarray]], far: dict[int, float], part: dict[int, int], left: set[int], met: set[int], threshold: float) -> list[tuple[int, int, float]]:
@@ -230,10 +231,10 @@ def verify_across(vec: dict[int, tuple[np.ndarray, np.ndarray]], far: dict[int,
 class NearDuplicates:
     """Links and classes of the documents (key: an integer column, text)."""
 
-    def __init__(self, docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS):
+    def __init__(self, docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, idf: float | None = IDF):
         spark = docs.sparkSession
         prepare(spark)
-        self.threshold, self.bands, self.rows = threshold, bands, rows
+        self.threshold, self.bands, self.rows, self.idf = threshold, bands, rows, idf
         total = text_bytes(docs, text)
         self.n_docs = max(docs.count(), 1)
         self.shards = shards = max(-(-total // SHARD_BYTES), 2 * spark.sparkContext.defaultParallelism)
@@ -255,12 +256,12 @@ class NearDuplicates:
 
     def signatures(self) -> DataFrame:
         """doc, chunk, t1 and t2 (hashes of the words; null without words) and bands, an array of BANDS hashes."""
-        shards, n_docs, bands, rows = self.shards, self.n_docs, self.bands, self.rows
+        shards, n_docs, bands, rows, idf = self.shards, self.n_docs, self.bands, self.rows, self.idf
 
         def sign(key: tuple, group: pa.Table, replies: pa.Table) -> pa.Table:
             K.trim()
             doc, h, count, text = chunk_shingles(group.column("text"))
-            lw = np.log(weights(count, frequencies(h, shards, replies.to_pylist()), n_docs)).astype(np.float32)
+            lw = np.log(weights(count, frequencies(h, shards, replies.to_pylist()), n_docs, idf)).astype(np.float32)
             begin = np.flatnonzero(np.diff(doc, prepend=-1))
             own = doc[begin]
             out = np.zeros((group.num_rows, bands), np.int64)
@@ -283,8 +284,9 @@ class NearDuplicates:
 
     def compare(self, wanted: DataFrame) -> DataFrame:
         """wanted: doc, chunk, family, pivot (null: none), salt (null: all of `salts`), salts, report, and, where members left meet the others of a family, far, part and role (1: left, 2: met).
-        Within each (family, salt): links (a, b, similarity); where `report` is set, also each member (b null) with its distance from the pivot as similarity, and its component `part`."""
-        shards, n_docs, threshold = self.shards, self.n_docs, self.threshold
+        Within each (family, salt): links (a, b, similarity); where `report` is set, also each member (b null) with its distance from the pivot as similarity, and as `central` the mean
+        logarithm of how many documents have its shingles."""
+        shards, n_docs, threshold, idf = self.shards, self.n_docs, self.threshold, self.idf
         names = ["family", "pivot", "salt", "report", "far", "part", "role", "doc", "low", "w"]
         kinds = [pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.float64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary()]
 
@@ -312,11 +314,12 @@ class NearDuplicates:
 
         def check(key: tuple, group: pa.Table) -> pa.Table:
             K.trim()
-            vec, far, part, roles = {}, {}, {}, {1: set(), 2: set()}
+            vec, far, part, central, roles = {}, {}, {}, {}, {1: set(), 2: set()}
             for doc, low, w, f, p, role in zip(*(group.column(n).to_pylist() for n in ("doc", "low", "w", "far", "part", "role")), strict=True):
                 if doc not in vec:
                     c, d = np.frombuffer(zlib.decompress(w), np.uint32).reshape(2, -1)
-                    vec[doc] = from_low(low), weights(c.astype(np.int64), d, n_docs)
+                    vec[doc] = from_low(low), weights(c.astype(np.int64), d, n_docs, idf)
+                    central[doc] = float((c * np.log(d)).sum() / max(c.sum(), 1))
                 if role is not None:
                     far[doc], part[doc] = f, p
                     roles[role].add(doc)
@@ -324,9 +327,9 @@ class NearDuplicates:
             if roles[1] or roles[2]:
                 out = [(*x, None) for x in verify_across(vec, far, part, roles[1], roles[2], threshold)]
             else:
-                links, far, part = verify(vec, pivot, threshold)
-                out = [(*x, None) for x in links] + ([(d, None, far[d], part[d]) for d in vec] if report else [])
-            kinds = [("a", pa.int64()), ("b", pa.int64()), ("similarity", pa.float64()), ("part", pa.int64())]
+                links, far = verify(vec, pivot, threshold)
+                out = [(*x, None) for x in links] + ([(d, None, far[d], central[d]) for d in vec] if report else [])
+            kinds = [("a", pa.int64()), ("b", pa.int64()), ("similarity", pa.float64()), ("central", pa.float64())]
             return pa.table({n: pa.array([x[i] for x in out], t) for i, (n, t) in enumerate(kinds)} | {"family": pa.array([family] * len(out), pa.int64())})
 
         docs = self.docs
@@ -336,10 +339,10 @@ class NearDuplicates:
         asked = wanted.select("chunk", "doc", "family", "pivot", F.col("salt").cast("bigint").alias("salt"), "salts", "report", *[c for c in ("far", "part", "role") if c in wanted.columns], *[F.lit(None).cast(t).alias(n) for n, t in more])
         both = asked.unionByName(self.df, allowMissingColumns=True)
         sent = docs.groupBy("chunk").cogroup(both.groupBy("chunk")).applyInArrow(send, "family bigint, pivot bigint, salt bigint, report boolean, far double, part bigint, role int, doc bigint, low binary, w binary")
-        return sent.groupBy("family", "salt").applyInArrow(check, "a bigint, b bigint, similarity double, part bigint, family bigint")
+        return sent.groupBy("family", "salt").applyInArrow(check, "a bigint, b bigint, similarity double, central double, family bigint")
 
     def links(self, reps: DataFrame) -> DataFrame | None:
-        """Verified links (a, b) that connect all representatives (rep, chunk, bands) that are similar enough and share a band."""
+        """Edges (a, b) whose components are those of all representatives (rep, chunk, bands) that are similar enough and share a band."""
         banded = reps.select("rep", F.explode("bands").alias("band"))
         pivots = banded.groupBy("band").agg(F.min("rep").alias("pivot"), F.count("*").alias("n")).filter("n > 1").drop("n")
         todo = written(banded.join(pivots, "band").select(F.col("rep").alias("doc"), F.col("pivot").alias("family"), "pivot").distinct(), "pairs")
@@ -352,35 +355,46 @@ class NearDuplicates:
         dealt = todo.join(todo.groupBy("family").agg(F.count("*").alias("n")), "family")
         salt = F.when(F.col("doc") != F.col("pivot"), dealt_to(blocks))
         found = written(self.compare(dealt.select("doc", "family", "pivot", blocks.alias("salts"), salt.alias("salt"), (blocks > 1).alias("report")).join(home, "doc")), "links")
-        every = [found]
-        members = found.filter("b is null").select("family", F.col("a").alias("doc"), F.col("similarity").alias("far"), "part").dropDuplicates(["family", "doc"])
-        if not members.filter("part <> family").isEmpty():
-            # components of different blocks meet in their members nearest to the pivot
-            heads = members.filter("part <> family").groupBy("family", "part").agg(F.min(F.struct("far", "doc")).alias("x")).select("family", "part", F.col("x.doc").alias("doc"))
-            heads = written(heads, "heads")
-            met = heads.join(heads.groupBy("family").agg(F.count("*").alias("n")), "family")
-            met = met.select("doc", "family", F.lit(None).cast("bigint").alias("pivot"), F.lit(1).alias("salts"), dealt_to(blocks).alias("salt"), F.lit(True).alias("report"))
-            found = written(self.compare(met.join(home, "doc")), "links")
-            every.append(found)
-            names = heads.join(found.filter("b is null").select("family", F.col("a").alias("doc"), F.col("part").alias("name")), ["family", "doc"]).select("family", "part", "name")
-            members = members.join(names, ["family", "part"], "left").select("family", "doc", "far", F.coalesce("name", "part").alias("part"))
-            # all members outside the largest component meet all other members, as far as the distances from the pivot allow links
-            largest = members.groupBy("family", "part").agg(F.count("*").alias("n")).groupBy("family").agg(F.max(F.struct("n", (-F.col("part")).alias("minus"))).alias("x"), F.sum("n").alias("n"))
-            members = written(members.join(largest.select("family", "n", (-F.col("x.minus")).alias("main")), "family"), "members")
-            left = members.filter("part <> main").withColumn("step", F.floor(F.col("far") / STEP).cast("int"))
-            counts = left.groupBy("family", "step").agg(F.count("*").alias("m"))
-            ours, theirs = (F.ceil(F.col(c) / (GROUP // 2)).cast("bigint") for c in ("m", "n"))
-            spot = lambda k: F.col("step") + F.lit(STEPS) * k
-            one = left.join(counts, ["family", "step"]).withColumn("ours", spot(dealt_to(ours))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), theirs - 1)))
-            reach = (F.col("far") >= F.col("step") * STEP - (1 - self.threshold) - 1e-6) & (F.col("far") <= (F.col("step") + 1) * STEP + (1 - self.threshold) + 1e-6)
-            two = members.join(counts, "family").filter(reach).withColumn("k", F.explode(F.sequence(F.lit(0).cast("bigint"), ours - 1))).withColumn("ours", spot(F.col("k"))).withColumn("other", dealt_to(theirs))
-            sides = [x.select("doc", "family", (F.col("ours") * theirs + F.col("other")).alias("salt"), "far", "part", F.lit(role).alias("role")) for role, x in ((1, one), (2, two))]
-            wanted = sides[0].unionByName(sides[1]).select("*", F.lit(None).cast("bigint").alias("pivot"), F.lit(1).alias("salts"), F.lit(False).alias("report"))
-            every.append(written(self.compare(wanted.join(home, "doc")), "links"))
-        out = every[0]
-        for more in every[1:]:
-            out = out.unionByName(more)
-        return out.filter("b is not null").select("a", "b")
+        edges = found.filter("b is not null").select("a", "b")
+        members = found.filter("b is null").select("family", F.col("a").alias("doc"), F.col("similarity").alias("far"), "central").dropDuplicates(["family", "doc"])
+        if members.isEmpty():
+            return edges
+        edges, now = self._joined(edges, members)
+        if not now.filter("part <> main").isEmpty():
+            # what is left of a family meets its hub
+            hubs = now.groupBy("family").agg(F.max(F.struct("central", (-F.col("doc")).alias("minus"))).alias("x")).select("family", (-F.col("x.minus")).alias("pivot"))
+            left = now.filter("part <> main").select("family", "doc").join(hubs, "family").filter("doc <> pivot")
+            sizes = left.groupBy("family", "pivot").agg(F.count("*").alias("n"))
+            asked = left.join(sizes.drop("pivot"), "family").select("doc", "family", "pivot", blocks.alias("salts"), dealt_to(blocks).alias("salt"), F.lit(False).alias("report"))
+            asked = asked.unionByName(sizes.select(F.col("pivot").alias("doc"), "family", "pivot", blocks.alias("salts"), F.lit(None).cast("bigint").alias("salt"), F.lit(False).alias("report")))
+            found = written(self.compare(asked.join(home, "doc")), "links")
+            edges, now = self._joined(edges.unionByName(found.select("a", "b")), members)
+            left = now.filter("part <> main").withColumn("step", F.floor(F.col("far") / STEP).cast("int"))
+            if not left.isEmpty():
+                edges = edges.unionByName(self._across(now, left, home).select("a", "b"))
+        return edges
+
+    def _joined(self, edges: DataFrame, members: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """The edges as stars of their components, and the members with the component of each (`part`) and that of most members of its family (`main`), n members in all."""
+        labels = components(edges, "a", "b")
+        now = members.join(labels.withColumnRenamed("node", "doc"), "doc", "left").select("family", "doc", "far", "central", F.coalesce("label", "doc").alias("part"))
+        sizes = now.groupBy("family", "part").agg(F.count("*").alias("n"))
+        largest = sizes.groupBy("family").agg(F.max(F.struct("n", (-F.col("part")).alias("minus"))).alias("x"), F.sum("n").alias("n"), F.count("*").alias("parts")).filter("parts > 1")
+        now = now.join(largest.select("family", "n", (-F.col("x.minus")).alias("main")), "family")
+        return labels.select(F.col("label").alias("a"), F.col("node").alias("b")), written(now, "members")
+
+    def _across(self, now: DataFrame, left: DataFrame, home: DataFrame) -> DataFrame:
+        """Links between the members left and all others of their families, blocks of GROUP / 2 against blocks, as far as the distances from the pivot allow links."""
+        dealt_to = lambda n: F.pmod(F.xxhash64("doc"), n).cast("bigint")
+        counts = left.groupBy("family", "step").agg(F.count("*").alias("m"))
+        ours, theirs = (F.ceil(F.col(c) / (GROUP // 2)).cast("bigint") for c in ("m", "n"))
+        spot = lambda k: F.col("step") + F.lit(STEPS) * k
+        one = left.join(counts, ["family", "step"]).withColumn("ours", spot(dealt_to(ours))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), theirs - 1)))
+        reach = (F.col("far") >= F.col("step") * STEP - (1 - self.threshold) - 1e-6) & (F.col("far") <= (F.col("step") + 1) * STEP + (1 - self.threshold) + 1e-6)
+        two = now.join(counts, "family").filter(reach).withColumn("k", F.explode(F.sequence(F.lit(0).cast("bigint"), ours - 1))).withColumn("ours", spot(F.col("k"))).withColumn("other", dealt_to(theirs))
+        sides = [x.select("doc", "family", (F.col("ours") * theirs + F.col("other")).alias("salt"), "far", "part", F.lit(role).alias("role")) for role, x in ((1, one), (2, two))]
+        wanted = sides[0].unionByName(sides[1]).select("*", F.lit(None).cast("bigint").alias("pivot"), F.lit(1).alias("salts"), F.lit(False).alias("report"))
+        return written(self.compare(wanted.join(home, "doc")), "links")
 
     def classes(self) -> DataFrame:
         """doc, class_id (the smallest id of its class)."""

@@ -400,6 +400,33 @@ def test_links_between_blocks_of_a_family(spark, monkeypatch, shape):
     assert len(got) == 100 and {r["label"] for r in got} == {0}
 
 
+def test_second_copies_keep_their_links(spark):
+    """A text, 400 near copies of it, and a near copy of each of those that only its own original is near to: no link is lost at the usual size of a block."""
+    rng = random.Random(8)
+    base = [f"w{i}" for i in range(300)]
+    first = []
+    for _ in range(400):
+        w = list(base)
+        for k in rng.sample(range(0, 300, 10), 4):
+            w[k] = f"x{rng.random()}"
+        first.append(w)
+    second = []
+    for w in first:
+        w = list(w)
+        for k in rng.sample(range(5, 300, 10), 5):
+            w[k] = f"y{rng.random()}"
+        second.append(w)
+    texts = [base, *first, *second]
+    got = {r["doc"]: r["class_id"] for r in neardup.NearDuplicates(spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)], "doc_id bigint, text string")).classes().collect()}
+    assert len(got) == 801 and set(got.values()) == {0}
+
+
+def test_full_idf_is_a_parameter():
+    df = np.array([1, 10, 100])
+    assert np.allclose(neardup.weights(np.array([2, 1, 1]), df, 100, None), [2 * math.log(101), math.log(11), math.log(2)])
+    assert np.allclose(neardup.weights(np.array([2, 1, 1]), df, 100), [3, 1.25, 1])
+
+
 def test_sampling_is_consistent_and_estimates_similarity():
     rng = np.random.default_rng(4)
     h = rng.integers(1, 1 << 63, 400).astype(np.uint64)
