@@ -3,7 +3,11 @@
 An archive is a ZIP file whose members are stored, not compressed: `archive/data.warc.gz`, each record a gzip member of its own, and
 `indexes/index.cdxj`, a line for each record with its offset and length. A reader parses the end record (and, where the file or a member needs it,
 the ZIP64 end record and extra fields), finds the members in the central directory, and reads only the byte ranges it wants. Files are
-reached by pyarrow's file systems, so archives may lie wherever a URI of theirs leads.
+reached by pyarrow's file systems, so archives may lie wherever a URI of theirs leads. As many tasks read as the bytes of the records ask for.
+
+Null and empty html is an empty payload, a null url is written as urn:none. Characters of a url beyond printable ASCII are written as the percent-codes of their
+UTF-8 bytes; a percent sign stays, as the url may be coded already. A null page_id is written as such, may revisit, and is never revisited; rows that
+share a page_id have a record each. An empty table has no archive and no record.
 """
 
 from __future__ import annotations
@@ -34,10 +38,12 @@ REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-dig
 DATA, INDEX = "archive/data.warc.gz", "indexes/index.cdxj"
 DATE = "2024-01-01T00:00:00Z"
 
-#: A payload shorter than this is never a revisit; bytes of records that one archive and one range read hold.
-LEAST_REVISIT, ARCHIVE_BYTES, RANGE_BYTES = 1000, 64 << 20, 8 << 20
+#: A payload shorter than this is never a revisit; bytes of packed records that one archive and one range read hold.
+LEAST_REVISIT, ARCHIVE_BYTES, RANGE_BYTES = 1000, 64 << 20, 1 << 20
 #: Revisits are broadcast up to so many rows, joined by a shuffle beyond.
 MOST_BROADCAST = 100_000
+#: Tasks of one stage of a reader.
+MOST_TASKS = 200_000
 
 
 @dataclass
@@ -114,11 +120,15 @@ def page_of(record: str | None) -> int | None:
     return int(text) if text.lstrip("-").isdigit() else None
 
 
+def target_uri(url: str | None) -> str:
+    return "".join(chr(b) if 0x20 < b < 0x7F else f"%{b:02X}" for b in url.encode("utf-8", "surrogatepass")) if url else "urn:none"
+
+
 def record(page_id, url: str | None, payload: bytes, refers_to: int | None, revisit: bool) -> bytes:
     digest = "sha1:" + base64.b32encode(hashlib.sha1(payload).digest()).decode()
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
     block = http if revisit else http + payload
-    target = "".join(c if " " < c < "\x7f" else f"%{ord(c):X}" for c in url) if url else "urn:none"
+    target = target_uri(url)
     fields = [("WARC-Type", "revisit" if revisit else "response"), ("WARC-Record-ID", record_id(page_id)), ("WARC-Date", DATE), ("WARC-Target-URI", target), ("WARC-Payload-Digest", digest)]
     fields += [("WARC-Profile", REVISIT_PROFILE), ("WARC-Refers-To", record_id(refers_to))] if revisit else []
     fields += [("Content-Type", "application/http; msgtype=response"), ("Content-Length", str(len(block)))]
@@ -204,7 +214,8 @@ READ = [("page_id", "bigint"), ("payload_bytes", "bigint"), ("payload_digest", "
 
 
 def ranges(archives: DataFrame, folder: str, size: int = RANGE_BYTES) -> DataFrame:
-    """(path, start, length) of runs of whole records, from the archives' directories and indexes alone."""
+    """(path, start, length, sizes) of runs of whole records, from the archives' directories and indexes alone; sizes: the bytes of each record."""
+    kind = pa.schema([("path", pa.string()), ("start", pa.int64()), ("length", pa.int64()), ("sizes", pa.list_(pa.int64()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, _ = _filesystem(folder)
@@ -216,30 +227,31 @@ def ranges(archives: DataFrame, folder: str, size: int = RANGE_BYTES) -> DataFra
                     start, index = data_start(f, found[DATA]), _at(f, data_start(f, found[INDEX]), found[INDEX].size)
                     for line in index.splitlines():
                         at = json.loads(line)
-                        if rows and rows[-1][1] < size:
-                            rows[-1][1] += at["length"]
-                        else:
-                            rows.append([start + at["offset"], at["length"]])
-                yield pa.RecordBatch.from_pydict({"path": [path] * len(rows), "start": [a for a, _ in rows], "length": [n for _, n in rows]}, schema=pa.schema([("path", pa.string()), ("start", pa.int64()), ("length", pa.int64())]))
+                        if not rows or rows[-1][1] >= size:
+                            rows.append([start + at["offset"], 0, []])
+                        rows[-1][1] += at["length"]
+                        rows[-1][2].append(at["length"])
+                yield pa.RecordBatch.from_pydict({"path": [path] * len(rows), "start": [r[0] for r in rows], "length": [r[1] for r in rows], "sizes": [r[2] for r in rows]}, schema=kind)
 
-    return archives.select("path").repartition(F.col("path")).mapInArrow(run, "path string, start bigint, length bigint")
+    n = max(1, min(archives.count(), MOST_TASKS))  # a given number: partitions of a few rows would be put together
+    return archives.select("path").repartition(n).mapInArrow(run, "path string, start bigint, length bigint, sizes array<bigint>")
 
 
-def read(archives: DataFrame, folder: str, payload: bool = False) -> DataFrame:
-    """A row for each record of the archives (path): READ, and with payload=True the payload's text, null for a revisit."""
+def read(archives: DataFrame, folder: str, payload: bool = False, size: int = RANGE_BYTES) -> DataFrame:
+    """A row for each record of the archives (path): READ, and with payload=True the payload's text, null for a revisit. A task reads about `size` bytes."""
     spec = READ + ([("html", "string")] if payload else [])
-    spread = ranges(archives, folder).repartition(F.col("path"), F.col("start"))
+    spread = written(ranges(archives, folder, size), "ranges")
+    n = max(1, min(-(-(spread.agg(F.sum("length")).first()[0] or 0) // size), MOST_TASKS))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, _ = _filesystem(folder)
         for batch in batches:
-            for path, start, length in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
+            for path, start, length, sizes in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
                 with store.open_input_file(path) as f:
-                    packed, rows = _at(f, start, length), []
-                while packed:
-                    gz = zlib.decompressobj(31)
-                    fields, http, body = parse(gz.decompress(packed))
-                    packed = gz.unused_data
+                    packed, rows, at = memoryview(_at(f, start, length)), [], 0
+                for one in sizes:
+                    fields, http, body = parse(zlib.decompress(packed[at : at + one], 31))
+                    at += one
                     digest = base64.b32decode(fields["WARC-Payload-Digest"].removeprefix("sha1:")).hex()
                     revisit = fields["WARC-Type"] == "revisit"
                     if not revisit and hashlib.sha1(body).hexdigest() != digest:
@@ -247,7 +259,7 @@ def read(archives: DataFrame, folder: str, payload: bool = False) -> DataFrame:
                     rows.append((page_of(fields["WARC-Record-ID"]), int(http["content-length"]), digest, fields["WARC-Type"], page_of(fields.get("WARC-Refers-To")), fields["WARC-Target-URI"], None if revisit else body.decode("utf-8", "replace")))
                 yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64() if t == "bigint" else pa.string()) for i, (_, t) in enumerate(spec)], [n for n, _ in spec])
 
-    return spread.mapInArrow(run, struct(spec))
+    return spread.repartition(int(n)).mapInArrow(run, struct(spec))
 
 
 def op1_warc_archives(spark: SparkSession, sf_dir: str) -> DataFrame:

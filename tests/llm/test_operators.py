@@ -82,6 +82,18 @@ def test_warc_round_trip(spark, zip64):
     assert texts == {5: "short", 8: big + "!"}
 
 
+def test_warc_urls_and_tasks(spark):
+    urls = ["http://é.org/日本 x\n", "http://a/%20b", "http://a/\x7f\U0001f600", "plain"]
+    want = ["http://%C3%A9.org/%E6%97%A5%E6%9C%AC%20x%0A", "http://a/%20b", "http://a/%7F%F0%9F%98%80", "plain"]
+    pages = spark.createDataFrame([(i, u, str(random.Random(i).random()) * 200) for i, u in enumerate(urls * 50)], "page_id bigint, url string, html string")
+    folder = f"{shared_dir(spark)}/test-warc-{random.random()}"
+    archives = warc.write(pages, folder)
+    got = warc.read(archives, folder, size=2000)
+    assert {r["page_id"]: r["url"] for r in got.collect()} == dict(enumerate(want * 50))
+    packed = warc.ranges(archives, folder, 2000).agg(F.sum("length"), F.sum(F.size("sizes"))).first()
+    assert packed[1] == 200 and got.rdd.getNumPartitions() == -(-packed[0] // 2000) > warc.read(archives, folder, size=8000).rdd.getNumPartitions() > 1
+
+
 def test_zip_directories():
     data = io.BytesIO()
     with zipfile.ZipFile(data, "w") as z:
@@ -502,6 +514,19 @@ def test_pipeline(spark, messy):
         assert stage(spark, messy, SF).columns == messy.columns and stage(spark, messy.filter("false"), SF).count() == 0
 
 
+def test_texts_of_one_id_stay_apart(spark):
+    a, b = "one two three four five six seven", "quite another text with other words in it"
+    rows = [(1, a, "x"), (1, b, "x"), (2, "c", "x"), (3, a, "x"), (4, b.upper(), "y"), (5, "d", "z"), (5, "d", "y"), (6, None, "x"), (None, a, "x"), (7, "é", "x"), (7, "ü", "x"), (7, None, "x")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
+    kept = corpus_pipeline.near_duplicates(spark, docs, SF)
+    got = sorted(((r["doc_id"], r["text"]) for r in kept.collect()), key=str)
+    # a and b both have a plain id beside 1; of the repeats of 5, one stays
+    assert got == sorted([(3, a), (4, b.upper()), (2, "c"), (5, "d"), (6, None), (None, a), (7, "é"), (7, "ü"), (7, None)], key=str)
+    assert kept.columns == docs.columns
+    alone = spark.createDataFrame([(1, a), (1, b), (2, "c")], "doc_id bigint, text string")
+    assert corpus_pipeline.near_duplicates(spark, alone, SF).count() == 3
+
+
 @pytest.mark.parametrize("name", sorted(ORACLES))
 def test_query(spark, duck, name):
     check_query(spark, duck, name, QUERIES, ORACLES)
