@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pdq.llm import decontaminate, mixing, quality
@@ -12,8 +12,8 @@ from pdq.llm.common import table, written
 from pdq.llm.neardup import NearDuplicates
 from pdq.llm.substrings import remove_repeats
 
-#: Strings of so many bytes count as repeated passages in the pipeline; op2 has 50.
-PASSAGE_BYTES = 150
+#: Strings of so many bytes count as repeated passages: a passage of over 50 words has at least 101. Op2 has 50, which also cuts short lines that ordinary documents share.
+PASSAGE_BYTES = 100
 ORACLE_SQL = None
 
 
@@ -23,12 +23,29 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one document, that of the smallest id, of each class of near-duplicates; rows of null id or without a word are kept, and repeats of a row once."""
-    classes = NearDuplicates(docs.select("doc_id", "text")).classes()
-    others = written(classes.filter("doc <> class_id").select("doc"), "duplicates")
-    kept = docs.join(others.distinct(), docs["doc_id"] == others["doc"], "left_anti")
-    repeats = F.col("doc_id").isNotNull()
-    return kept.filter(repeats).dropDuplicates(["doc_id"]).unionByName(kept.filter(~repeats))
+    """Keeps one document, that of the smallest id, of each class of near-duplicates; rows of null id or without a word are kept.
+
+    A document is an id with its text: rows of one id with different texts are documents of their own, which in a class without another id go by a hash of both. Rows that are equal in both
+    are repeats, of which one stays, that of the smallest hash over all columns.
+    """
+    texts = docs.filter("doc_id is not null").groupBy("doc_id").agg(F.min(F.xxhash64("text")).alias("low"), F.max(F.xxhash64("text")).alias("high"))
+    clashes = written(texts.filter("low <> high").select(F.col("doc_id").alias("__id")), "clashes")
+    own = F.xxhash64("doc_id", "text").bitwiseAND(F.lit((1 << 62) - 1)).bitwiseOR(F.lit(1 << 62))  # above all usual ids
+    if clashes.isEmpty():
+        keyed = docs.withColumn("__key", F.col("doc_id").cast("bigint"))
+    else:
+        keyed = docs.join(clashes, docs["doc_id"] == clashes["__id"], "left").withColumn("__key", F.when(F.col("__id").isNotNull(), own).otherwise(F.col("doc_id"))).drop("__id")
+    classes = NearDuplicates(keyed.select("__key", "text"), key="__key").classes()
+    classes = classes.filter("doc is not null").groupBy(F.col("doc").alias("__doc")).agg(F.first("class_id").alias("__class"), F.count("*").alias("__n"))
+    classes = written(classes.filter("__doc <> __class or __n > 1"), "duplicates")
+    same = F.col("__key") == F.col("__doc")
+    kept = keyed.join(classes.filter("__doc <> __class"), same, "left_anti")
+    again = classes.filter("__doc = __class")
+    if not again.isEmpty():
+        first = Window.partitionBy("__key").orderBy(F.xxhash64(*docs.columns))
+        some = kept.join(again, same, "left_semi").withColumn("__row", F.row_number().over(first)).filter("__row = 1").drop("__row")
+        kept = kept.join(again, same, "left_anti").unionByName(some)
+    return kept.select(*docs.columns)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
