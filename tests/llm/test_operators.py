@@ -487,6 +487,21 @@ def test_quality_keeps_the_good(spark):
     assert quality.js_distance(np.array([[1, 0], [1, 1], [0, 0]]), np.array([0.5, 0.5])) == pytest.approx([math.sqrt(0.311278), 0, 0], abs=1e-4)
 
 
+def test_quality_without_common_words(spark):
+    """Texts of invented words that look like words are rejected, ordinary ones of any length are kept."""
+    rng = random.Random(9)
+    listed = quality.COMMON_WORDS["en"].split()
+
+    def prose(n, share):
+        return " ".join(rng.choice(listed) if rng.random() < share else "".join(rng.choice("aeinorstlh") for _ in range(rng.randint(3, 8))) for _ in range(n))
+
+    sizes = [60, 90, 130, 180, 250, 350, 500, 700]
+    rows = [(i, prose(sizes[i % 8], 0.25), "en") for i in range(960)] + [(2000 + i, prose(n, 0), "en") for i, n in enumerate(sizes)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    kept = {r["doc_id"]: r["kept"] for r in quality.assess(docs, carry=["doc_id"]).collect()}
+    assert sum(kept[i] for i in range(960)) >= 955 and not any(kept[2000 + i] for i in range(8))
+
+
 def test_quality_of_rare_languages(spark):
     """Prose of a language with under 1% of the documents is kept, with a reference of its own or without one."""
     rng = random.Random(6)
