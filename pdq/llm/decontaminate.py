@@ -5,23 +5,30 @@ consecutive tokens, are tiled: the longest common runs of tokens that are not ma
 length, are marked in both, so passages may come in any order. The item counts as leaked if its tiles cover enough of its tokens.
 An item of fewer than LEAST tokens is one seed. Null and empty texts and items have no tokens and never match.
 
-The benchmark is held in blocks of at most BLOCK_BYTES of text, each broadcast by itself and passed by every document, so what is broadcast at once is bounded.
+The seeds are joined in blocks of the benchmark of about BLOCK_BYTES of text. A benchmark of one block is broadcast to the pass over the documents. Of a larger one, the blocks go one
+after another: each is broadcast, passed by all documents, its hits written by the hash of the document's text, and dropped before the next, so what is broadcast at once is bounded
+whatever the benchmark's size; then the documents are joined with the hits. Ties: tiles of equal length are marked in order of their place in the item, then in the text; repeated rows of an item
+count once, items of null id not at all, and columns of the input that are named like results are replaced.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import kernel as K
-from .common import prepare, table, text_bytes
+from .common import prepare, table, text_bytes, written
 
 LEAST, COVERAGE = 5, 0.5
 BLOCK_BYTES = 16 << 20
+FOUND = pa.list_(pa.struct([("item", pa.int64()), ("covered", pa.float64())]))
 RESULT = [("contaminated", "boolean"), ("coverage", "double"), ("item_id", "bigint"), ("items", "array<bigint>")]
 
 
@@ -66,14 +73,16 @@ def tile(text: np.ndarray, item: np.ndarray, least: int) -> list[tuple[int, int,
         if longest > 2 * size:
             size = longest
             continue
-        again = False
+        cut = 0
         for n, t, i in sorted(found, key=lambda x: (-x[0], x[2], x[1])):
+            if n < cut:
+                break  # what is left of a longer match goes first
             if free_t[t : t + n].all() and free_i[i : i + n].all():
                 free_t[t : t + n] = free_i[i : i + n] = False
                 out.append((t, i, n))
             else:
-                again = True  # what is left of it may still be long enough
-        if again:
+                cut = n
+        if cut:
             continue
         if size == least:
             break
@@ -147,30 +156,37 @@ def screen(docs: DataFrame, benchmark: DataFrame, text: str = "text", carry: lis
     sc = docs.sparkSession.sparkContext
     names = {n for n, _ in RESULT}
     carry = [c for c in (carry or docs.columns) if keep_only or c not in names]
-    n_carry = len(carry)
-    source = docs.select(*[F.col(f"`{c}`") for c in carry], F.col(text).alias("__text"), F.array().cast("array<struct<item:bigint,covered:double>>").alias("__found"))
     items = benchmark.select("item_id", "text").filter(F.col("item_id").isNotNull()).distinct()
     n_blocks = max(1, -(-text_bytes(items) // BLOCK_BYTES))
-    kind = pa.list_(pa.struct([("item", pa.int64()), ("covered", pa.float64())]))
-    for k in range(n_blocks):
+
+    def hits(source: DataFrame, k: int) -> tuple[DataFrame, Broadcast]:
+        """The source with __found, the items of block k that its last column, a text, holds, instead of that column."""
         block = items.filter(F.pmod(F.xxhash64("text"), F.lit(n_blocks)) == k).orderBy("item_id", "text").collect()  # about BLOCK_BYTES
         sent = sc.broadcast(Benchmark([r["item_id"] for r in block], [r["text"] for r in block], least))
+        n = len(source.columns) - 1
 
-        def search(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
+        def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                found: dict[int, list] = {}
-                for lo, _, b, o in K.blocks(*K.buffers(batch.column(n_carry))):
+                rows: list[list] = [[] for _ in range(batch.num_rows)]
+                for lo, _, b, o in K.blocks(*K.buffers(batch.column(n))):
                     for doc, item, covered in sent.value.leaks(*tokens(b, o), threshold):
-                        found.setdefault(doc + lo, []).append({"item": item, "covered": covered})
-                old = batch.column(n_carry + 1)
-                if found:
-                    rows = old.to_pylist()
-                    for i, more in found.items():
-                        rows[i] = (rows[i] or []) + more
-                    old = pa.array(rows, kind)
-                yield pa.RecordBatch.from_arrays([*batch.columns[:-1], old], batch.schema.names)
-
-        source = source.mapInArrow(search, source.schema)
+                        rows[doc + lo].append({"item": item, "covered": covered})
+                yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(rows, FOUND)], [*batch.schema.names[:-1], "__found"])
+
+        return source.mapInArrow(search, T.StructType([*source.schema.fields[:-1], T.StructField("__found", T.DataType.fromDDL("array<struct<item:bigint,covered:double>>"))])), sent
+
+    if n_blocks == 1:
+        source, _ = hits(docs.select(*[F.col(f"`{c}`") for c in carry], F.col(text).alias("__text")), 0)
+    else:
+        own = [F.xxhash64(F.lit(s), text).alias(f"__t{s}") for s in (0, 1)]
+        every = []
+        for k in range(n_blocks):
+            part, sent = hits(docs.filter(F.length(text) > 0).select(*own, F.col(text).alias("__text")), k)
+            every.append(written(part.filter(F.size("__found") > 0).distinct(), "leaks"))
+            sent.destroy()
+        per = reduce(DataFrame.unionByName, every).groupBy("__t0", "__t1").agg(F.flatten(F.collect_list("__found")).alias("__found"))  # an item once for each text that holds it
+        source = docs.select(*[F.col(f"`{c}`") for c in carry], *own).join(per, ["__t0", "__t1"], "left")
+        source = source.select(*[F.col(f"`{c}`") for c in carry], F.coalesce("__found", F.array().cast("array<struct<item:bigint,covered:double>>")).alias("__found"))
     found = F.col("__found")
     if keep_only:
         return source.filter(F.size(found) == 0).select(*[F.col(f"`{c}`") for c in carry])

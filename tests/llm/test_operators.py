@@ -316,6 +316,51 @@ def test_tiles():
     assert decontaminate.tile(a[:4], a, 5) == [] and sum(n for *_, n in decontaminate.tile(np.ones(12, np.uint64), np.ones(20, np.uint64), 5)) == 12
 
 
+def greedy(text, item, least):
+    """Tiles by their definition: the longest common free run, in order of place in the item and the text, until none of `least` is left."""
+    free_t, free_i, out = [True] * len(text), [True] * len(item), []
+    while True:
+        longest, found = least - 1, []
+        for i in range(len(item)):
+            for t in range(len(text)):
+                n = 0
+                while i + n < len(item) and t + n < len(text) and item[i + n] == text[t + n] and free_i[i + n] and free_t[t + n]:
+                    n += 1
+                if n > longest:
+                    longest, found = n, []
+                if n == longest >= least:
+                    found.append((i, t))
+        if not found:
+            return out
+        for i, t in found:
+            if all(free_i[i : i + longest]) and all(free_t[t : t + longest]):
+                free_i[i : i + longest] = free_t[t : t + longest] = [False] * longest
+                out.append((t, i, longest))
+
+
+def test_tiles_against_brute_force():
+    rng = random.Random(11)
+    for trial in range(300):
+        letters = rng.choice([2, 3, 8])
+        item = [rng.randrange(letters) + 1 for _ in range(rng.randint(3, 30))]
+        text = [rng.randrange(letters) + 1 for _ in range(rng.randint(0, 20))]
+        for _ in range(rng.randint(0, 3)):
+            a = rng.randrange(len(item))
+            text += item[a : a + rng.randint(3, 20)] + [99] * rng.randint(0, 1)
+        least = rng.randint(2, 5)
+        assert sorted(decontaminate.tile(np.array(text, np.uint64), np.array(item, np.uint64), least)) == sorted(greedy(text, item, least)), trial
+
+
+def test_benchmark_of_several_blocks(spark, messy, monkeypatch):
+    docs = table(spark, SF, "documents").select("doc_id", "text", "lang").unionByName(messy.select("doc_id", "text", "lang"))
+    items = table(spark, SF, "benchmark")
+    rows = lambda: sorted(map(str, decontaminate.screen(docs, items, carry=["doc_id"]).collect()))
+    clean = lambda: sorted(map(str, decontaminate.screen(docs, items, keep_only=True).collect()))
+    one = rows(), clean()
+    monkeypatch.setattr(decontaminate, "BLOCK_BYTES", 3000)
+    assert (rows(), clean()) == one and len(one[1]) < len(one[0])
+
+
 def test_decontamination(spark, messy, empty):
     item = "Alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu"
     w = item.split()
