@@ -1,8 +1,8 @@
 """URL filter: rules on host and path, and logistic regression on hashed character n-grams for the other URLs.
 
 Everything is a DataFrame or SQL expression: n-grams come from `sequence` and `substring`, buckets from `xxhash64`, and a
-gradient step is one aggregate of the labelled table to at most BUCKETS sums, which is all that the driver gets. Null and malformed URLs have an
-empty host and path, and the model judges them by its intercept.
+gradient step is one aggregate of the labelled table to at most BUCKETS sums, which is all that the driver gets. It learns from a small labelled table of invented URLs (urltable.py) alone, never from the pages that it judges. Null and malformed URLs have an
+empty host and path, and the model judges them by the n-grams of an empty text; rows that share an id are judged each. No rows give no rows.
 """
 
 from __future__ import annotations
@@ -13,12 +13,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import table, written
+from .urltable import rows
 
 BUCKETS, GRAMS, STEPS, RATE, RIDGE = 4096, (3, 4), 15, 1.0, 1.0
-#: Ordinary URLs that the query learns from: at most so many.
-MAX_LABELLED = 1000
-#: Words of unwanted hosts.
-SEED_WORDS = ["adult", "bet", "casino", "cheap", "farm", "free", "pills", "poker", "porn", "spam", "win", "xxx"]
 #: Host suffix, path prefix, verdict.
 RULES = [("org", "/", "allow"), ("example.org", "/es/", "block"), ("example.org", "/en/1", "block"), ("com", "/fr/", "allow"), ("com", "/de/", "block")]
 
@@ -65,8 +62,8 @@ def margin(grams: Column, weights: list[float], intercept: float) -> Column:
 def fit(labelled: DataFrame, buckets: int = BUCKETS, steps: int = STEPS, rate: float = RATE, ridge: float = RIDGE) -> tuple[list[float], float]:
     """Weights and intercept from a small table (url, label 0 or 1), by gradient steps that are scaled by each bucket's curvature."""
     host, path = parts(F.col("url"))
-    rows = written(labelled.filter(F.col("label").isNotNull()).select(features(host, path, buckets).alias("grams"), F.col("label").cast("double").alias("label")).coalesce(1), "urls")
-    n, share = rows.agg(F.count("*"), F.avg("label")).first()
+    known = written(labelled.filter(F.col("label").isNotNull()).select(features(host, path, buckets).alias("grams"), F.col("label").cast("double").alias("label")).coalesce(1), "urls")
+    n, share = known.agg(F.count("*"), F.avg("label")).first()
     weights, intercept = [0.0] * buckets, 0.0
     if not n:
         return weights, intercept
@@ -74,7 +71,7 @@ def fit(labelled: DataFrame, buckets: int = BUCKETS, steps: int = STEPS, rate: f
         p = 1 / (1 + F.exp(-margin(F.col("grams"), weights, intercept)))
         scale = 1 / F.sqrt(F.greatest(F.size("grams"), F.lit(1)))
         even = F.when(F.col("label") == 1, 0.5 / max(share, 1e-9)).otherwise(0.5 / max(1 - share, 1e-9))  # both classes weigh the same
-        each = rows.select(F.explode(F.concat("grams", F.array(F.lit(-1)))).alias("g"), (even * (p - F.col("label"))).alias("e"), (even * (p * (1 - p) + 0.02)).alias("c"), scale.alias("x"))
+        each = known.select(F.explode(F.concat("grams", F.array(F.lit(-1)))).alias("g"), (even * (p - F.col("label"))).alias("e"), (even * (p * (1 - p) + 0.02)).alias("c"), scale.alias("x"))
         x = F.when(F.col("g") < 0, 1.0).otherwise(F.col("x"))
         sums = each.groupBy("g").agg(F.sum(F.col("e") * x).alias("slope"), F.sum("c").alias("curve")).collect()  # at most a row for each bucket
         for r in sums:
@@ -95,17 +92,11 @@ def judge(pages: DataFrame, model: tuple[list[float], float], rules=RULES, bucke
     return scored.select("page_id", "host", "path", "rule", F.coalesce("ruled", F.when(F.col("probability") >= 0.5, "block").otherwise("allow")).alias("verdict"), "probability")
 
 
-def seed_labels(pages: DataFrame, most: int = MAX_LABELLED, words: list[str] = SEED_WORDS) -> DataFrame:
-    """A small labelled table: invented URLs around each seed word (1), and at most `most` of the pages' URLs, those of the smallest hashes, whose host has no seed word (0)."""
-    spark = pages.sparkSession
-    shapes = ["{w}.example.{t}", "www.{w}-{o}.example.{t}", "blog.{o}-{w}.example.{t}", "{w}{o}.{t}"]
-    bad = [(f"http://{s.format(w=w, o=words[(i + 3 + k) % len(words)], t=t)}/{p}", 1) for i, w in enumerate(words) for k, s in enumerate(shapes) for t, p in (("com", "en/"), ("net", "de/" + str(i)), ("org", ""))]
-    host, _ = parts(F.col("url"))
-    clean = pages.select("url").filter(F.col("url").contains("://") & ~host.rlike("|".join(words)))
-    good = clean.orderBy(F.xxhash64("url"), "url").limit(most).select("url", F.lit(0).alias("label"))
-    return spark.createDataFrame(bad, "url string, label int").unionByName(good)
+def labelled(spark: SparkSession) -> DataFrame:
+    """The small labelled table (url, label) of urltable.py."""
+    return spark.createDataFrame(rows(), "url string, label int")
 
 
 def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = table(spark, sf_dir, "pages").select("page_id", "url")
-    return judge(pages, fit(seed_labels(pages)))
+    return judge(pages, fit(labelled(spark)))

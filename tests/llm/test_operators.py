@@ -271,6 +271,40 @@ def test_url_model_learns(spark):
     assert urlfilter.fit(labelled.filter("false"))[1] == 0.0
 
 
+def test_url_verdicts_held_out(spark):
+    """Four folds of the labelled table, each judged by a model of the others: precision and recall of unwanted URLs."""
+    every = urlfilter.labelled(spark).withColumn("fold", F.pmod(F.crc32(F.col("url").cast("binary")), F.lit(4)))
+    hit = collections.Counter()
+    for fold in range(4):
+        model = urlfilter.fit(every.filter(F.col("fold") != fold).select("url", "label"))
+        held = every.filter(F.col("fold") == fold).select(F.col("label").alias("page_id"), "url")
+        hit += collections.Counter((r["page_id"], r["verdict"]) for r in urlfilter.judge(held, model, rules=[]).collect())
+    precision, recall = hit[1, "block"] / (hit[1, "block"] + hit[0, "block"]), hit[1, "block"] / (hit[1, "block"] + hit[1, "allow"])
+    print(f"precision {precision:.3f}, recall {recall:.3f}")
+    assert precision > 0.75 and recall > 0.65
+    none = urlfilter.judge(every.select(F.lit(1).alias("page_id"), "url").filter("false"), model)
+    assert none.count() == 0 and none.columns == ["page_id", "host", "path", "rule", "verdict", "probability"]
+
+
+def test_url_model_by_plain_arithmetic(spark):
+    """The native margin equals the same sums in Python, over buckets that Spark hashes."""
+    rng = random.Random(4)
+    weights = [rng.uniform(-1, 1) for _ in range(urlfilter.BUCKETS)]
+    pages = urlfilter.labelled(spark).select(F.lit(1).alias("page_id"), "url")
+    host, path = urlfilter.parts(F.col("url"))
+    grams = {r["url"]: r["g"] for r in pages.select("url", urlfilter.features(host, path).alias("g")).collect()}
+    parts = {r["url"]: (r["h"], r["p"]) for r in pages.select("url", host.alias("h"), path.alias("p")).collect()}
+    texts = {(m, f"^{t}$"[i : i + n]) for h, p in parts.values() for m, t in (("h", h), ("p", p)) for n in urlfilter.GRAMS for i in range(len(t) + 3 - n)}
+    bucket = {(r["m"], r["t"]): r["b"] for r in spark.createDataFrame(list(texts), "m string, t string").select("m", "t", F.pmod(F.xxhash64("m", "t"), F.lit(urlfilter.BUCKETS)).alias("b")).collect()}
+    for u, (h, p) in parts.items():
+        want = {bucket[m, f"^{t}$"[i : i + n]] for m, t in (("h", h), ("p", p)) for n in urlfilter.GRAMS for i in range(len(t) + 3 - n)}
+        assert set(grams[u]) == want and len(grams[u]) == len(want)
+    got = {r["host"] + r["path"]: r["probability"] for r in urlfilter.judge(pages, (weights, 0.3), rules=[]).collect()}
+    for u, (h, p) in parts.items():
+        z = sum(weights[g] for g in grams[u]) / math.sqrt(len(grams[u])) + 0.3
+        assert abs(got[h + p] - 1 / (1 + math.exp(-z))) < 1e-9
+
+
 # 7
 
 
