@@ -32,10 +32,8 @@ def features(text: Column) -> Column:
 
 
 def tokens(text: Column) -> Column:
-    """Words by blanks and line ends, as far as counting bytes can tell: those bytes, plus one."""
-    size = F.octet_length(text)
-    breaks = size - F.octet_length(F.replace(F.replace(text, F.lit(" "), F.lit("")), F.lit("\n"), F.lit("")))
-    return F.when(size > 0, breaks + 1).otherwise(0).cast("double")
+    """Words, runs of characters other than blanks and \\x09-\\x0D."""
+    return F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]+")).cast("double")
 
 
 def fit_classifier(labelled: DataFrame) -> tuple[list[str], list[dict]]:

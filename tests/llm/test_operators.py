@@ -190,6 +190,20 @@ def test_mixing_reaches_targets(spark):
     assert np.allclose((r * t) @ p, got, rtol=1e-5, atol=1e-3)
 
 
+def test_mixing_classifier_held_out(spark):
+    """Domains of labelled documents that weren't learned from, and tokens counted as words are."""
+    sf = SF.replace("sf0.01", "sf0.1")
+    known = mixing.labelled_domains(table(spark, sf, "documents"), table(spark, sf, "labels")).withColumn("held", F.pmod(F.crc32(F.col("text").cast("binary")), F.lit(3)) == 0)
+    domains, model = mixing.fit_classifier(known.filter("not held").select("text", "domain"))
+    held = mixing.with_posteriors(known.filter("held").select("text", "domain"), "text", model)
+    best = F.element_at(F.array(*map(F.lit, domains)), (F.array_position("p", F.array_max("p"))).cast("int"))
+    share = held.agg(F.avg((best == F.col("domain")).cast("int"))).first()[0]
+    print(f"accuracy {share:.3f} over {len(domains)} domains")
+    assert share > 0.9
+    got = mixing.with_posteriors(spark.createDataFrame([("a  b\n\nc\td ",), ("",), (None,), (" \n",), ("é\u3000x",)], "t string"), "t", model).collect()
+    assert [r["tokens"] for r in got] == [4, 0, 0, 0, 1]
+
+
 def test_mixing_edges(spark, messy, empty):
     labelled = spark.createDataFrame([("aaa bb", "x"), ("zz !!", "y"), (None, "x"), ("q", None)], "text string, domain string")
     out = mixing.mix(messy, labelled).collect()
