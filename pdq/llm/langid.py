@@ -23,6 +23,8 @@ from .common import prepare, struct, table
 
 MAX_DOCS, MAX_SHARE = 1500, 0.995
 ORDER = 5
+#: Characters that a calibration document has at least.
+LEAST_SIZE = 50
 RESULT = [("lang_pred", "string"), ("score", "double"), ("cross_entropy", "double"), ("rejected", "boolean")]
 
 
@@ -70,16 +72,23 @@ class LanguageModel:
         if not langs:
             return LanguageModel([], None, np.zeros(0))
         model = CharKN.fit(*fit_words(rows.filter("not held"), langs), order=ORDER)
-        held = rows.filter("held").toArrow()
+        sent = docs.sparkSession.sparkContext.broadcast(model)  # bounded by the sample
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                own = np.array([langs.index(x) for x in batch.column(1).to_pylist()], np.int64)
+                for lo, hi, b, o in K.blocks(*K.buffers(batch.column(0))):
+                    ll, size = doc_scores(sent.value, b, o)
+                    ce = -ll[np.arange(hi - lo), own[lo:hi]] / np.maximum(size, 1)
+                    long = size >= LEAST_SIZE
+                    yield pa.RecordBatch.from_arrays([pa.array(own[lo:hi][long]), pa.array(ce[long])], ["lang", "ce"])
+
+        held = rows.filter("held").select("text", "label").mapInArrow(run, "lang bigint, ce double").toArrow()  # a number for each document of the sample, no texts
         rows.unpersist()
-        limits = np.full(len(langs), np.inf)
-        ll, size = doc_scores(model, *K.buffers(held.column("text")))
-        ce = -ll / np.maximum(size, 1)[:, None]
-        own = np.array([langs.index(x) if x in langs else -1 for x in held.column("label").to_pylist()])
+        limits, own, ce = np.full(len(langs), np.inf), held.column("lang").to_numpy(), held.column("ce").to_numpy()
         for c in range(len(langs)):
-            mine = (own == c) & (size >= 50)
-            if mine.any():
-                limits[c] = np.quantile(ce[mine, c], MAX_SHARE)
+            if (own == c).any():
+                limits[c] = np.quantile(ce[own == c], MAX_SHARE)
         return LanguageModel(langs, model, limits)
 
     def predict(self, docs: DataFrame, carry: list[str], text: str = "text") -> DataFrame:

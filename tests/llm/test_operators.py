@@ -226,6 +226,57 @@ def test_kneser_ney_sums_to_one():
     assert np.allclose(np.exp(model.logp[1]).sum(0) + (letters - seen) * np.exp(model.unseen), 1, atol=1e-5)
 
 
+def kneser_ney(words, counts, order, d, shared, classes):
+    """Log probability of a word by the formulas, over dictionaries."""
+    c = [collections.defaultdict(lambda: [0.0] * classes) for _ in range(order + 1)]
+    marked = lambda w: ["<", *w, ">"]
+    for w, n in zip(words, counts, strict=True):
+        seq = marked(w)
+        for i in range(1, len(seq)):
+            k = min(order, i + 1)  # contexts don't reach beyond the word's begin
+            g = c[k][tuple(seq[i - k + 1 : i + 1])]
+            for x in range(classes):
+                g[x] += n[x]
+    for k in range(order, 1, -1):
+        for g, n in c[k].items():
+            below = c[k - 1][g[1:]]
+            for x in range(classes):
+                below[x] += any(n) if shared else n[x] > 0
+    letters = 256 + len(c[1])
+
+    def p(g, x):
+        if not g:
+            return 1 / letters
+        k = len(g)
+        same = [n[x] for h, n in c[k].items() if h[:-1] == g[:-1]]
+        total, lower = sum(same), p(g[1:], x)
+        if not total:
+            return lower
+        n = c[k][g][x] if g in c[k] else 0.0
+        return max(n - d, 0) / total + d * sum(v > 0 for v in same) / total * lower
+
+    def score(w, x):
+        seq = marked(w)
+        return sum(math.log(p(tuple(seq[max(0, i - order + 1) : i + 1]), x)) for i in range(1, len(seq)))
+
+    return score
+
+
+@pytest.mark.parametrize("order", [1, 2, 3, 5, 7])
+@pytest.mark.parametrize("shared", [False, True])
+def test_kneser_ney_against_formulas(order, shared):
+    rng = random.Random(order)
+    words = sorted({"".join(rng.choice("abc") for _ in range(rng.randint(1, 7))) for _ in range(25)})
+    counts = [[rng.choice([0, 1, 2, 5]) for _ in range(2)] for _ in words]
+    counts = [n if any(n) else [1, 0] for n in counts]
+    model = charkn.CharKN.fit(pa.array(words), np.array(counts), order=order, shared=shared)
+    score = kneser_ney(words, counts, order, 0.75, shared, 2)
+    tried = words + ["z", "az", "abcabcabc", "cab", "bbbbb", "azb"]
+    logp, size = model.score(*kernel.buffers(pa.array(tried)))
+    assert size.tolist() == [len(w) + 1 for w in tried]
+    assert np.allclose(logp, [[score(w, x) for x in range(2)] for w in tried], rtol=1e-4)
+
+
 def test_language_held_out(spark):
     docs = table(spark, SF, "documents").select("doc_id", "lang").join(QUERIES["op6_language_id"](spark, SF), "doc_id")
     assert docs.filter("held_out").agg(F.avg((F.col("lang") == F.col("lang_pred")).cast("int"))).first()[0] > 0.98
@@ -249,8 +300,8 @@ def test_all_languages_are_learned(spark):
 def test_toxicity_held_out(spark):
     got = QUERIES["op4_toxicity"](spark, SF.replace("sf0.01", "sf0.1")).join(table(spark, SF.replace("sf0.01", "sf0.1"), "labels"), "doc_id").filter("held_out")
     hit = {(r["toxic"], r["predicted"]): r["count"] for r in got.groupBy("toxic", "predicted").count().collect()}
-    assert hit.get((1, 1), 0) / (hit.get((1, 1), 0) + hit.get((1, 0), 0)) > 0.5
-    assert hit.get((0, 1), 0) / (hit.get((0, 1), 0) + hit.get((0, 0), 0)) < 0.02
+    assert hit.get((1, 1), 0) / (hit.get((1, 1), 0) + hit.get((1, 0), 0)) > 0.6
+    assert hit.get((0, 1), 0) / (hit.get((0, 1), 0) + hit.get((0, 0), 0)) < 0.01
 
 
 def test_toxicity_edges(spark, messy, empty):
