@@ -27,7 +27,7 @@ def _union(frames: list[DataFrame]) -> DataFrame:
 
 def _class_sums(per_class: DataFrame, keys: list[Column]) -> DataFrame:
     pure = F.when(F.col("values") == 1, 0.0).otherwise(F.col("nx") - F.col("s2") / F.col("nx"))
-    return per_class.groupBy(*keys).agg(F.sum("nx").alias("n"), F.sum("kx").alias("k"), (F.sum("nx") - F.sum("mx")).alias("v"), F.sum(pure).alias("impurity"))
+    return per_class.groupBy(*keys).agg(F.sum("nx").alias("n"), F.sum("kx").alias("k"), (F.sum("nx") - F.sum("mx")).alias("v"), F.sum(pure).alias("impurity"), F.sum(F.when(F.col("values") > 1, F.col("nx")).otherwise(0)).alias("mixed"), F.sum("values").alias("groups"))
 
 
 def _fold(counted: DataFrame, keys: list[str], x_null: Column, a_null: Column, nulls: str) -> DataFrame:
@@ -116,11 +116,12 @@ def choose(candidates: list[Candidate], distinct: dict[str, int] | None = None,
 
 
 def count(df: DataFrame, candidates: list[Candidate], strategy: str = "sets", nulls: str = "equal") -> DataFrame:
-    """(id, n, k, v, impurity) of each candidate, by its place in the list; candidates without records have no row."""
+    """(id, n, k, v, impurity, mixed, groups) of each candidate, by its place in the list; candidates without records have no row.
+    mixed: records in classes of several values, groups: distinct values of X with A."""
     names = {c: f"x{i}" for i, c in enumerate(sorted({c for lhs, rhs in candidates for c in (*lhs, rhs)}))}
     df = df.select(*[F.col(f"`{c}`").alias(x) for c, x in names.items()])  # no name of theirs can clash with one of ours
     candidates = [(tuple(names[c] for c in lhs), names[rhs]) for lhs, rhs in candidates]
     if not candidates:
-        return df.sparkSession.createDataFrame([], "id int, n bigint, k bigint, v bigint, impurity double")
+        return df.sparkSession.createDataFrame([], "id int, n bigint, k bigint, v bigint, impurity double, mixed bigint, groups bigint")
     out = _FORMS[strategy](df, candidates, nulls)
-    return out.select(F.col("id").cast("int").alias("id"), *[F.col(c).cast("bigint").alias(c) for c in ("n", "k", "v")], "impurity")
+    return out.select(F.col("id").cast("int").alias("id"), *[F.col(c).cast("bigint").alias(c) for c in ("n", "k", "v")], "impurity", *[F.col(c).cast("bigint").alias(c) for c in ("mixed", "groups")])

@@ -26,10 +26,13 @@ def overlap(a: DataFrame, b: DataFrame) -> DataFrame:
     return both.join(F.broadcast(either), F.lit(True)).select("common", "total", (F.col("common") / F.col("total")).alias("jaccard"))
 
 
-def fingerprint(df: DataFrame) -> int:
-    """A hash of a result's rows, whatever their order: equal for equal results."""
+def fingerprint(df: DataFrame) -> tuple[int, int, int]:
+    """Rows and two sums of their hashes: equal for equal results whatever the order, and repeated rows count each time."""
     rounded = [F.round(c, 9) if t == "double" else F.col(c) for c, t in df.dtypes]
-    return df.agg(F.bit_xor(F.xxhash64(*rounded)).alias("x"), F.count("*").alias("n")).select((F.col("x").bitwiseXOR(F.col("n"))).alias("x")).first()["x"]
+    empty = [F.col(c).isNull() for c in df.columns]  # hashes skip NULLs
+    sums = [F.coalesce(F.sum(F.xxhash64(F.lit(s), *rounded, *empty).cast("decimal(20,0)")), F.lit(0)).alias(f"s{s}") for s in (1, 2)]
+    r = df.agg(F.count("*").alias("n"), *sums).first()
+    return r["n"], int(r["s1"]), int(r["s2"])
 
 
 def recall(found: list[Candidate], known: list[Candidate]) -> tuple[float, float]:

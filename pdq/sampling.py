@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import DataFrame, Window
@@ -51,6 +52,11 @@ def estimate(hist: dict[int, int], lhs: int, rhs: int) -> float | None:
     return sum(c for m, c in hist.items() if m & lhs == lhs and not m >> rhs & 1) / agree if agree else None
 
 
+def degree(error: float) -> float:
+    """The share of records that hold a class's most frequent value, from the share of pairs within classes that differ: exact for classes of two values, else too high by less than error / 2."""
+    return max(1 - error, (1 + math.sqrt(max(0.0, 1 - 2 * error))) / 2)
+
+
 def prune(candidates: set[tuple[int, int]], hist: dict[int, int], v_max: int, mode: str = "sound", tolerance: float = 0.5) -> set[tuple[int, int]]:
     """Candidates that the sample doesn't reject. sound: pairs are disjoint, and more violating ones than v_max prove it;
     estimate: the share of violating pairs exceeds the tolerance, which may be wrong."""

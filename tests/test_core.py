@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from pdq import baselines, discovery, experiments, explain, lattice, measures, pollute, quality, requirements, sampling, score, selection
 from pdq.assess import assess, compare, rank_sources
+from pdq.plans import encoded
 from pdq.plans.validate import STRATEGIES, count
 from pdq.rules import measure, names_of
 from pdq.sources.relations import Relation, content_rid, load
@@ -111,7 +112,76 @@ def test_discovery_against_brute_force(spark):
                         valid.add((lhs, rhs))
         want = sorted((tuple("abcd"[i] for i in x), "abcd"[a]) for x, a in valid)
         for mode in ("hybrid", "exhaustive"):
-            assert names_of(discovery.discover(df, rho_min=rho, mode=mode)) == want, (trial, mode)
+            for strategy in ("encoded", "sets"):
+                assert names_of(discovery.discover(df, rho_min=rho, mode=mode, strategy=strategy)) == want, (trial, mode, strategy)
+
+
+def every_candidate(df, columns, v_max, most):
+    """Minimal valid candidates by counting all, with plain dictionaries."""
+    rows = [tuple(r) for r in df.select(*columns).collect()]
+    valid = {}
+    for size in range(1, most + 1):
+        for a in range(len(columns)):
+            for x in combinations([i for i in range(len(columns)) if i != a], size):
+                if not any(set(y) < set(x) and b == a for y, b in valid) and (got := brute(rows, x, a))[2] <= v_max:
+                    valid[x, a] = got
+    return sorted((tuple(sorted(columns[i] for i in x)), columns[a], *got) for (x, a), got in valid.items())
+
+
+def shown(rules):
+    return sorted((tuple(r["lhs"]), r["rhs"], r["n"], r["k"], r["v"]) for r in rules.collect())
+
+
+@pytest.mark.parametrize("name", ["R3", "R6", "R8"])
+def test_unbounded_discovery_against_brute_force(spark, name):
+    rel = load(spark, "/root/testdata/sf0.001", name)
+    columns = list(rel.columns)[:8]
+    want = every_candidate(rel.df, columns, measures.budget(rel.df.count(), "0.95"), len(columns))
+    trace = discovery.Trace()
+    assert shown(discovery.discover(rel.df, columns, "0.95", rid=list(rel.rid), trace=trace)) == want
+    settled = trace.counted + trace.keys + trace.copied + trace.rejected_by_profile + trace.rejected_by_rules + trace.rejected_by_gap + trace.rejected_by_sample
+    exhaustive = discovery.Trace()
+    assert shown(discovery.discover(rel.df, columns, "0.95", mode="exhaustive", trace=exhaustive)) == want
+    assert trace.counted < exhaustive.counted == settled
+
+
+def test_violators_are_carried_over_on_large_tables(spark, monkeypatch):
+    """On tables that are not encoded, wider candidates are counted on what their parents leave impure."""
+    for name in ("R6", "R8"):
+        rel = load(spark, SF, name)
+        rules = discovery.discover(rel.df, list(rel.columns), "0.95", 3, rid=list(rel.rid))
+        want, weights = shown(rules), sorted(round(r["omega"], 9) for r in rules.collect())
+        monkeypatch.setattr(discovery, "LARGE", 1)
+        monkeypatch.setattr(discovery, "CARRY", 0.9)
+        monkeypatch.setattr(encoded, "MOST_CELLS", 1)
+        trace = discovery.Trace()
+        rules = discovery.discover(rel.df, list(rel.columns), "0.95", 3, rid=list(rel.rid), trace=trace)
+        assert shown(rules) == want and sorted(round(r["omega"], 9) for r in rules.collect()) == weights
+        assert trace.carried > 0 and not trace.encoded
+        with pytest.raises(ValueError):
+            discovery.discover(rel.df, list(rel.columns), strategy="encoded")
+        monkeypatch.undo()
+
+
+def test_sample_only_counts_nothing(spark):
+    rel = load(spark, SF, "R3")
+    trace = discovery.Trace()
+    got = discovery.discover(rel.df, list(rel.columns), "0.95", 1, mode="sample", rid=["o_orderkey"], trace=trace)
+    true = discovery.discover(rel.df, list(rel.columns), "0.95", 1)
+    precision, recall = quality.recall(names_of(true), names_of(got))
+    assert trace.counted == 0 and trace.sampled_pairs > 0 and recall == 1 and precision > 0.8
+    assert got.filter("k is not null or omega is not null").isEmpty()
+    assert sampling.degree(0.0) == 1 and sampling.degree(0.5) == 0.5 and sampling.degree(0.18) == pytest.approx(0.9)
+
+
+def test_planted_rules_are_recalled(spark):
+    """The schema's known hierarchy is found, on clean data and with 2% of errors in one of its columns."""
+    rel = load(spark, SF, "R1")
+    known = [(("c_nationkey",), "n_name"), (("n_name",), "c_nationkey"), (("c_nationkey",), "n_regionkey"), (("n_regionkey",), "r_name"), (("r_name",), "n_regionkey")]
+    found = names_of(discovery.discover(rel.df, list(rel.columns), "0.95", rid=["c_custkey"]))
+    assert quality.recall(found, known)[0] == 1.0
+    dirty = pollute.apply(rel.df, pollute.Spec("n_name", "typo", 0.02, 1), ["c_custkey"])
+    assert quality.recall(names_of(discovery.discover(dirty, list(rel.columns), "0.95")), known)[0] == 1.0
 
 
 def test_strategies_agree(spark):
@@ -121,12 +191,25 @@ def test_strategies_agree(spark):
     for nulls in ("equal", "distinct", "skip"):
         got = [sorted((r["id"], r["n"], r["k"], r["v"], round(r["impurity"], 9)) for r in count(df, some, s, nulls).collect()) for s in STRATEGIES]
         assert all(g == got[0] for g in got)
+    coded = encoded.Encoded.gather(df, ["a", "b", "c", "d"], None).count(some)
+    forms = {r["id"]: tuple(r)[1:] for r in count(df, some).collect()}
+    assert {i: (*r[:3], round(r[3], 9), *r[4:]) for i, r in coded.items()} == {i: (*r[:3], round(r[3], 9), *r[4:]) for i, r in forms.items()}
+
+
+def test_encoded_values_compare_as_groups_do(spark):
+    """NaN, -0.0, NULL, dates, decimals, binary and booleans."""
+    rows = "select * from values (double('nan'), date'2024-01-01', 1.10bd, x'01', true), (-0.0d, null, 1.1bd, x'01', null), (0.0d, null, null, null, null), (double('nan'), date'2024-01-02', 1.2bd, x'', false), (null, null, 1.2bd, x'', false) as t(a, b, c, d, e)"
+    df = spark.sql(rows)
+    some = [((x,), y) for x in df.columns for y in df.columns if x != y]
+    coded = encoded.Encoded.gather(df, df.columns, None).count(some)
+    assert {i: (r[:3], r[4:]) for i, r in coded.items()} == {r["id"]: (tuple(r)[1:4], tuple(r)[5:]) for r in count(df, some).collect()}
+    assert encoded.Encoded.gather(spark.sql("select array(1) as a"), ["a"], None) is None
 
 
 def test_lattice_and_bounds():
     assert lattice.first_level(3) == {(2, 0), (4, 0), (1, 1), (4, 1), (1, 2), (2, 2)}
-    assert lattice.specialise({(2, 0), (4, 0)}, set(), 3) == {(6, 0)}
-    assert lattice.specialise({(2, 0)}, {(4, 0)}, 3) == set()
+    assert lattice.specialise({(2, 0), (4, 0)}, 3) == {(6, 0)}
+    assert lattice.specialise({(2, 0)}, 3) == set()
     assert lattice.certain(95, 100, 5) and not lattice.certain(94, 100, 5) and lattice.gap_rejects(20, 10, 9)
 
 
@@ -163,6 +246,11 @@ def test_determinism_and_metamorphic(spark):
     assert v["path_lang", "scheme"] <= v["path_lang",]
 
 
+def test_fingerprints(spark):
+    of = lambda values: quality.fingerprint(spark.createDataFrame([(v,) for v in values], "a int"))
+    assert of([1, 1, 2, 2]) != of([3, 3, 4, 4]) and of([1, 2]) == of([2, 1]) and of([1]) != of([1, 1, 1]) and of([None]) != of([]) and of([None, 1]) != of([1])
+
+
 def test_explanations(spark):
     rel = load(spark, SF, "R8")
     rules = measure(rel.df, [(("turn",), "role"), (("turn",), "parity")])
@@ -245,4 +333,5 @@ def test_early_stop_and_large_tables_choose_alike(spark, monkeypatch):
     rel = load(spark, SF, "R7")
     small = quality.fingerprint(discovery.discover(rel.df, list(rel.columns), "0.95", 2))
     monkeypatch.setattr(discovery, "LARGE", 1)
+    monkeypatch.setattr(encoded, "MOST_CELLS", 1)
     assert quality.fingerprint(discovery.discover(rel.df, list(rel.columns), "0.95", 2)) == small
