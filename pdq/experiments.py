@@ -15,33 +15,63 @@ from .discovery import Trace, discover
 from .plans.validate import Candidate
 from .rules import from_counts, measure, names_of
 from .score import scores
-from .sources.relations import Relation, load
+from .sources.relations import LOADERS, Relation, load
 
 METRICS = ["strict", "graded", "ratio_rule", "ratio_tuple", "valid_weighted", "reciprocal", "reciprocal_weighted", "probability", "mean_weight", "mean_weight_broken"]
+#: The degree to which the probability-based metric of the studies expects a rule to hold.
+EXPECTED = 0.99
 
 # The eight cumulative pollution stages of R1, as (attribute, error, rate, seed).
 R1_STAGES = [
     [("c_mktsegment", "typo", 0.01, 1)], [("r_name", "swap", 0.01, 2)], [("n_regionkey", "mod5+1", 0.01, 3)], [("n_name", "next_nation", 0.02, 4)], [("r_name", "missing", 0.02, 5)],
     [("c_nationkey", "mod25+1", 0.03, 6)], [("n_name", "typo", 0.05, 7)], [("c_mktsegment", "y", 0.05, 8), ("r_name", "x", 0.05, 9), ("n_regionkey", "mod5+2", 0.05, 10), ("c_nationkey", "mod25+2", 0.05, 11)],
 ]
+#: Shares of dirty records in the correlation study.
+RATES = (0.0, 0.005, 0.01, 0.02, 0.03, 0.05)
 R1_RULES: list[Candidate] = [(("c_custkey",), "c_mktsegment"), (("n_name",), "c_nationkey"), (("c_nationkey",), "n_name"), (("c_nationkey",), "n_regionkey"), (("c_nationkey",), "r_name"), (("n_regionkey",), "r_name")]
 
 
-def runtime(relation: Relation, rho_min=0.95, max_lhs: int | None = 2, **options) -> dict:
-    """Seconds of discovery and weighting together, and what they did."""
-    trace, began = Trace(), time.perf_counter()
+#: Eight cumulative stages of R3, whose rules are largely independent: in S4 and S6 only broken rules get more errors.
+R3_STAGES = [
+    [("order_quarter", "mod4+1", 0.01, 1)], [("r_name", "x", 0.01, 2)], [("c_mktsegment", "x", 0.01, 3)], [("r_name", "y", 0.05, 4), ("c_mktsegment", "y", 0.05, 5)], [("c_name", "x", 0.02, 6)],
+    [("order_quarter", "mod4+2", 0.05, 7), ("r_name", "z", 0.05, 8)], [("n_name", "x", 0.02, 9)], [("c_nationkey", "mod25+1", 0.03, 10)],
+]
+R3_RULES: list[Candidate] = [
+    (("o_custkey",), "c_name"), (("c_name",), "o_custkey"), (("o_custkey",), "c_mktsegment"), (("o_custkey",), "c_nationkey"), (("c_nationkey",), "n_name"), (("n_name",), "r_name"), (("order_month",), "order_quarter"),
+    (("o_custkey", "order_year"), "order_quarter"), (("r_name",), "n_name"),
+]
+
+
+def runtime(relation: Relation, rho_min=0.95, max_lhs: int | None = None, **options) -> dict:
+    """Seconds of discovery and weighting together, and what they did: jobs, bytes that were shuffled, and candidates by how they were settled."""
+    trace, before, began = Trace(), engine_counters(relation.df.sparkSession), time.perf_counter()
     rules = discover(relation.df, list(relation.columns), rho_min, max_lhs, rid=list(relation.rid) or None, trace=trace, **options).count()
-    return {"relation": relation.name, "rho_min": float(str(rho_min)), "seconds": time.perf_counter() - began, "rules": rules, "counted": trace.counted, "by_profile": trace.rejected_by_profile, "by_sample": trace.rejected_by_sample}
+    seconds, after = time.perf_counter() - began, engine_counters(relation.df.sparkSession)
+    settled = {k: v for k, v in vars(trace).items() if k != "found"}
+    return {"relation": relation.name, "rho_min": float(str(rho_min)), "seconds": seconds, "rules": rules, "jobs": after[0] - before[0], "shuffled": after[1] - before[1], **settled}
+
+
+def engine_counters(spark: SparkSession) -> tuple[int, int]:
+    """Jobs that the application has started, and bytes that its executors have written to shuffles."""
+    sc = spark.sparkContext._jsc.sc()
+    sc.listenerBus().waitUntilEmpty()
+    store = sc.statusStore()
+    executors = store.executorList(False)
+    return store.jobsList(None).size(), sum(executors.apply(i).totalShuffleWrite() for i in range(executors.size()))
+
 
+RUNTIME = "relation string, mode string, rho_min double, seconds double, ratio double, rules bigint, levels bigint, counted bigint, keys bigint, copied bigint, by_profile bigint, by_rules bigint, by_gap bigint, by_sample bigint, sampled_pairs bigint, jobs bigint, shuffled bigint"
 
-def runtimes(spark: SparkSession, sf_dir: str, relations: list[str], max_lhs: int | None = 2) -> DataFrame:
-    """Partial against exact discovery."""
+
+def runtimes(spark: SparkSession, sf_dir: str, relations: list[str], max_lhs: int | None = None) -> DataFrame:
+    """Partial discovery, hybrid and exhaustive, and exact discovery of each relation; ratio: seconds of the exact one over those of this row."""
     rows = []
     for r in relations:
         rel = load(spark, sf_dir, r)
-        part, exact = runtime(rel, 0.95, max_lhs), runtime(rel, 1, max_lhs)
-        rows.append((r, part["seconds"], exact["seconds"], exact["seconds"] / part["seconds"], part["rules"], exact["rules"], part["counted"], part["by_profile"], part["by_sample"]))
-    return spark.createDataFrame(rows, "relation string, partial_s double, exact_s double, ratio double, partial_rules bigint, exact_rules bigint, counted bigint, by_profile bigint, by_sample bigint")
+        each = [(mode, runtime(rel, rho, max_lhs, mode=mode)) for mode, rho in (("hybrid", 1), ("hybrid", "0.95"), ("exhaustive", "0.95"))]
+        for mode, t in each:
+            rows.append((r, mode, t["rho_min"], t["seconds"], each[0][1]["seconds"] / t["seconds"], t["rules"], t["levels"], t["counted"], t["keys"], t["copied"], t["rejected_by_profile"], t["rejected_by_rules"], t["rejected_by_gap"], t["rejected_by_sample"], t["sampled_pairs"], t["jobs"], t["shuffled"]))
+    return spark.createDataFrame(rows, RUNTIME)
 
 
 def rule_quality(spark: SparkSession, sf_dir: str, relations: list[str]) -> DataFrame:
@@ -56,17 +86,17 @@ def rule_quality(spark: SparkSession, sf_dir: str, relations: list[str]) -> Data
     return reduce(DataFrame.unionByName, out)
 
 
-def r1_stage(df: DataFrame, edits: list[tuple[str, str, float, int]]) -> DataFrame:
+def stage(df: DataFrame, edits: list[tuple[str, str, float, int]], key: str) -> DataFrame:
     for a, error, rate, seed in edits:
-        dirty = pollute.dirty_by_key(F.col("c_custkey"), rate, seed)
+        dirty = pollute.dirty_by_key(F.col(key), rate, seed)
         x = F.col(a)
         if error.startswith("mod"):
             m, add = error[3:].split("+")
-            new = ((x + int(add)) % int(m)).cast("int")
+            new = ((x + int(add)) % int(m)).cast(dict(df.dtypes)[a])
         elif error == "next_nation":
             new = F.concat(F.lit("NATION_"), ((F.regexp_extract(x, "([0-9]+)$", 1).cast("int") + 1) % 25).cast("string"))
         elif error == "swap":
-            df = pollute.apply(df, pollute.Spec(a, "swap", rate, seed), ["c_custkey"], by_key=True)
+            df = pollute.apply(df, pollute.Spec(a, "swap", rate, seed), [key], by_key=True)
             continue
         else:
             new = F.lit(None) if error == "missing" else F.concat(F.coalesce(x, F.lit("")), F.lit({"typo": "x"}.get(error, error)))
@@ -74,43 +104,68 @@ def r1_stage(df: DataFrame, edits: list[tuple[str, str, float, int]]) -> DataFra
     return df
 
 
-def stage_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All metrics of R1's rules at each cumulative stage, S0 to S8; one counting job over all stages together."""
-    rel = load(spark, sf_dir, "R1")
-    now, every = rel.df, []
-    for i, edits in enumerate([[], *R1_STAGES]):
-        now = r1_stage(now, edits)
-        every.append(now.select(F.lit(i).alias("stage"), *rel.columns))
-    rules = variant_rules(reduce(DataFrame.unionByName, every), "stage", R1_RULES)
-    return metrics(rules, ["stage"])
+STAGED = {"R1": (R1_STAGES, R1_RULES), "R3": (R3_STAGES, R3_RULES)}
 
 
-def variant_rules(df: DataFrame, variant: str, rules: list[Candidate]) -> DataFrame:
-    """The rules measured on every variant at once: the variant is one more attribute of the groups, so there is no loop over variants."""
-    rules = [(tuple(sorted(lhs)), rhs) for lhs, rhs in rules]
-    every = rules + [((), a) for a in sorted({a for _, a in rules})]
-    counted = []
-    for i, (lhs, rhs) in enumerate(every):
-        cont = df.groupBy(variant, *lhs, rhs).agg(F.count("*").alias("c"))
-        counted.append(_variant_counts(cont, variant, lhs, i))
-    return from_counts(reduce(DataFrame.unionByName, counted), every, len(rules), [variant])
+def stage_profile(spark: SparkSession, sf_dir: str, relation: str = "R1", expected: float = 1.0) -> DataFrame:
+    """All metrics of a relation's rules at each cumulative stage, S0 to S8. A record is read once and makes a row for each stage, of the attributes of the rules alone; one counting job covers all stages."""
+    stages, rules = STAGED[relation]
+    rel = load(spark, sf_dir, relation)
+    key = rel.rid[0]
+    attributes = sorted({c for lhs, rhs in rules for c in (*lhs, rhs)} | {e[0] for edits in stages for e in edits})
+    now, kept = rel.df.select(*dict.fromkeys([key, *attributes])), []
+    for i, edits in enumerate([[], *stages]):
+        now = stage(now, edits, key)
+        kept.append(F.struct(F.lit(i).alias("stage"), *[F.col(f"_s{i}.{c}").alias(c) for c in attributes]))
+        now = now.withColumn(f"_s{i}", F.struct(*attributes))
+    every = now.select(F.inline(F.array(*kept)))
+    return metrics(variant_rules(every, "stage", rules), ["stage"], expected)
+
+
+def _keys(every: list[Candidate], of: str = "") -> list:
+    """For each candidate, by its place, 128-bit keys of its class (x1, x2) and of its dependent's value (a1, a2); without a determinant, the dependent's values take the place of classes."""
+
+    def hashes(columns, names):
+        empty = [c.isNull() for c in columns]  # hashes skip NULLs
+        return [F.xxhash64(F.lit(1), *columns, *empty).alias(names[0]), F.xxhash64(F.lit(2), *empty, *columns[::-1]).alias(names[1])]
 
+    col = lambda c: F.col(f"{of}.{c}" if of else c)
+    return [F.struct(F.lit(i).alias("id"), *hashes([col(c) for c in lhs or (rhs,)], ("x1", "x2")), *hashes([col(rhs)], ("a1", "a2"))) for i, (lhs, rhs) in enumerate(every)]
 
-def _variant_counts(cont: DataFrame, variant: str, lhs, i: int) -> DataFrame:
+
+X, A = ["id", "x1", "x2"], ["a1", "a2"]
+
+
+def _class_sums(counted: DataFrame, by: list[str], n_rules: int) -> DataFrame:
+    """n, k, v and h for each candidate from counts of (x, a): the impurity, or the sum of squares where there is no determinant."""
     square = F.col("c").cast("double") * F.col("c")
-    per = cont.groupBy(variant, *lhs).agg(F.sum("c").alias("nx"), F.max("c").alias("mx"), F.count("*").alias("vals"), F.sum(square).alias("s2"))
-    pure = F.when(F.col("vals") == 1, 0.0).otherwise(F.col("nx") - F.col("s2") / F.col("nx"))
-    return per.groupBy(variant).agg(F.sum("nx").alias("n"), F.count("*").alias("k"), (F.sum("nx") - F.sum("mx")).alias("v"), F.sum(pure).alias("impurity")).select(F.lit(i).alias("id"), variant, "n", "k", "v", "impurity")
+    per = counted.groupBy(*by, *X).agg(F.sum("c").alias("nx"), F.max("c").alias("mx"), F.count("*").alias("vals"), F.sum(square).alias("s2"))
+    pure = F.when(F.col("id") >= n_rules, F.col("s2")).when(F.col("vals") == 1, 0.0).otherwise(F.col("nx") - F.col("s2") / F.col("nx"))
+    return per.groupBy(*by, "id").agg(F.sum("nx").alias("n"), F.count("*").alias("k"), (F.sum("nx") - F.sum("mx")).alias("v"), F.sum(pure).alias("h"))
+
 
+def _impurity(n_rules: int):
+    return F.when(F.col("id") >= n_rules, F.col("n") - F.col("h") / F.col("n")).otherwise(F.col("h")).alias("impurity")
 
-def metrics(rules: DataFrame, by: list[str]) -> DataFrame:
-    return scores(rules, by=by).select(*by, "strict", "graded").join(rule_metrics(rules, by), by)
 
+def variant_rules(df: DataFrame, variant: str, rules: list[Candidate]) -> DataFrame:
+    """The rules measured on every variant at once: the variant and the rule are part of the groups, so there is no loop over either."""
+    rules = [(tuple(sorted(lhs)), rhs) for lhs, rhs in rules]
+    every = rules + [((), a) for a in sorted({a for _, a in rules})]
+    counted = df.select(variant, F.inline(F.array(*_keys(every)))).groupBy(variant, *X, *A).agg(F.count("*").alias("c"))
+    sums = _class_sums(counted, [variant], len(rules)).select("id", variant, "n", "k", "v", _impurity(len(rules)))
+    return from_counts(sums, every, len(rules), [variant])
 
-def variant_metrics(relation: Relation, rules: list[Candidate], specs: list[pollute.Spec]) -> DataFrame:
+
+def metrics(rules: DataFrame, by: list[str], expected: float = 1.0) -> DataFrame:
+    return scores(rules, by=by).select(*by, "strict", "graded").join(rule_metrics(rules, by, expected), by)
+
+
+def variant_metrics(relation: Relation, rules: list[Candidate], specs: list[pollute.Spec], by_key: bool = False, expected: float = 1.0) -> DataFrame:
     """All metrics for each polluted variant (spec) of a relation, by cell deltas: clean counts once, plus the changed records of every variant with signs.
 
-    A variant costs its changed records and the clean groups, never another scan of the table.
+    A variant touches the classes that a changed record leaves or joins, and only their counts are formed anew; the sums over all other classes are the clean ones. So a
+    variant costs its changed records and the values in the classes that these touch, never another scan or copy of the table.
     """
     spark = relation.df.sparkSession
     rid = list(relation.rid)
@@ -120,19 +175,22 @@ def variant_metrics(relation: Relation, rules: list[Candidate], specs: list[poll
     for c in copies:
         df = df.withColumn(f"_id_{c}", F.col(c))
     ids = [f"_id_{c}" if c in copies else c for c in rid]
-    changed = pollute.deltas(df, specs, ids).persist()
-    variants = F.broadcast(spark.range(len(specs)).select(F.col("id").cast("int").alias("variant")))
+    changed = pollute.deltas(df, specs, ids, by_key).persist()
     rules = [(tuple(sorted(lhs)), rhs) for lhs, rhs in rules]
     every = rules + [((), a) for a in sorted({a for _, a in rules})]
-    counted = []
-    for i, (lhs, rhs) in enumerate(every):
-        keys = [*lhs, rhs]
-        clean = df.groupBy(*keys).agg(F.count("*").alias("c"))
-        base = clean.join(variants, F.lit(True)).select("variant", *keys, "c")  # groups, not records, for each variant
-        minus = changed.select("variant", *[F.col(f"old.{c}").alias(c) for c in keys], F.lit(-1).cast("bigint").alias("c"))
-        plus = changed.select("variant", *[F.col(f"new.{c}").alias(c) for c in keys], F.lit(1).cast("bigint").alias("c"))
-        counted.append(_variant_counts(merge(base, minus, plus), "variant", lhs, i))
-    return metrics(from_counts(reduce(DataFrame.unionByName, counted), every, len(rules), ["variant"]), ["variant"])
+    grid = spark.range(len(specs) * len(every)).select((F.col("id") / len(every)).cast("int").alias("variant"), (F.col("id") % len(every)).cast("int").alias("id"))
+    clean = df.select(F.inline(F.array(*_keys(every)))).groupBy(*X, *A).agg(F.count("*").alias("c")).persist()
+    both = F.arrays_zip(F.array(*_keys(every, "old")).alias("o"), F.array(*_keys(every, "new")).alias("w"))
+    moved = changed.select("variant", F.inline(F.filter(both, lambda x: x["o"] != x["w"])))
+    signed = moved.select("variant", F.inline(F.array(*[F.struct(*[F.col(f"{side}.{c}").alias(c) for c in X + A], F.lit(sign).cast("bigint").alias("c")) for side, sign in (("o", -1), ("w", 1))])))
+    signed = signed.groupBy("variant", *X, *A).agg(F.sum("c").alias("c"))
+    before = clean.join(signed.select("variant", *X).distinct(), X).select("variant", *X, *A, "c")
+    sums = ["n", "k", "v", "h"]
+    old, new = (_class_sums(x, ["variant"], len(rules)).withColumnsRenamed({c: f"{name}_{c}" for c in sums}) for name, x in (("old", before), ("new", merge(before, signed))))
+    total = F.broadcast(_class_sums(clean, [], len(rules)))  # a row for each candidate
+    out = grid.join(total, "id").join(old, ["variant", "id"], "left").join(new, ["variant", "id"], "left")
+    out = out.select("variant", "id", *[(F.col(c) - F.coalesce(f"old_{c}", F.lit(0)) + F.coalesce(f"new_{c}", F.lit(0))).alias(c) for c in sums])
+    return metrics(from_counts(out.select("id", "variant", "n", "k", "v", _impurity(len(rules))), every, len(rules), ["variant"]), ["variant"], expected)
 
 
 def correlations(table: DataFrame, metric_columns: list[str] | None = None) -> DataFrame:
@@ -142,16 +200,27 @@ def correlations(table: DataFrame, metric_columns: list[str] | None = None) -> D
     return row.unpivot([], names, "metric", "correlation")
 
 
-def correlation_study(spark: SparkSession, sf_dir: str, relations: list[str], variants: int = 40) -> DataFrame:
-    """Metrics of `variants` polluted variants of each relation, with the rules of its clean table, and their correlations."""
-    tables = []
+def correlation_study(spark: SparkSession, sf_dir: str, relations: list[str], variants: int = 40, max_lhs: int | None = 2) -> DataFrame:
+    """Metrics of `variants` polluted variants of each relation, with the rules of its clean table, and their correlations with the strict score, over all and for each relation (relation `all` or its name).
+
+    Rates lie between 0 and 5%; the probability-based metric expects a degree of EXPECTED. The driver gets a row a variant.
+    """
+    names = [m for m in METRICS if m != "strict"]
+    rows = []
     for r in relations:
         rel = load(spark, sf_dir, r)
-        rules = names_of(selection.select(discover(rel.df, list(rel.columns), 0.95, 2, rid=list(rel.rid) or None)))
+        if not rel.rid:
+            rel = LOADERS[r](spark, sf_dir, with_rid=True)
+        rules = names_of(selection.select(discover(rel.df, list(rel.columns), 0.95, max_lhs, rid=list(rel.rid), early_stop=True)))
         attributes = sorted({c for lhs, rhs in rules for c in (*lhs, rhs)} - set(rel.rid))
-        specs = pollute.grid(rel, attributes, seeds=(1, 2), most=variants)
-        tables.append(variant_metrics(rel, rules, specs).withColumn("relation", F.lit(r)))
-    return correlations(reduce(DataFrame.unionByName, tables))
+        per_seed = len(pollute.grid(rel, attributes, rates=RATES))
+        specs = pollute.grid(rel, attributes, rates=RATES, seeds=tuple(range(1, 2 + variants // per_seed)), most=variants)
+        got = variant_metrics(rel, rules, specs, expected=EXPECTED).select(F.lit(r).alias("relation"), *METRICS).collect()
+        rows += [tuple(x) for x in got]
+    table = spark.createDataFrame(rows, "relation string, " + ", ".join(f"{m} double" for m in METRICS))
+    each = table.unionByName(table.withColumn("relation", F.lit("all")))
+    out = each.groupBy("relation").agg(F.count("*").alias("variants"), *[F.corr("strict", m).alias(m) for m in names])
+    return out.unpivot(["relation", "variants"], names, "metric", "correlation")
 
 
 def rho_sweep(relation: Relation, values=("0.80", "0.90", "0.95", "0.99", "1.00"), max_lhs: int = 2) -> DataFrame:

@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 
 from .plans.validate import Candidate
 
-#: Impure classes are broadcast to the records up to so many, joined by a shuffle beyond.
-MOST_BROADCAST = 200_000
+#: A class's histogram lists its most frequent values, up to so many; `values` says how many there are.
+MOST_LISTED = 1000
 
 
 def rules(rule_set: DataFrame, weight: str = "omega") -> DataFrame:
@@ -23,20 +23,24 @@ def rules(rule_set: DataFrame, weight: str = "omega") -> DataFrame:
     return out.withColumn("rank", F.row_number().over(order)).withColumn("running", F.sum("delta").over(order.rowsBetween(Window.unboundedPreceding, 0)))
 
 
-def _majority(df: DataFrame, lhs: tuple[str, ...], rhs: str) -> DataFrame:
-    """Impure classes of a rule (_k0, _k1, ... their values): size, majority (of equal counts the smallest value, NULL last), minority records and the values' histogram."""
+def _majority(df: DataFrame, lhs: tuple[str, ...], rhs: str, listed: bool = False) -> DataFrame:
+    """Impure classes of a rule (_k0, _k1, ... their values): size, majority (of equal counts the smallest value, NULL last) and minority records; listed: the histogram of the most frequent values too."""
     keys = [f"_k{i}" for i in range(len(lhs))]
     counted = df.groupBy(*[F.col(f"`{c}`").alias(k) for c, k in zip(lhs, keys, strict=True)], F.col(f"`{rhs}`").alias("_a")).agg(F.count("*").alias("_c"))
     entry = F.struct((-F.col("_c")).alias("m"), F.col("_a").isNull().alias("none"), F.col("_a").alias("value"))
-    per = counted.groupBy(*keys).agg(F.sum("_c").alias("size"), F.count("*").alias("values"), F.min(entry).alias("top"), F.collect_list(entry).alias("all"))
-    return per.filter("values > 1").select(*keys, "size", "values", F.col("top.value").alias("majority"), (F.col("size") + F.col("top.m")).alias("minority"), F.array_sort("all").alias("all"))
+    more = []
+    if listed:  # values beyond the limit are counted, but not gathered
+        counted = counted.withColumn("_e", entry).withColumn("_i", F.row_number().over(Window.partitionBy(*keys).orderBy("_e")))
+        more = [F.collect_list(F.when(F.col("_i") <= MOST_LISTED, F.col("_e"))).alias("all")]
+    per = counted.groupBy(*keys).agg(F.sum("_c").alias("size"), F.count("*").alias("values"), F.min(entry).alias("top"), *more)
+    return per.filter("values > 1").select(*keys, "size", "values", F.col("top.value").alias("majority"), (F.col("size") + F.col("top.m")).alias("minority"), *([F.array_sort("all").alias("all")] if listed else []))
 
 
 def classes(df: DataFrame, rule_list: Iterable[Candidate]) -> DataFrame:
     """Impure classes of each rule: rule, class (its values), size, number of values, majority, minority and histogram, all as text."""
     out = []
     for lhs, rhs in rule_list:
-        per = _majority(df, lhs, rhs)
+        per = _majority(df, lhs, rhs, listed=True)
         text = lambda c: F.coalesce(c.cast("string"), F.lit("NULL"))
         out.append(per.select(
             F.lit(f"{','.join(lhs)}->{rhs}").alias("rule"), F.concat_ws("|", *[text(F.col(f"_k{i}")) for i in range(len(lhs))]).alias("class"), "size", "values", F.col("majority").cast("string").alias("majority"), "minority",
@@ -49,9 +53,7 @@ def records(df: DataFrame, rule_list: Iterable[Candidate], rid: list[str]) -> Da
     """Violating records of each rule, those outside their class's majority: rule, the record's id, its value and the majority's (a suggestion for repair)."""
     out = []
     for lhs, rhs in rule_list:
-        per = _majority(df, lhs, rhs).select(*[f"_k{i}" for i in range(len(lhs))], F.col("majority").alias("_majority"))
-        if per.count() <= MOST_BROADCAST:
-            per = F.broadcast(per)
+        per = _majority(df, lhs, rhs).select(*[f"_k{i}" for i in range(len(lhs))], F.col("majority").alias("_majority"))  # AQE broadcasts them where they turn out to be few
         on = reduce(lambda a, b: a & b, [df[c].eqNullSafe(per[f"_k{i}"]) for i, c in enumerate(lhs)], F.lit(True))
         bad = df.join(per, on).filter(~F.col(rhs).eqNullSafe(F.col("_majority")))
         out.append(bad.select(F.lit(f"{','.join(lhs)}->{rhs}").alias("rule"), F.concat_ws("|", *[F.col(c).cast("string") for c in rid]).alias("rid"), F.col(rhs).cast("string").alias("value"), F.col("_majority").cast("string").alias("majority")))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import zlib
 from dataclasses import dataclass
 from functools import reduce
 
@@ -9,6 +10,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .sources.relations import Relation
+from .sources.storage import scratch
 
 
 @dataclass(frozen=True)
@@ -61,11 +63,27 @@ def changed(x: Column, error: str, kind: str, h: Column, amount: int = 1) -> Col
     return made[error]().cast(kind)
 
 
+#: Values of a domain that one task may sort; larger ones are sorted by ranges.
+ONE_SORT = 200_000
+
+
 def domain(df: DataFrame, attribute: str) -> DataFrame:
-    """Each value and the next one of the ordered domain, the first after the last. Windows without a partition see distinct values only."""
+    """Each value and the next one of the ordered domain, the first after the last.
+
+    A large domain is dealt by ranges, written so that every value keeps its range; a range's last value is followed by the first of the next range, of which there is a row each.
+    """
     values = df.select(F.col(attribute).alias("_old")).filter("_old is not null").distinct()
-    w = Window.partitionBy(F.lit(0)).orderBy("_old")
-    return values.select("_old", F.coalesce(F.lead("_old").over(w), F.first("_old").over(w)).alias("_new"))
+    if values.limit(ONE_SORT + 1).count() <= ONE_SORT:
+        w = Window.partitionBy(F.lit(0)).orderBy("_old")
+        return values.select("_old", F.coalesce(F.lead("_old").over(w), F.first("_old").over(w)).alias("_new"))
+    spark, path = df.sparkSession, scratch(df.sparkSession)
+    values.repartitionByRange("_old").withColumn("_range", F.spark_partition_id()).write.parquet(path)
+    ranged = spark.read.parquet(path)
+    every = Window.partitionBy(F.lit(0)).orderBy("_range")
+    firsts = ranged.groupBy("_range").agg(F.min("_old").alias("_first"))
+    after = firsts.select("_range", F.coalesce(F.lead("_first").over(every), F.first("_first").over(every)).alias("_after"))
+    inside = Window.partitionBy("_range").orderBy("_old")
+    return ranged.withColumn("_lead", F.lead("_old").over(inside)).join(F.broadcast(after), "_range").select("_old", F.coalesce("_lead", "_after").alias("_new"))
 
 
 def apply(df: DataFrame, spec: Spec, rid: list[str], by_key: bool = False, amount: int = 1) -> DataFrame:
@@ -98,19 +116,20 @@ def kinds_for(kind: str) -> tuple[str, ...]:
 
 
 def grid(relation: Relation, attributes: list[str], rates=(0.0, 0.005, 0.01, 0.02, 0.03, 0.05), seeds=(1,), most: int | None = None) -> list[Spec]:
-    """Specs of attribute, fitting error, rate and seed; `most` spreads that many evenly over the whole grid."""
+    """Specs of attribute, fitting error, rate and seed; `most`: as many, chosen by a hash of all four, so that no choice is in step with the grid."""
     kinds = dict(relation.df.dtypes)
     every = [Spec(a, e, r, s) for s in seeds for r in rates for a in attributes for e in kinds_for(kinds[a])]
     if most is None or most >= len(every):
         return every
-    return [every[i * len(every) // most] for i in range(most)]
+    chosen = set(sorted(every, key=lambda s: (zlib.crc32(f"{s.attribute} {s.error} {s.rate} {s.seed}".encode()), s.attribute, s.error))[:most])
+    return [s for s in every if s in chosen]
 
 
 #: Specs that one scan expands a record to.
 AT_ONCE = 64
 
 
-def deltas(df: DataFrame, specs: list[Spec], rid: list[str]) -> DataFrame:
+def deltas(df: DataFrame, specs: list[Spec], rid: list[str], by_key: bool = False) -> DataFrame:
     """Changed records only, for all variants at once: variant, old and new struct of the record's attributes. One scan serves AT_ONCE variants."""
     columns, kinds = [c for c in df.columns if c not in rid], dict(df.dtypes)
     out = []
@@ -124,7 +143,7 @@ def deltas(df: DataFrame, specs: list[Spec], rid: list[str]) -> DataFrame:
         for i, s in some:
             a, h = F.col(s.attribute), F.xxhash64(F.lit(s.seed + 1), *rid)
             new = F.col(f"_next_{s.attribute}") if s.error == "swap" else changed(a, s.error, kinds[s.attribute], h)
-            dirty = dirty_by_hash(rid, s.rate, s.seed) & ~a.eqNullSafe(new)
+            dirty = (dirty_by_key(F.col(rid[0]), s.rate, s.seed) if by_key else dirty_by_hash(rid, s.rate, s.seed)) & ~a.eqNullSafe(new)
             if s.where:
                 dirty = dirty & F.coalesce(F.expr(s.where), F.lit(False))
             row = F.struct(*[(new if c == s.attribute else F.col(c)).alias(c) for c in columns])

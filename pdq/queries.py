@@ -67,6 +67,8 @@ def _core() -> None:
             register(f"explain_rules_{who}_{short}", lambda s, d, n=name, r=rules: explained(measure(load(s, d, n).df, r)), oracles.explained(name, rules))
         register(f"discover_unary_{short}", lambda s, d, n=name: shown(found(s, d, n, 1)), oracles.discover(name, 1))
         register(f"discover_pair_{short}", lambda s, d, n=name: shown(found(s, d, n, 2)), oracles.discover(name, 2))
+        # beyond six attributes the whole lattice is too much for SQL: tests compare those with brute force
+        register(f"discover_all_{short}", lambda s, d, n=name: shown(found(s, d, n, None)), oracles.discover(name, len(oracles.COLUMNS[name].split()) - 1) if len(oracles.COLUMNS[name].split()) <= 6 else None)
         register(f"discover_exact_{short}", lambda s, d, n=name: shown(found(s, d, n, 2, "1")), oracles.discover(name, 2, 1, 1))
         register(f"select_best_{short}", lambda s, d, n=name: shown(selection.select(found(s, d, n, 2, early_stop=True))), oracles.select(name))
         register(f"score_{short}", lambda s, d, n=name: scored(selection.select(found(s, d, n, 2, early_stop=True))), oracles.scores(name))
@@ -144,6 +146,8 @@ def _variants() -> None:
     register("discover_exhaustive", lambda s, d: shown(found(s, d, "R6", 2, mode="exhaustive")), oracles.discover("R6", 2))
     register("discover_triple", lambda s, d: shown(found(s, d, "R8", 3)), oracles.discover("R8", 3))
     register("discover_sample", lambda s, d: shown(found(s, d, "R3", 1, mode="sample")))
+    register("discover_carried", lambda s, d: shown(found(s, d, "R6", 2, strategy="sets")), oracles.discover("R6", 2))
+    register("profile_sketch", lambda s, d: counts.profile(load(s, d, "R3").df, list(load(s, d, "R3").columns), approximate=True))
     for rho, num, den in (("0.80", 4, 5), ("0.90", 9, 10), ("0.99", 99, 100), ("1", 1, 1)):
         register(f"rho_sweep_{num}_{den}", lambda s, d, r=rho: scored(selection.select(found(s, d, "R6", 2, r))), oracles.scores("R6", 2, num, den))
     register("budget", budget_table, "SELECT n, rho, n - CAST(ceil(CAST(rho AS DECIMAL(9,4)) * n) AS BIGINT) AS budget FROM (SELECT unnest(range(0, 400, 7)) AS n) CROSS JOIN (SELECT unnest(['0.05', '0.5', '0.9', '0.95', '0.99', '1']) AS rho)")
@@ -173,19 +177,20 @@ SAMPLED_SQL = (
 
 
 def pruned(spark, d) -> DataFrame:
-    """How many unary candidates of each relation the sound sample rejects."""
+    """How many unary candidates of each relation the sound sample rejects, and how many the estimate would."""
     from . import lattice, sampling
 
     rows = []
-    for name in ("R3", "R5", "R7"):
+    for name in MAIN:
         rel = load(spark, d, name)
         cols, n = list(rel.columns), rel.df.count()
         todo = lattice.first_level(len(cols))
-        kept = set(todo)
-        for c in cols:
-            kept = sampling.prune(kept, sampling.histogram(sampling.pairs(rel.df, [c], cols, list(rel.rid))), measures.budget(n, "0.95"))
-        rows.append((name, len(todo), len(todo) - len(kept)))
-    return spark.createDataFrame(rows, "relation string, candidates bigint, rejected bigint")
+        hists = sampling.histograms(rel.df, cols, cols, list(rel.rid) or cols, 0, n)
+        sound = estimated = todo
+        for hist in hists:
+            sound, estimated = sampling.prune(sound, hist, measures.budget(n, "0.95")), sampling.prune(estimated, hist, 0, "estimate", 0.1)
+        rows.append((name, len(todo), len(todo) - len(sound), len(todo) - len(estimated)))
+    return spark.createDataFrame(rows, "relation string, candidates bigint, rejected bigint, rejected_by_estimate bigint")
 
 
 METRIC_SQL = {
@@ -226,26 +231,48 @@ STAGE_SQL_EDITS = [
 ]
 
 
-def stage_sql(metrics_of: list[str]) -> str:
-    cols = oracles.COLUMNS["R1"].split()
-    ctes, each = [f"s0 AS MATERIALIZED ({oracles.RELATIONS['R1']})"], []
-    for i, edits in enumerate(STAGE_SQL_EDITS, 1):
-        new = [f"CASE WHEN (c_custkey * 7919 + {edits[c][2] * 104729}) % 10000 < {round(edits[c][1] * 10000)} THEN {edits[c][0]} ELSE {c} END AS {c}" if c in edits else c for c in cols]
+R3_SQL_EDITS = [
+    {"order_quarter": ("(order_quarter + 1) % 4", 0.01, 1)}, {"r_name": ("r_name || 'x'", 0.01, 2)}, {"c_mktsegment": ("c_mktsegment || 'x'", 0.01, 3)}, {"r_name": ("r_name || 'y'", 0.05, 4), "c_mktsegment": ("c_mktsegment || 'y'", 0.05, 5)}, {"c_name": ("c_name || 'x'", 0.02, 6)},
+    {"order_quarter": ("(order_quarter + 2) % 4", 0.05, 7), "r_name": ("r_name || 'z'", 0.05, 8)}, {"n_name": ("n_name || 'x'", 0.02, 9)}, {"c_nationkey": ("(c_nationkey + 1) % 25", 0.03, 10)},
+]
+
+
+def stage_sql(metrics_of: list[str], relation: str = "R1", edits_of: list[dict] = STAGE_SQL_EDITS, key: str = "c_custkey") -> str:
+    cols = list(dict.fromkeys([key, *oracles.COLUMNS[relation].split()]))
+    ctes, each = [f"s0 AS MATERIALIZED ({oracles.RELATIONS[relation]})"], []
+    for i, edits in enumerate(edits_of, 1):
+        new = [f"CASE WHEN ({key} * 7919 + {edits[c][2] * 104729}) % 10000 < {round(edits[c][1] * 10000)} THEN {edits[c][0]} ELSE {c} END AS {c}" if c in edits else c for c in cols]
         ctes.append(f"s{i} AS MATERIALIZED (SELECT {', '.join(new)} FROM s{i - 1} s)")
     for i in range(9):
-        f = oracles.measured(experiments.R1_RULES, f"s{i}")
+        f = oracles.measured(experiments.STAGED[relation][1], f"s{i}")
         parts = ["round(sum(omega * holds) / sum(omega), 6) AS strict", "round(sum(omega * rho) / sum(omega), 6) AS graded", *[f"round({METRIC_SQL[m]}, 6) + 0.0 AS {m}" for m in metrics_of]]
         each.append(f"SELECT {i} AS stage, {', '.join(parts)} FROM ({f})")
     return f"WITH {', '.join(ctes)} {' UNION ALL '.join(each)}"
 
 
+def quality_sql(relation: str) -> str:
+    """The discovered, owner's and expert's rules of a relation: their weights, broken share and coverage."""
+    cols = len(oracles.COLUMNS[relation].split())
+    row = (
+        "SELECT '{r}' AS relation, '{who}' AS rule_set, rules, least, mean, most, broken_share, covered, CAST({cols} AS BIGINT) AS attributes, round(covered / {cols}, 6) AS coverage FROM "
+        "(SELECT count(*) AS rules, round(min(omega), 6) AS least, round(avg(omega), 6) AS mean, round(max(omega), 6) AS most, round(avg(1 - holds), 6) AS broken_share FROM {f}), "
+        "(SELECT count(DISTINCT a) AS covered FROM (SELECT unnest(list_append(string_split(lhs, ','), rhs)) AS a FROM {f}))"
+    )
+    sets = [f"own_{who} AS MATERIALIZED ({oracles.measured(getattr(manual_rules, who)(relation))})" for who in ("owner", "expert")]
+    each = [row.format(r=relation, who=who, cols=cols, f=f) for who, f in (("discovered", "best"), ("owner", "own_owner"), ("expert", "own_expert"))]
+    return f"{oracles._found(relation, 2)}, best AS MATERIALIZED (SELECT * FROM {oracles.BEST.format(top=1)}), {', '.join(sets)} {' UNION ALL '.join(each)}"
+
+
 def _experiments() -> None:
     some = ["ratio_rule", "valid_weighted", "reciprocal", "probability", "mean_weight", "mean_weight_broken"]
     register("stage_profile", lambda s, d: experiments.stage_profile(s, d).select("stage", *map(six, ("strict", "graded", *some))), stage_sql(some))
-    register("variant_metrics", variants)
-    register("correlation_table", lambda s, d: experiments.correlation_study(s, d, ["R1", "R6", "R7"], 24).select("metric", F.round("correlation", 6).alias("correlation")))
-    register("runtime_table", lambda s, d: experiments.runtimes(s, d, ["R1", "R5", "R7"]))
-    register("rule_quality", lambda s, d: experiments.rule_quality(s, d, ["R1", "R7"]))
+    register("stage_profile_wide", lambda s, d: experiments.stage_profile(s, d, "R3").select("stage", *map(six, ("strict", "graded", *some))), stage_sql(some, "R3", R3_SQL_EDITS, "o_orderkey"))
+    register("stage_profile_expected", lambda s, d: experiments.stage_profile(s, d, "R3", experiments.EXPECTED).select("stage", *map(six, ("strict", "reciprocal", "probability", "probability_mean"))))
+    register("variant_metrics", variants, variants_sql())
+    register("correlation_table", lambda s, d: experiments.correlation_study(s, d, MAIN[:7], 40).select("relation", "metric", "variants", F.round("correlation", 6).alias("correlation")))
+    register("runtime_table", lambda s, d: experiments.runtimes(s, d, MAIN))
+    for name in MAIN:
+        register(f"rule_quality_{name.lower()}", lambda s, d, n=name: experiments.rule_quality(s, d, [n]).select("relation", "rule_set", "rules", *map(six, ("least", "mean", "most", "broken_share")), "covered", "attributes", six("coverage")), quality_sql(name))
     key = "(o_orderkey * 7919 + 104729) % 10000 < 200"
     errors = {
         "typo": ("c_name", "c_name || 'x'"), "upper": ("c_mktsegment", "upper(c_mktsegment)"), "blanks": ("n_name", "'  ' || n_name || ' '"), "truncate": ("n_name", "left(n_name, greatest(length(n_name) - 2, 1))"), "extra_token": ("r_name", "r_name || ' extra'"),
@@ -262,42 +289,82 @@ def _experiments() -> None:
     dirty = f"SELECT {', '.join(f'CASE WHEN {key} THEN {swap} ELSE {c} END AS {c}' if c == 'n_name' else c for c in cols)} FROM r0"
     register("pollute_swap", lambda s, d: shown(measure(pollute.apply(load(s, d, "R3").df, pollute.Spec("n_name", "swap", 0.02, 1), ["o_orderkey"], by_key=True), rules)),
              f"WITH r0 AS MATERIALIZED ({oracles.RELATIONS['R3']}), r AS MATERIALIZED ({dirty}), f AS ({oracles.measured(rules)}) SELECT {oracles.SHOWN} FROM f")
-    register("monitor_by_month", monitor, monitor_sql())
-    register("compare_before_after", before_after)
+    for period, (relation, column, rules, sql) in MONITORED.items():
+        register(f"monitor_by_{period}", lambda s, d, r=relation, c=column, f=rules: monitor(s, d, r, c, f), monitor_sql(relation, sql, rules))
+    register("compare_before_after", before_after, before_after_sql())
     register("rank_sources", ranked_sources, ranked_sql())
 
 
-def variants(spark, d) -> DataFrame:
-    rel = load(spark, d, "R1")
-    specs = pollute.grid(rel, ["n_name", "r_name"], rates=(0.0, 0.02), seeds=(1,))
-    return experiments.variant_metrics(rel, experiments.R1_RULES, specs).select("variant", *map(six, ("strict", "graded", "ratio_rule", "reciprocal")))
-
+#: Specs that SQL can restate, their records chosen by key arithmetic.
+VARIANTS = [pollute.Spec(a, e, r, seed) for a in ("n_name", "r_name", "c_mktsegment") for e in ("typo", "missing", "swap", "new_label", "upper") for r, seed in ((0.0, 1), (0.005, 2), (0.02, 1), (0.05, 3))]
 
-MONITORED: list[Candidate] = [(("event_hour",), "event_dow"), (("user_id",), "event_type"), (("event_date",), "event_dow")]
 
-
-def monitor(spark, d) -> DataFrame:
-    """Scores of the watched rules for each day of the month's thirds of the event log."""
-    df = load(spark, d, "R5").df.withColumn("period", F.floor((F.dayofmonth("event_date") - 1) / 10).cast("int"))
-    return scores(experiments.variant_rules(df, "period", MONITORED), by=["period"]).select("period", "rules", *map(six, ("weight_sum", "strict", "graded")), "status")
+def variants(spark, d) -> DataFrame:
+    out = experiments.variant_metrics(load(spark, d, "R1"), experiments.R1_RULES, VARIANTS, by_key=True)
+    return out.select("variant", *map(six, ("strict", "graded", "ratio_rule", "reciprocal", "mean_weight")))
 
 
-def monitor_sql() -> str:
+def variants_sql() -> str:
     each = []
-    for p in range(4):
-        f = oracles.measured(MONITORED, f"(SELECT * FROM r WHERE (day(event_date) - 1) // 10 = {p})")
-        each.append(f"SELECT * FROM (SELECT {p} AS period, * FROM ({oracles.SCORED.format(w='omega', f=f'({f})')})) WHERE rules > 0 AND weight_sum IS NOT NULL AND EXISTS (SELECT 1 FROM r WHERE (day(event_date) - 1) // 10 = {p})")
-    return f"WITH r AS MATERIALIZED ({oracles.RELATIONS['R5']}) {' UNION ALL '.join(each)}"
+    for i, s in enumerate(VARIANTS):
+        a = s.attribute
+        new = {"typo": f"{a} || 'x'", "missing": "NULL", "new_label": "'OTHER'", "upper": f"upper({a})", "swap": f"(SELECT coalesce(min(q.{a}), (SELECT min({a}) FROM r)) FROM (SELECT DISTINCT {a} FROM r) q WHERE q.{a} > r.{a})"}[s.error]
+        cols = [f"CASE WHEN (c_custkey * 7919 + {s.seed * 104729}) % 10000 < {round(s.rate * 10000)} THEN {new} ELSE {c} END AS {c}" if c == a else c for c in oracles.COLUMNS["R1"].split()]
+        f = oracles.measured(experiments.R1_RULES, f"v{i}")
+        parts = ["round(sum(omega * holds) / sum(omega), 6) AS strict", "round(sum(omega * rho) / sum(omega), 6) AS graded", *[f"round({METRIC_SQL[m]}, 6) + 0.0 AS {m}" for m in ("ratio_rule", "reciprocal", "mean_weight")]]
+        each.append(f"SELECT {i} AS variant, * FROM (WITH v{i} AS MATERIALIZED (SELECT {', '.join(cols)} FROM r) SELECT {', '.join(parts)} FROM ({f}))")
+    return f"WITH r AS MATERIALIZED ({oracles.RELATIONS['R1']}) {' UNION ALL '.join(each)}"
+
+
+_EVENTS: list[Candidate] = [(("event_hour",), "event_dow"), (("user_id",), "event_type"), (("event_date",), "event_dow")]
+_ORDERS: list[Candidate] = [(("order_month",), "order_quarter"), (("o_custkey",), "c_mktsegment"), (("r_name",), "n_name"), (("o_orderpriority",), "o_orderstatus")]
+#: Period: relation, its number as a column, the rules watched, and the number in SQL.
+MONITORED: dict[str, tuple] = {
+    "week": ("R5", lambda: F.floor((F.dayofmonth("event_date") - 1) / 7).cast("int"), _EVENTS, "CAST((day(event_date) - 1) // 7 AS INTEGER)"),
+    "month": ("R5", lambda: (F.year("event_date") * 100 + F.month("event_date")).cast("int"), _EVENTS, "CAST(year(event_date) * 100 + month(event_date) AS INTEGER)"),
+    "year": ("R3", lambda: F.col("order_year").cast("int"), _ORDERS, "CAST(order_year AS INTEGER)"),
+    "order_month": ("R3", lambda: (F.col("order_year") * 100 + F.col("order_month")).cast("int"), _ORDERS, "CAST(order_year * 100 + order_month AS INTEGER)"),
+}
+
+
+def monitor(spark, d, relation: str, column, rules: list[Candidate]) -> DataFrame:
+    """Scores of the watched rules in each period of a relation."""
+    df = load(spark, d, relation).df.withColumn("period", column())
+    return scores(experiments.variant_rules(df, "period", rules), by=["period"]).select("period", "rules", *map(six, ("weight_sum", "strict", "graded")), "status")
+
+
+def monitor_sql(relation: str, period: str, rules: list[Candidate]) -> str:
+    """The period is one more attribute of all groups."""
+    each, own = [], []
+    for lhs, rhs in rules:
+        x = ", ".join(["period", *lhs])
+        each.append(f"SELECT period, '{rhs}' AS rhs, sum(nx) AS n, count(*) AS k, sum(nx) - sum(mx) AS v, sum(CASE WHEN vals = 1 THEN 0.0 ELSE nx - s2 / nx END) AS h FROM (SELECT {x}, sum(c) AS nx, max(c) AS mx, count(*) AS vals, sum(CAST(c AS DOUBLE) * c) AS s2 FROM (SELECT {x}, {rhs}, count(*) AS c FROM r GROUP BY ALL) GROUP BY ALL) GROUP BY period")
+    for rhs in sorted({a for _, a in rules}):
+        own.append(f"SELECT period, '{rhs}' AS rhs, sum(CAST(c AS DOUBLE) * c) / (sum(c) * sum(c)) AS pa FROM (SELECT period, {rhs}, count(*) AS c FROM r GROUP BY ALL) GROUP BY period")
+    weights = "SELECT period, CASE WHEN n > k AND pa < 1 THEN greatest(0.0, 1 - (n - 1) * (h / n) / ((n - k) * (1 - pa))) ELSE 0.0 END AS omega, 1 - v / n AS rho, CAST(v = 0 AS INTEGER) AS holds FROM e JOIN o USING (period, rhs)"
+    return f"WITH r AS MATERIALIZED (SELECT *, {period} AS period FROM ({oracles.RELATIONS[relation]})), e AS ({' UNION ALL '.join(each)}), o AS ({' UNION ALL '.join(own)}), f AS ({weights}) SELECT period, {oracles.SCORED.format(w='omega', f='f').removeprefix('SELECT ')} GROUP BY period"
 
 
 def before_after(spark, d) -> DataFrame:
-    """R3's owner rules before and after errors in n_name."""
+    """R3's expert rules before and after errors in n_name."""
     rel = load(spark, d, "R3")
     dirty = pollute.apply(rel.df, pollute.Spec("n_name", "typo", 0.02, 1), ["o_orderkey"], by_key=True)
     out = compare(measure(rel.df, manual_rules.expert("R3")), measure(dirty, manual_rules.expert("R3")))
     return out.select(F.array_join("lhs", ",").alias("lhs"), "rhs", "v_before", "v_after", *map(six, ("omega_before", "omega_after", "delta_before", "delta_after", "delta_change")))
 
 
+def before_after_sql() -> str:
+    rules = manual_rules.expert("R3")
+    cols = ["o_orderkey", *oracles.COLUMNS["R3"].split()]
+    dirty = ", ".join("CASE WHEN (o_orderkey * 7919 + 104729) % 10000 < 200 THEN n_name || 'x' ELSE n_name END AS n_name" if c == "n_name" else c for c in cols)
+    side = lambda source: f"SELECT lhs, rhs, v, omega, CASE WHEN sum(omega) OVER () > 0 THEN omega * (1 - holds) / sum(omega) OVER () END AS delta FROM ({oracles.measured(rules, source)})"
+    six_of = ", ".join(f"round({a}.{c}, 6) + 0.0 AS {c}_{n}" for c in ("omega", "delta") for a, n in (("a", "before"), ("b", "after")))
+    return (
+        f"WITH r0 AS MATERIALIZED ({oracles.RELATIONS['R3']}), r1 AS MATERIALIZED (SELECT {dirty} FROM r0), a AS ({side('r0')}), b AS ({side('r1')}) "
+        f"SELECT a.lhs, a.rhs, a.v AS v_before, b.v AS v_after, {six_of}, round(coalesce(b.delta, 0) - coalesce(a.delta, 0), 6) + 0.0 AS delta_change FROM a JOIN b ON a.lhs = b.lhs AND a.rhs = b.rhs"
+    )
+
+
 def ranked_sources(spark, d) -> DataFrame:
     """Languages as sources: R6's expert rules but for lang."""
     df = load(spark, d, "R6").df

@@ -7,13 +7,20 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
-def scratch(spark: SparkSession) -> str:
-    """A new folder under the one that driver and executors share; set here only where the session has none (one machine)."""
+def shared(spark: SparkSession) -> str:
+    """The folder that driver and executors share, from spark.checkpoint.dir. Only on one machine is one set here, where the session has none."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir is not set; it must name a folder that driver and executors share")
         found = "file:///tmp/pdq-shared"
         spark.sparkContext.setCheckpointDir(found)
-    return f"{found.rstrip('/')}/pdq-{uuid.uuid4().hex}"
+    return found.rstrip("/")
+
+
+def scratch(spark: SparkSession) -> str:
+    """A new folder under the shared one."""
+    return f"{shared(spark)}/pdq-{uuid.uuid4().hex}"
 
 
 def round_trip(df: DataFrame, fmt: str) -> DataFrame:

@@ -11,6 +11,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .. import oracles
 from ..packaging import ship
 from ..sources.relations import table
 from ..sources.storage import scratch
@@ -75,11 +76,33 @@ def session(s, d):
     return finished(counts.select("user_id", F.col("w.start").alias("start"), "c"), "complete")
 
 
-@op("watermark_late")
+#: Records of the first of the quarters whose id ends in 3 come with the last.
+LATE_SQL = """
+WITH b AS (SELECT min(epoch_us(ts)) AS lo, max(epoch_us(ts)) AS hi, max(ts) AS last FROM events),
+q AS (SELECT event_id, ts, event_type, last, (4 * (epoch_us(ts) - lo)) // (hi - lo + 1) AS quarter FROM events, b)
+SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS start, event_type, count(*) AS c FROM q
+WHERE NOT (quarter = 0 AND event_id % 10 = 3) AND date_trunc('day', ts) + INTERVAL 1 DAY <= last - INTERVAL 1 HOUR GROUP BY 1, 2
+"""
+
+
+@op("watermark_late", LATE_SQL)
 def late(s, d):
-    """Counts by day in append mode over several batches: windows that the watermark has closed, whose late records were dropped."""
-    counts = split(s, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.count("*").alias("c"))
-    return finished(counts.select(F.col("w.start").alias("start"), "event_type", "c"), "append")
+    """Counts by day in append mode: windows that the watermark has closed, without the records that came after that. The log comes in four quarters of its span, a tenth of
+    the first with the last; each quarter is written and run through the stream, from its checkpoint, before the next is there, so which records are late doesn't depend on files or tasks."""
+    log = table(s, d, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "event_type")
+    lo, hi = log.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts"))).first()
+    path, out, state = scratch(s), scratch(s), scratch(s)
+    if lo is None:
+        return log.select(F.col("ts").alias("start"), "event_type", F.lit(0).cast("bigint").alias("c")).filter(F.lit(False))
+    quarter = F.floor((F.unix_micros("ts") - lo) * 4 / (hi - lo + 1))
+    comes = F.when((quarter == 0) & (F.col("event_id") % 10 == 3), 3).otherwise(quarter)
+    for k in range(4):
+        log.filter(comes == k).write.mode("append").parquet(path)
+        stream = s.readStream.schema(log.schema).parquet(path)
+        counts = stream.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.count("*").alias("c"))
+        closed = counts.select(F.col("w.start").alias("start"), "event_type", "c")
+        closed.writeStream.format("parquet").outputMode("append").option("path", out).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    return s.read.schema(closed.schema).parquet(out)
 
 
 @op("dedup", "SELECT event_id, event_type FROM events")
@@ -95,7 +118,7 @@ def static_join(s, d):
     return finished(joined.groupBy("c_mktsegment", "event_type").agg(F.count("*").alias("c")), "complete")
 
 
-@op("stream_join")
+@op("stream_join", "SELECT a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'")
 def stream_join(s, d):
     """Clicks followed by a purchase of the same user within an hour."""
     a = events(s, d).filter("event_type = 'click'").select(F.col("event_id").alias("click"), F.col("user_id").alias("u"), F.col("ts").alias("t0")).withWatermark("t0", "1 hour")
@@ -121,6 +144,21 @@ def state_counts(s, d):
     return s.read.parquet(f"{out}/v{state['version']}")
 
 
+@op("state_score", f"WITH r AS (SELECT * FROM events), f AS ({oracles.measured([(('user_id',), 'event_type')])}) SELECT {oracles.SHOWN} FROM f")
+def state_score(s, d):
+    """The rule user_id -> event_type measured on the counts that the stream has kept: classes, degree and weight follow from them without a look at a record."""
+    from .. import counts, rules
+
+    kept = state_counts(s, d)
+    whole = counts.classes(kept, ["user_id"])
+    square = F.sum(F.col("c").cast("double") * F.col("c"))
+    own = kept.groupBy("event_type").agg(F.sum("c").alias("c")).agg(F.sum("c").alias("n"), F.lit(1).cast("bigint").alias("k"), (F.sum("c") - F.max("c")).alias("v"), (F.sum("c") - square / F.sum("c")).alias("impurity"))
+    every = [(("user_id",), "event_type"), ((), "event_type")]
+    measured = rules.from_counts(counts.summary(whole).select(F.lit(0).alias("id"), "*").unionByName(own.select(F.lit(1).alias("id"), "*")), every, 1)
+    six = [(F.round(c, 6) + 0.0).alias(c) for c in ("rho", "pdep", "exp_pdep", "gpdep", "omega")]
+    return measured.select(F.array_join("lhs", ",").alias("lhs"), "rhs", "lhs_size", "n", "k", "v", *six, "holds")
+
+
 @op("stateful")
 def stateful(s, d):
     """Per user: counts of each event type in arbitrary state, the majority and the violators so far; the stream also tells at which record the class became impure, in order of arrival."""

@@ -3,6 +3,7 @@
 import random
 from fractions import Fraction
 from itertools import combinations, permutations
+from math import comb
 
 import pytest
 from pyspark.sql import functions as F
@@ -276,7 +277,10 @@ def test_assessment(spark):
 def test_requirements(spark):
     rel = load(spark, SF, "R6")
     rules = measure(rel.df, [(("quality",), "toxic"), (("text_fp",), "lang"), (("n_chars",), "lang")])
-    assert requirements.check_bounds(rules) and requirements.check_interval(rules) and requirements.check_monotone(rules) and requirements.check_parameters() and requirements.check_economy(rules)
+    assert requirements.check_bounds(rules) and requirements.check_interval(rules) and requirements.check_monotone(rules) and requirements.check_economy(rules)
+    assert requirements.check_parameters(load(spark, SF, "R7"))
+    none = rules.withColumn("omega", F.lit(0.0))
+    assert requirements.check_bounds(none) and requirements.check_interval(none) and requirements.check_monotone(none)
 
 
 def test_baselines(spark):
@@ -286,6 +290,55 @@ def test_baselines(spark):
     assert baselines.p_values(rules, {}) == 0.0 and baselines.p_values(rules, {}, "mean") == 0.5 and baselines.p_values(rules, {}, "product") == 0.0
 
 
+def test_probability_with_expected_degrees(spark):
+    exact = lambda n, s, p: sum(comb(n, k) * p**k * (1 - p) ** (n - k) for k in range(s + 1))
+    for n, s, p in ((10, 9, 0.99), (200, 190, 0.95), (60, 0, 0.01), (150, 75, 0.5), (7, 7, 0.3), (5, -1, 0.3)):
+        assert baselines.at_most(n, s, p) == pytest.approx(exact(n, s, p), abs=1e-10)
+    assert baselines.at_most(10**9, 990_000_000 - 3147, 0.99) == pytest.approx(0.15866, abs=1e-3)  # one standard deviation below the mean
+    rules = measure(load(spark, SF, "R8").df, [(("turn",), "role"), (("turn",), "parity")])
+    got = baselines.rule_metrics(rules, expected=0.7).first()
+    want = [baselines.at_most(r["n"], r["n"] - r["v"], 0.7) for r in rules.collect()]
+    assert got["probability"] == pytest.approx(min(want)) and got["probability_mean"] == pytest.approx(sum(want) / 2)
+
+
+def test_wide_stages_show_the_weights(spark):
+    """Scores fall by steps, not at once; where only broken rules get more errors, the valid share stays and the strict score rises."""
+    rows = sorted(experiments.stage_profile(spark, SF, "R3").collect(), key=lambda r: r["stage"])
+    s, valid = [r["strict"] for r in rows], [r["ratio_rule"] for r in rows]
+    assert len({round(x, 3) for x in s}) >= 7 and all(0 < x for x in s[:7])
+    assert valid[3] == valid[4] and s[4] > s[3] and valid[5] == valid[6] and s[6] > s[5]
+
+
+def test_late_stream_is_the_same_twice(spark):
+    from pdq.streaming.queries import late
+
+    once, again = (quality.fingerprint(late(spark, SF)) for _ in range(2))
+    assert once == again and once[0] > 0
+
+
+def test_large_domains_are_sorted_by_ranges(spark, monkeypatch):
+    df = spark.range(500).selectExpr("concat('v', id % 250) as a").union(spark.sql("select null"))
+    small = {r["_old"]: r["_new"] for r in pollute.domain(df, "a").collect()}
+    monkeypatch.setattr(pollute, "ONE_SORT", 10)
+    assert {r["_old"]: r["_new"] for r in pollute.domain(df, "a").collect()} == small and len(small) == 250
+
+
+def test_targeted_errors(spark):
+    rel = load(spark, SF, "R1")
+    dirty = pollute.apply(rel.df, pollute.Spec("n_name", "typo", 0.5, 1, where="r_name = 'ASIA'"), ["c_custkey"])
+    both = rel.df.join(dirty.select("c_custkey", F.col("n_name").alias("new")), "c_custkey")
+    assert both.filter("n_name <> new and r_name <> 'ASIA'").isEmpty() and 0 < both.filter("n_name <> new").count() < both.filter("r_name = 'ASIA'").count()
+    specs = pollute.grid(rel, ["n_name", "r_name", "c_nationkey"], seeds=(1, 2), most=30)
+    assert len(specs) == 30 and len({s.error for s in specs}) >= 8 and len({s.attribute for s in specs}) == 3 and len({s.rate for s in specs}) >= 5
+
+
+def test_histograms_are_bounded(spark, monkeypatch):
+    monkeypatch.setattr(explain, "MOST_LISTED", 2)
+    df = spark.createDataFrame([("x", v) for v in "aaabbcde"], "X string, A string")
+    r = explain.classes(df, [(("X",), "A")]).first()
+    assert (r["values"], r["histogram"], r["majority"], r["minority"]) == (5, "a:3,b:2", "a", 5)
+
+
 STAGES = [1.0, 1.0, 0.606004, 0.408346, 0, 0, 0, 0, 0]
 GRADED = [1.0, 1.0, 0.996060, 0.991884, 0.984044, 0.976284, 0.951588, 0.942377, 0.862860]
 
