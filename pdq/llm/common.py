@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from pdq.packaging import ship
+from pdq.sources.storage import shared as shared_dir
 
 #: Text bytes of a chunk of documents, the unit that one Python call holds in memory.
 CHUNK_BYTES = 8 << 20
@@ -25,15 +26,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; set here only where the session has none (tests, one machine)."""
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not found:
-        found = "file:///tmp/pdq-shared"
-        spark.sparkContext.setCheckpointDir(found)
-    return found.rstrip("/")
-
-
 def written(df: DataFrame, what: str) -> DataFrame:
     """Writes df to a table of its own in the shared folder and reads it again; cuts the lineage and survives lost executors."""
     spark = df.sparkSession

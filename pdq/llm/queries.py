@@ -1,9 +1,7 @@
-"""The corpus operators' queries and the SQL that DuckDB compares them with, where SQL can express them."""
+"""The corpus operators' queries and the SQL that DuckDB compares them with, where SQL can express them. The pipeline over them is corpus_pipeline.py at the top."""
 
 from __future__ import annotations
 
-from corpus_pipeline import run
-
 from .decontaminate import op8_benchmark_decontamination
 from .langid import op6_language_id
 from .lmscore import op7_lattice_likelihood
@@ -26,6 +24,5 @@ QUERIES = {
     "op8_benchmark_decontamination": op8_benchmark_decontamination,
     "op9_minhash_neardup": op9_minhash_neardup,
     "op10_quality_divergence": op10_quality_divergence,
-    "pipeline": run,
 }
 ORACLES: dict[str, str] = {"op1_warc_archives": OP1_SQL, "op2_suffix_dedup": OP2_SQL, "op10_quality_divergence": OP10_SQL}
