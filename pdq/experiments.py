@@ -55,9 +55,8 @@ def engine_counters(spark: SparkSession) -> tuple[int, int]:
     """Jobs that the application has started, and bytes that its executors have written to shuffles."""
     sc = spark.sparkContext._jsc.sc()
     sc.listenerBus().waitUntilEmpty()
-    store = sc.statusStore()
-    executors = store.executorList(False)
-    return store.jobsList(None).size(), sum(executors.apply(i).totalShuffleWrite() for i in range(executors.size()))
+    executors = sc.statusStore().executorList(False)
+    return sc.dagScheduler().numTotalJobs(), sum(executors.apply(i).totalShuffleWrite() for i in range(executors.size()))
 
 
 RUNTIME = "relation string, mode string, rho_min double, seconds double, ratio double, rules bigint, levels bigint, counted bigint, keys bigint, copied bigint, by_profile bigint, by_rules bigint, by_gap bigint, by_sample bigint, sampled_pairs bigint, jobs bigint, shuffled bigint"
@@ -161,11 +160,11 @@ def metrics(rules: DataFrame, by: list[str], expected: float = 1.0) -> DataFrame
     return scores(rules, by=by).select(*by, "strict", "graded").join(rule_metrics(rules, by, expected), by)
 
 
-def variant_metrics(relation: Relation, rules: list[Candidate], specs: list[pollute.Spec], by_key: bool = False, expected: float = 1.0) -> DataFrame:
+def variant_metrics(relation: Relation, rules: list[Candidate], specs: list[pollute.Spec], by_key: bool = False, expected: float = 1.0, held: list[DataFrame] | None = None) -> DataFrame:
     """All metrics for each polluted variant (spec) of a relation, by cell deltas: clean counts once, plus the changed records of every variant with signs.
 
     A variant touches the classes that a changed record leaves or joins, and only their counts are formed anew; the sums over all other classes are the clean ones. So a
-    variant costs its changed records and the values in the classes that these touch, never another scan or copy of the table.
+    variant costs its changed records and the values in the classes that these touch, never another scan or copy of the table. held: gets what is persisted, for the caller to free.
     """
     spark = relation.df.sparkSession
     rid = list(relation.rid)
@@ -175,11 +174,14 @@ def variant_metrics(relation: Relation, rules: list[Candidate], specs: list[poll
     for c in copies:
         df = df.withColumn(f"_id_{c}", F.col(c))
     ids = [f"_id_{c}" if c in copies else c for c in rid]
+    df = df.persist()  # an id from a record's contents is costly
     changed = pollute.deltas(df, specs, ids, by_key).persist()
     rules = [(tuple(sorted(lhs)), rhs) for lhs, rhs in rules]
     every = rules + [((), a) for a in sorted({a for _, a in rules})]
     grid = spark.range(len(specs) * len(every)).select((F.col("id") / len(every)).cast("int").alias("variant"), (F.col("id") % len(every)).cast("int").alias("id"))
     clean = df.select(F.inline(F.array(*_keys(every)))).groupBy(*X, *A).agg(F.count("*").alias("c")).persist()
+    if held is not None:
+        held += [df, changed, clean]
     both = F.arrays_zip(F.array(*_keys(every, "old")).alias("o"), F.array(*_keys(every, "new")).alias("w"))
     moved = changed.select("variant", F.inline(F.filter(both, lambda x: x["o"] != x["w"])))
     signed = moved.select("variant", F.inline(F.array(*[F.struct(*[F.col(f"{side}.{c}").alias(c) for c in X + A], F.lit(sign).cast("bigint").alias("c")) for side, sign in (("o", -1), ("w", 1))])))
@@ -196,8 +198,13 @@ def variant_metrics(relation: Relation, rules: list[Candidate], specs: list[poll
 def correlations(table: DataFrame, metric_columns: list[str] | None = None) -> DataFrame:
     """Pearson correlation of the strict score with each metric over all variants."""
     names = metric_columns or [m for m in METRICS if m != "strict"]
-    row = table.agg(*[F.corr("strict", m).alias(m) for m in names])
-    return row.unpivot([], names, "metric", "correlation")
+    return table.agg(*[correlation("strict", m).alias(m) for m in names]).unpivot([], names, "metric", "correlation")
+
+
+def correlation(a: str, b: str):
+    """Pearson correlation over the rows that have both; NULL where either is constant."""
+    x, y = F.when(F.col(b).isNotNull(), F.col(a)), F.when(F.col(a).isNotNull(), F.col(b))
+    return F.try_divide(F.covar_pop(x, y), F.stddev_pop(x) * F.stddev_pop(y))
 
 
 def correlation_study(spark: SparkSession, sf_dir: str, relations: list[str], variants: int = 40, max_lhs: int | None = 2) -> DataFrame:
@@ -215,11 +222,14 @@ def correlation_study(spark: SparkSession, sf_dir: str, relations: list[str], va
         attributes = sorted({c for lhs, rhs in rules for c in (*lhs, rhs)} - set(rel.rid))
         per_seed = len(pollute.grid(rel, attributes, rates=RATES))
         specs = pollute.grid(rel, attributes, rates=RATES, seeds=tuple(range(1, 2 + variants // per_seed)), most=variants)
-        got = variant_metrics(rel, rules, specs, expected=EXPECTED).select(F.lit(r).alias("relation"), *METRICS).collect()
+        held: list[DataFrame] = []
+        got = variant_metrics(rel, rules, specs, expected=EXPECTED, held=held).select(F.lit(r).alias("relation"), *METRICS).collect()
         rows += [tuple(x) for x in got]
+        for x in held:
+            x.unpersist()
     table = spark.createDataFrame(rows, "relation string, " + ", ".join(f"{m} double" for m in METRICS))
     each = table.unionByName(table.withColumn("relation", F.lit("all")))
-    out = each.groupBy("relation").agg(F.count("*").alias("variants"), *[F.corr("strict", m).alias(m) for m in names])
+    out = each.groupBy("relation").agg(F.count("*").alias("variants"), *[correlation("strict", m).alias(m) for m in names])
     return out.unpivot(["relation", "variants"], names, "metric", "correlation")
 
 

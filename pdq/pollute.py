@@ -125,32 +125,29 @@ def grid(relation: Relation, attributes: list[str], rates=(0.0, 0.005, 0.01, 0.0
     return [s for s in every if s in chosen]
 
 
-#: Specs that one scan expands a record to.
-AT_ONCE = 64
-
-
 def deltas(df: DataFrame, specs: list[Spec], rid: list[str], by_key: bool = False) -> DataFrame:
-    """Changed records only, for all variants at once: variant, old and new struct of the record's attributes. One scan serves AT_ONCE variants."""
+    """Changed records only, for all variants at once: variant, old and new struct of the record's attributes.
+
+    The specs are a small broadcast table, and the choice of a record by its id and a spec's seed and rate is the join's condition, so the plan doesn't grow with the specs and only dirty records leave
+    the scan. Values to swap with are looked up for these alone.
+    """
     columns, kinds = [c for c in df.columns if c not in rid], dict(df.dtypes)
-    out = []
-    for lo in range(0, len(specs), AT_ONCE):
-        some = [(i, s) for i, s in enumerate(specs) if lo <= i < lo + AT_ONCE and s.rate > 0]
-        wide = df
-        for a in sorted({s.attribute for _, s in some if s.error == "swap"}):
-            nexts = domain(df, a).select(F.col("_old").alias(f"_old_{a}"), F.col("_new").alias(f"_next_{a}"))
-            wide = wide.join(nexts, wide[a] == nexts[f"_old_{a}"], "left")
-        each = []
-        for i, s in some:
-            a, h = F.col(s.attribute), F.xxhash64(F.lit(s.seed + 1), *rid)
-            new = F.col(f"_next_{s.attribute}") if s.error == "swap" else changed(a, s.error, kinds[s.attribute], h)
-            dirty = (dirty_by_key(F.col(rid[0]), s.rate, s.seed) if by_key else dirty_by_hash(rid, s.rate, s.seed)) & ~a.eqNullSafe(new)
-            if s.where:
-                dirty = dirty & F.coalesce(F.expr(s.where), F.lit(False))
-            row = F.struct(*[(new if c == s.attribute else F.col(c)).alias(c) for c in columns])
-            each.append(F.when(dirty, F.struct(F.lit(i).alias("variant"), row.alias("new"))))
-        if each:
-            out.append(wide.select(F.struct(*columns).alias("old"), F.explode(F.array_compact(F.array(*each))).alias("x")).select("x.variant", "old", "x.new"))
-    if not out:
-        empty = df.select(F.lit(0).alias("variant"), F.struct(*columns).alias("old"), F.struct(*columns).alias("new"))
-        return empty.filter(F.lit(False))
-    return reduce(DataFrame.unionByName, out)
+    live = [(i, s) for i, s in enumerate(specs) if s.rate > 0]
+    places = sorted({s.where for _, s in live if s.where})
+    rows = [(i, s.attribute, s.error, round(s.rate * (10_000 if by_key else 1_000_000)), s.seed, places.index(s.where) if s.where else -1) for i, s in live]
+    plan = F.broadcast(df.sparkSession.createDataFrame(rows, "variant int, _a string, _e string, _rate int, _seed int, _where int"))
+    dirty = F.pmod(F.col(rid[0]).cast("bigint") * 7919 + F.col("_seed").cast("bigint") * 104729, F.lit(10_000)) if by_key else F.pmod(F.xxhash64("_seed", *rid), F.lit(1_000_000))
+    out = df.join(plan, dirty < F.col("_rate"))
+    if places:
+        out = out.filter(reduce(lambda a, b: a | b, [(F.col("_where") == k) & F.coalesce(F.expr(w), F.lit(False)) for k, w in enumerate(places)], F.col("_where") < 0))
+    for a in sorted({s.attribute for _, s in live if s.error == "swap"}):
+        nexts = domain(df, a).select(F.col("_old").alias(f"_old_{a}"), F.col("_new").alias(f"_next_{a}"))
+        out = out.join(nexts, (F.col("_a") == a) & (F.col("_e") == "swap") & (out[a] == nexts[f"_old_{a}"]), "left")
+    h, new = F.xxhash64(F.col("_seed") + 1, *rid), {}
+    for c in columns:
+        value = F.col(c)
+        for error in sorted({s.error for _, s in live if s.attribute == c}):
+            value = F.when((F.col("_a") == c) & (F.col("_e") == error), F.col(f"_next_{c}") if error == "swap" else changed(F.col(c), error, kinds[c], h)).otherwise(value)
+        new[c] = value.alias(c)
+    out = out.select("variant", F.struct(*columns).alias("old"), F.struct(*[new[c] for c in columns]).alias("new"))
+    return out.filter(F.col("old") != F.col("new"))
