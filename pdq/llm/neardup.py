@@ -332,7 +332,7 @@ class NearDuplicates:
             kinds = [("a", pa.int64()), ("b", pa.int64()), ("similarity", pa.float64()), ("central", pa.float64())]
             return pa.table({n: pa.array([x[i] for x in out], t) for i, (n, t) in enumerate(kinds)} | {"family": pa.array([family] * len(out), pa.int64())})
 
-        docs = self.docs
+        docs, wanted = self.docs, written(wanted, "wanted")
         if wanted.count() <= FEW:  # only their texts are moved
             docs = docs.join(F.broadcast(wanted.select("doc").distinct()), "doc", "left_semi").select(*self.docs.columns)
         more = [(n, t) for n, t in (("far", "double"), ("part", "bigint"), ("role", "int")) if n not in wanted.columns]
