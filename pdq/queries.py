@@ -289,8 +289,8 @@ def _experiments() -> None:
     dirty = f"SELECT {', '.join(f'CASE WHEN {key} THEN {swap} ELSE {c} END AS {c}' if c == 'n_name' else c for c in cols)} FROM r0"
     register("pollute_swap", lambda s, d: shown(measure(pollute.apply(load(s, d, "R3").df, pollute.Spec("n_name", "swap", 0.02, 1), ["o_orderkey"], by_key=True), rules)),
              f"WITH r0 AS MATERIALIZED ({oracles.RELATIONS['R3']}), r AS MATERIALIZED ({dirty}), f AS ({oracles.measured(rules)}) SELECT {oracles.SHOWN} FROM f")
-    for period, (relation, column, rules, sql) in MONITORED.items():
-        register(f"monitor_by_{period}", lambda s, d, r=relation, c=column, f=rules: monitor(s, d, r, c, f), monitor_sql(relation, sql, rules))
+    for period, (relation, column, watched, sql) in MONITORED.items():
+        register(f"monitor_by_{period}", lambda s, d, r=relation, c=column, f=watched: monitor(s, d, r, c, f), monitor_sql(relation, sql, watched))
     register("compare_before_after", before_after, before_after_sql())
     register("rank_sources", ranked_sources, ranked_sql())
 
