@@ -1,8 +1,9 @@
 """Suffix sorting by external induction, with common-prefix values.
 
-Suffixes that are smaller than their successor and follow a larger one (the leftmost small ones) are sorted first: their blocks are sorted by an induction
-from any order, named, and the string of names is sorted in turn (recursion; by doubling, since names are too many for buckets). From them, one sweep
-up through the characters induces all large suffixes and one down all small ones. Between sweeps, suffix tuples (position, common prefix with the suffix before)
+Suffixes that are smaller than their successor and follow a larger one (the leftmost small ones) are sorted first: their blocks are sorted by an induction from
+their first runs, named by the common prefixes that the induction carries, and the string of names is sorted in turn: by doubling if it fits the memory (or wouldn't
+shrink), else written in two characters of a smaller alphabet for each name and sorted the same way (recursion). Its common prefixes, counted in names, give those of the seeds. From
+them, one sweep up through the characters induces all large suffixes and one down all small ones. Between sweeps, suffix tuples (position, common prefix with the suffix before)
 wait in priority queues whose key is (character, arrival): one first-in-first-out queue for each character, in blocks that go
 to disk when all of them together outgrow the memory they may use. A tuple's common prefix follows from the range minimum over those of the suffixes
 scanned since the queue's last arrival. Common prefixes are counted up to a limit.
@@ -12,14 +13,17 @@ Work is done a block of tuples at a time, never a tuple.
 
 from __future__ import annotations
 
+import math
 import os
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 
-from . import kernel as K
-
 BLOCK = 1 << 16
+#: Bytes that a name takes while a string of names is sorted in memory.
+NAME_BYTES = 48
+#: More names than these are written as two characters.
+CHARACTERS = 1 << 10
 
 
 class Queues:
@@ -60,15 +64,16 @@ class Queues:
 
 
 class _Stored:
-    """A part on disk that is read when it is unpacked."""
+    """A part on disk that is read when it is unpacked, and then goes."""
 
     def __init__(self, path: str):
         self.path = path
 
     def __iter__(self):
         with np.load(self.path) as f:
-            yield f["pos"]
-            yield f["lcp"]
+            held = f["pos"], f["lcp"]
+        os.unlink(self.path)
+        return iter(held)
 
 
 def _joined(parts: list) -> list:
@@ -215,59 +220,109 @@ class Induction:
         else:
             np.minimum(gap, np.where(gap < 0, gap, int(lcp.min())), out=gap)
 
-    def _sorted_seeds(self) -> np.ndarray:
-        """Leftmost small suffixes in order."""
-        seeds = self.seeds
+    def _runs(self, pos: np.ndarray) -> np.ndarray:
+        """Length of the run of one character from each place on."""
+        last = self.turns[np.minimum(np.searchsorted(self.turns, pos), len(self.turns) - 1)] if len(self.turns) else pos
+        return np.where(pos < self.n, last - pos + 1, 1)
+
+    def _sorted_seeds(self) -> tuple[np.ndarray, np.ndarray]:
+        """Leftmost small suffixes in order, and the common prefix of each with the one before."""
+        seeds, limit = self.seeds, self.limit
         if len(seeds) < 2:
-            return seeds
-        by_char = seeds[np.argsort(self.text[seeds], kind="stable")]
-        first = np.zeros(self.n + 1, bool)
-        first[seeds] = True
-        order = [pos[first[pos]] for _, pos, _, is_small in self._sweeps(by_char, np.zeros(len(seeds), np.uint16)) if is_small]
-        order = np.concatenate(order)[::-1]
-        # equal blocks, from a seed to the next, get equal names
-        size = np.diff(seeds, append=self.n)[np.searchsorted(seeds, order)]
-        sums = np.zeros(self.n + 2, K.U)
-        np.cumsum(K.mix(self.text.astype(K.U) + K.U(1)) * K.powers(self.n + 1)[1][: self.n + 1], out=sums[1:])
-        h = K.span(sums, order, np.minimum(order + size + 1, self.n + 1))
+            return seeds, np.zeros(len(seeds), np.uint16)
+        run = np.minimum(self._runs(seeds), limit)
+        by = np.lexsort((-run, self.text[seeds]))  # something larger follows a seed's run, so the longer is smaller
+        char, here = self.text[seeds[by]], run[by]
+        lcp = np.zeros(len(by), np.uint16)
+        lcp[1:] = np.where(char[1:] == char[:-1], np.minimum(here[1:], here[:-1]), 0)
+        nth = np.zeros(self.n + 1, np.int32)  # which seed begins at a place, from 1
+        nth[seeds] = np.arange(1, len(seeds) + 1)
+        sweeps = ((nth[pos], lcp) for _, pos, lcp, _ in self._sweeps(seeds[by], lcp))
+        order, lcp = _thinned(sweeps, lambda nth: nth > 0, limit)
+        del nth, by, char, here
+        # blocks, from a seed to the end of the next one's run, that are equal get one name
+        order -= 1
+        size = np.diff(seeds, append=self.n)[order]
+        reach = np.minimum(size + np.append(run[1:], 0)[order], limit)
         fresh = np.ones(len(order), bool)
-        fresh[1:] = (h[1:] != h[:-1]) | (size[1:] != size[:-1])
+        fresh[1:] = (size[1:] != size[:-1]) | (lcp[1:] < np.maximum(reach[1:], reach[:-1]))
+        if fresh.all():
+            return seeds[order], lcp
         name = np.empty(len(order), np.int64)
-        name[np.searchsorted(seeds, order)] = np.cumsum(fresh)
-        return order if fresh.all() else seeds[self._by_names(name)]
-
-    def _by_names(self, name: np.ndarray) -> np.ndarray:
-        """Order of the suffixes of a string of names, as far as the limit goes: a name stands for two characters at least."""
-        rank, w = name, 1
-        while True:
-            after = np.zeros(len(rank), np.int64)
-            after[:-w] = rank[w:]
-            key = rank * (int(rank.max()) + 1) + after
-            order = np.argsort(key)
-            fresh = np.ones(len(rank), bool)
-            fresh[1:] = key[order[1:]] != key[order[:-1]]
-            new = np.empty_like(rank)
-            new[order] = np.cumsum(fresh)
-            rank, w = new, 2 * w
-            if fresh.all() or 2 * w > 2 * self.limit or w >= len(rank):
-                return order
-
-    def _prefixes(self, seeds: np.ndarray) -> np.ndarray:
-        """Common prefix of each seed with the one before."""
-        out = np.zeros(len(seeds), np.uint16)
-        live = np.arange(1, len(seeds))
-        for k in range(self.limit):
-            a, b = seeds[live - 1] + k, seeds[live] + k
-            ok = (a < self.n) & (b < self.n)
-            live, a, b = live[ok], a[ok], b[ok]
-            live = live[self.text[a] == self.text[b]]
-            if not len(live):
-                break
-            out[live] = k + 1
-        return out
+        name[order] = np.cumsum(fresh)
+        apart = Minima(np.append(np.uint16(0), lcp[fresh]))  # common prefix of each name's block with that of the name before
+        order, equal = self._by_names(name)
+        # equal names stand for their characters, the first different ones for their blocks' common prefix
+        a, b, k = order[:-1], order[1:], equal[1:].astype(np.int64)
+        out = np.zeros(len(order), np.int64)
+        out[1:] = seeds[a + k] - seeds[a]
+        open_ = np.flatnonzero(out[1:] < limit)
+        out[open_ + 1] += apart.over(name[(a + k)[open_]] + 1, name[(b + k)[open_]] + 1)
+        return seeds[order], np.minimum(out, limit).astype(np.uint16)
+
+    def _by_names(self, name: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Order of the suffixes of a string of names, and how many names each has in common with the one before, as far as the limit goes: a name stands for two characters at least."""
+        most, names = self.limit // 2 + 1, int(name.max())
+        wide = 1 if names <= CHARACTERS else 2
+        base = names if wide == 1 else math.isqrt(names - 1) + 1
+        if NAME_BYTES * len(name) <= self.memory or 4 * wide * len(name) > 3 * self.n or max(base, wide * most) > 60_000:
+            return _doubled(name, most)
+        text = np.empty((len(name), wide), np.uint16)  # a name as characters of its own
+        text[:, -1] = (name - 1) % base + 1
+        text[:, 0] = (name - 1) // base + 1 if wide == 2 else text[:, 0]
+        inner = Induction(text.ravel(), self.folder, self.memory, wide * most)
+        del text
+        order, lcp = _thinned(inner.descending(), lambda pos: (pos < inner.n) & (pos % wide == 0), inner.limit)
+        return order // wide, lcp // wide
 
     def descending(self) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         """All suffixes from the largest to the smallest: positions, and the common prefix with the one before in this order."""
-        seeds = self._sorted_seeds()
-        for _, pos, lcp, _ in self._sweeps(seeds, self._prefixes(seeds)):
+        for _, pos, lcp, _ in self._sweeps(*self._sorted_seeds()):
             yield pos, lcp
+
+
+def _thinned(pieces: Iterator[tuple[np.ndarray, np.ndarray]], wanted: Callable[[np.ndarray], np.ndarray], limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """Of descending suffixes those wanted, ascending, and the common prefix of each with the one before."""
+    order, low, since = [], [], limit
+    for pos, lcp in pieces:
+        at = np.flatnonzero(wanted(pos))
+        if not len(at):
+            since = min(since, int(lcp.min()))
+            continue
+        least = np.minimum.reduceat(lcp[: at[-1] + 1], np.append(0, at[:-1] + 1))
+        least[0] = min(least[0], since)
+        since = int(lcp[at[-1] + 1 :].min(initial=limit))
+        order.append(pos[at])
+        low.append(least)
+    order, low = np.concatenate(order)[::-1].astype(np.int64), np.concatenate(low)
+    out = np.zeros(len(order), np.uint16)
+    out[1:] = low[1:][::-1]
+    return order, out
+
+
+def _doubled(name: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
+    """Order of the suffixes of a string in memory by doubling, and their common prefixes up to `most` by comparison."""
+    rank, w = name, 1
+    while True:
+        after = np.zeros(len(rank), np.int64)
+        after[:-w] = rank[w:]
+        key = rank * (int(rank.max()) + 1) + after
+        order = np.argsort(key)
+        fresh = np.ones(len(rank), bool)
+        fresh[1:] = key[order[1:]] != key[order[:-1]]
+        rank = np.empty_like(rank)
+        rank[order] = np.cumsum(fresh)
+        w *= 2
+        if fresh.all() or w >= most or w >= len(rank):
+            break
+    out = np.zeros(len(name), np.uint16)
+    live = np.arange(1, len(name))
+    for k in range(most):
+        a, b = order[live - 1] + k, order[live] + k
+        ok = (a < len(name)) & (b < len(name))
+        live, a, b = live[ok], a[ok], b[ok]
+        live = live[name[a] == name[b]]
+        if not len(live):
+            break
+        out[live] = k + 1
+    return order, out

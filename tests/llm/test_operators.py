@@ -131,6 +131,26 @@ def test_suffixes_against_sorting():
         assert lcp[1:].tolist() == shared
 
 
+def test_suffixes_beyond_memory():
+    rng = np.random.default_rng(2)
+    some = rng.integers(1, 27, 4_000).astype(np.uint16)
+    t = np.concatenate([np.concatenate([some[k : k + 90], rng.integers(1, 27, 10).astype(np.uint16)]) for k in rng.integers(0, 3_900, 120)])
+    depth, made = [], suffix.Induction.__init__
+
+    def counted(self, *args, **kwargs):
+        depth.append(len(args[0]))
+        made(self, *args, **kwargs)
+
+    with tempfile.TemporaryDirectory() as folder, pytest.MonkeyPatch.context() as patch:
+        patch.setattr(suffix.Induction, "__init__", counted)
+        got = list(suffix.Induction(t, folder, len(t) // 10, 50).descending())
+    assert len(depth) > 2  # the names of names too outgrow the memory
+    pos, lcp = np.concatenate([p for p, _ in got]), np.concatenate([x for _, x in got])
+    heads = [t[p : p + 50].tolist() for p in pos]
+    assert sorted(pos.tolist()) == list(range(len(t) + 1)) and heads == sorted(heads, reverse=True)
+    assert lcp[1:].tolist() == [next((k for k, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), min(len(a), len(b))) for a, b in zip(heads, heads[1:], strict=False)]
+
+
 def removed(rows, length):
     first = collections.defaultdict(lambda: math.inf)
     docs = [((math.inf if i is None else i), (t or "").encode()) for i, t in rows]
