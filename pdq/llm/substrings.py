@@ -6,7 +6,7 @@ input. Null ids count as larger than any, and texts of one id never remove each
 Plan: each string has an anchor, its GRAM-byte substring of the least hash (the first of equals), so equal strings have equal anchors at equal places. Documents are
 dealt into chunks by a hash; chunks send the hashes of their anchors to shards, which answer which of them other documents have too. The spans of text around
 those anchors, all strings of one anchor, go to the anchor's shard, each distinct span of a chunk once with its smallest id: for the chunk's other documents
-that alone decides. A shard sorts the suffixes of its distinct spans (see suffix.py), runs of a common prefix of LENGTH bytes are equal strings, and each run's smallest id
+that alone decides. A shard sorts the suffixes of all spans it gets (see suffix.py), runs of a common prefix of LENGTH bytes are equal strings, and each run's smallest id
 answers all its spans. So a passage of a third of all documents is a few spans of each chunk.
 """
 
@@ -40,11 +40,11 @@ RESULT = [("n_bytes", "bigint"), ("n_removed", "bigint"), ("n_spans", "bigint"),
 
 
 def spans(buf: np.ndarray, offs: np.ndarray, length: int, gram: int = GRAM):
-    """Strings grouped by anchor: first and last start, hash of the anchor, hash of the whole span with the anchor's place in it, document, the anchor's place in the span."""
+    """Strings grouped by anchor: first and last start, hash of the anchor, hash of the whole span with the anchor's place in it, document."""
     n = len(buf)
     z = np.zeros(0, np.int64)
     if n < length:
-        return z, z, z.astype(U), z.astype(U), z, z
+        return z, z, z.astype(U), z.astype(U), z
     sums = K.prefix(buf)
     up = K.powers(n)[0]
     bits = U(max(21, int(n).bit_length()))
@@ -63,13 +63,13 @@ def spans(buf: np.ndarray, offs: np.ndarray, length: int, gram: int = GRAM):
     doc = np.repeat(np.arange(len(offs) - 1), np.maximum(np.diff(offs) - length + 1, 0))
     start = np.arange(len(doc)) + np.repeat(offs[:-1] - np.concatenate([[0], np.cumsum(np.maximum(np.diff(offs) - length + 1, 0))[:-1]]), np.maximum(np.diff(offs) - length + 1, 0))
     if not len(start):
-        return z, z, z.astype(U), z.astype(U), z, z
+        return z, z, z.astype(U), z.astype(U), z
     anchor = anchor[start]
     cut = np.flatnonzero((np.diff(anchor, prepend=-1) != 0) | (np.diff(doc, prepend=-1) != 0))
     first, last = start[cut], start[np.append(cut[1:], len(start)) - 1]
     at = anchor[cut]
     whole = K.mix(K.span(sums, first, last + length) + (at - first).astype(U) * U(0x9E3779B97F4A7C15))
-    return first, last, K.span(sums, at, at + gram), whole, doc[cut], at - first
+    return first, last, K.span(sums, at, at + gram), whole, doc[cut]
 
 
 class Chunk:
@@ -82,7 +82,7 @@ class Chunk:
         self.ids = ids.fill_null(LAST).to_numpy()
         parts = [(lo, self.offs[lo], spans(b, o, length)) for lo, _, b, o in K.blocks(self.buf, self.offs, IN_CACHE)]
         join = lambda k, add=None: np.concatenate([p[k] + (0 if add is None else q[add]) for *q, p in parts]) if parts else np.zeros(0, np.int64)
-        self.first, self.last, self.row, self.place = join(0, 1), join(1, 1), join(4, 0), join(5)
+        self.first, self.last, self.row = join(0, 1), join(1, 1), join(4, 0)
         h = join(2).astype(U)
         self.whole = join(3).astype(U)
         key = ((h >> U(40)) % U(shards) << U(8 * HASH_BYTES)) | (h & LOW)
@@ -103,7 +103,7 @@ class Chunk:
             a, b = np.searchsorted(self.shard, [r["shard"], r["shard"] + 1])
             flag[a:b] = np.unpackbits(np.frombuffer(zlib.decompress(r["shared"]), np.uint8), count=b - a)
         some = np.flatnonzero(flag[self.index])
-        self.first, self.last, self.row, self.place = self.first[some], self.last[some], self.row[some], self.place[some]
+        self.first, self.last, self.row = self.first[some], self.last[some], self.row[some]
         key, where = self.whole[some], self.shard[self.index[some]]
         order = np.lexsort((self.ids[self.row], key, where))
         key, where = key[order], where[order]
@@ -175,44 +175,19 @@ def repeated_strings(group: pa.Table, length: int, memory: int) -> pa.Table:
     """For each chunk's spans in a shard, which of their strings a smaller id has too."""
     sizes = [np.frombuffer(x.as_py(), np.uint32).astype(np.int64) for x in group.column("sizes")]
     least = np.concatenate([np.frombuffer(x.as_py(), np.int64) for x in group.column("least")])
-    hashes, anchors, raw = [], [], []
-    for mine, packed, places in zip(sizes, group.column("data").to_pylist(), group.column("places").to_pylist(), strict=True):
-        data, at = np.frombuffer(zlib.decompress(packed), np.uint8), np.concatenate([[0], np.cumsum(mine)])
-        place, sums = np.frombuffer(zlib.decompress(places), np.uint16).astype(np.int64), K.prefix(data)
-        hashes.append(K.mix(K.span(sums, at[:-1], at[1:]) + place.astype(U) * U(0x9E3779B97F4A7C15)))
-        anchors.append(K.span(sums, at[:-1] + place, at[:-1] + place + GRAM))
-        raw.append((data, at))
-    size, hashes, anchors = np.concatenate(sizes), np.concatenate(hashes), np.concatenate(anchors)
-    _, rep, index = np.unique(hashes, return_index=True, return_inverse=True)
-    first_id = np.full(len(rep), LAST)
-    np.minimum.at(first_id, index, least)
-    strings = size[rep] - length + 1
-    first_string = np.concatenate([[0], np.cumsum(strings)])
-    best = np.repeat(first_id, strings)
-    # equal strings have equal anchors: only spans that share theirs with a different span can hold strings of others
-    _, who, spread = np.unique(anchors[rep], return_inverse=True, return_counts=True)
-    mixed = np.flatnonzero(spread[who] > 1)
-    if len(mixed):
-        part = np.concatenate([np.full(len(m), i) for i, m in enumerate(sizes)])[rep[mixed]]
-        inner_at = rep[mixed] - np.concatenate([[0], np.cumsum([len(m) for m in sizes])])[part]
-        bytes_of = [raw[i][0][raw[i][1][j] : raw[i][1][j + 1]] for i, j in zip(part, inner_at, strict=True)]
-        some = np.concatenate(bytes_of)
-        at = np.concatenate([[0], np.cumsum(size[rep[mixed]])])
-        _least_of_strings(some, at, length, memory, first_id[mixed], strings[mixed], first_string[mixed], best)
-    del raw
-    out, k = [], 0
-    for mine in sizes:
-        n = len(mine)
-        ix = index[k : k + n]
-        m = strings[ix]
-        flat = np.repeat(first_string[ix] - np.concatenate([[0], np.cumsum(m)[:-1]]), m) + np.arange(m.sum())
-        out.append(zlib.compress(np.packbits(best[flat] < np.repeat(least[k : k + n], m)).tobytes(), 1))
-        k += n
+    data = np.concatenate([np.frombuffer(zlib.decompress(x.as_py()), np.uint8) for x in group.column("data")])
+    size = np.concatenate(sizes)
+    strings = size - length + 1
+    own = np.repeat(least, strings)
+    best = own.copy()
+    _least_of_strings(data, np.concatenate([[0], np.cumsum(size)]), length, memory, strings, best)
+    cut = np.concatenate([[0], np.cumsum([(m - length + 1).sum() for m in sizes])]).astype(np.int64)
+    out = [zlib.compress(np.packbits(best[a:b] < own[a:b]).tobytes(), 1) for a, b in zip(cut[:-1], cut[1:], strict=True)]
     return pa.table({"chunk": group.column("chunk"), "shard": group.column("shard"), "mask": pa.array(out, pa.binary())})
 
 
-def _least_of_strings(data: np.ndarray, at: np.ndarray, length: int, memory: int, owner_of: np.ndarray, strings: np.ndarray, first_string: np.ndarray, best: np.ndarray) -> None:
-    """Sets best[string] to the smallest owner of an equal string, from the sorted suffixes of all spans (data[at[i]:at[i + 1]])."""
+def _least_of_strings(data: np.ndarray, at: np.ndarray, length: int, memory: int, strings: np.ndarray, best: np.ndarray) -> None:
+    """Sets best[string] from its owner to the smallest owner of an equal string, from the sorted suffixes of all spans (data[at[i]:at[i + 1]])."""
     n = len(strings)
     text = np.ones(len(data) + n, np.uint16)
     inner = np.ones(len(text), bool)
@@ -221,9 +196,8 @@ def _least_of_strings(data: np.ndarray, at: np.ndarray, length: int, memory: int
     text[inner] += np.uint16(2)
     start = at[:-1] + np.arange(n)
     local = np.concatenate([[0], np.cumsum(strings)])
-    step = np.arange(local[-1]) - np.repeat(local[:-1], strings)
-    place = np.full(len(text), -1, np.int64)
-    place[np.repeat(start, strings) + step] = np.repeat(first_string, strings) + step
+    place = np.full(len(text), -1, np.int32 if len(text) < 1 << 31 else np.int64)
+    place[np.repeat(start - local[:-1], strings) + np.arange(local[-1])] = np.arange(local[-1])
     owner = best  # each string's own smallest id so far
     open_at, open_min = np.zeros(0, np.int64), LAST
     with tempfile.TemporaryDirectory() as folder:
@@ -294,7 +268,6 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", car
             "shard": pa.array(some, pa.int32()), "chunk": pa.array([key[0].as_py()] * len(some), pa.int32()),
             "sizes": pa.array([(end - first)[cut[s] : cut[s + 1]].astype(np.uint32).tobytes() for s in some], pa.binary()),
             "least": pa.array([c.least[cut[s] : cut[s + 1]].tobytes() for s in some], pa.binary()),
-            "places": pa.array([zlib.compress(c.place[c.rep[cut[s] : cut[s + 1]]].astype(np.uint16).tobytes(), 1) for s in some], pa.binary()),
             "data": pa.array([zlib.compress(d.tobytes(), 1) for d in data], pa.binary()),
         })
 
@@ -335,7 +308,7 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", car
     asked = dealt.select("doc", "text", "chunk") if not replace else dealt
     requests = asked.groupBy("chunk").applyInArrow(ask, "shard int, chunk int, low binary, many binary")
     shared = written(requests.groupBy("shard").applyInArrow(answer, "chunk int, shard int, shared binary"), "shared")
-    sent = asked.groupBy("chunk").cogroup(shared.groupBy("chunk")).applyInArrow(send, "shard int, chunk int, sizes binary, least binary, places binary, data binary")
+    sent = asked.groupBy("chunk").cogroup(shared.groupBy("chunk")).applyInArrow(send, "shard int, chunk int, sizes binary, least binary, data binary")
     masks = written(sent.groupBy("shard").applyInArrow(sort, "chunk int, shard int, mask binary"), "masks")
     both = shared.unionByName(masks, allowMissingColumns=True)
     types = {f.name: f.dataType for f in docs.schema.fields}
