@@ -184,6 +184,7 @@ def repeated_strings(group: pa.Table, length: int, memory: int) -> pa.Table:
         raw.append((data, at))
     size, hashes, anchors = np.concatenate(sizes), np.concatenate(hashes), np.concatenate(anchors)
     _, rep, index = np.unique(hashes, return_index=True, return_inverse=True)
+    rep, index = _same_bytes(raw, sizes, rep, index)
     first_id = np.full(len(rep), LAST)
     np.minimum.at(first_id, index, least)
     strings = size[rep] - length + 1
@@ -211,6 +212,24 @@ def repeated_strings(group: pa.Table, length: int, memory: int) -> pa.Table:
     return pa.table({"chunk": group.column("chunk"), "shard": group.column("shard"), "mask": pa.array(out, pa.binary())})
 
 
+def _same_bytes(raw: list[tuple[np.ndarray, np.ndarray]], sizes: list[np.ndarray], rep: np.ndarray, index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Spans stand for equal ones only where their bytes are equal too; others of the same hash stand for themselves."""
+    part = np.repeat(np.arange(len(sizes)), [len(m) for m in sizes])
+    begin = np.concatenate([[0], np.cumsum([len(m) for m in sizes])])
+    apart = [
+        k for k in np.flatnonzero(rep[index] != np.arange(len(index))).tolist()
+        if _span(raw, part, begin, k) != _span(raw, part, begin, int(rep[index[k]]))
+    ]
+    index[apart] = len(rep) + np.arange(len(apart))
+    return np.append(rep, np.array(apart, rep.dtype)), index
+
+
+def _span(raw: list[tuple[np.ndarray, np.ndarray]], part: np.ndarray, begin: np.ndarray, k: int) -> bytes:
+    data, at = raw[part[k]]
+    j = k - begin[part[k]]
+    return data[at[j] : at[j + 1]].tobytes()
+
+
 def _least_of_strings(data: np.ndarray, at: np.ndarray, length: int, memory: int, owner_of: np.ndarray, strings: np.ndarray, first_string: np.ndarray, best: np.ndarray) -> None:
     """Sets best[string] to the smallest owner of an equal string, from the sorted suffixes of all spans (data[at[i]:at[i + 1]])."""
     n = len(strings)
