@@ -378,6 +378,41 @@ def test_robustness_and_content_ids(spark):
     assert ids.select("_rid").distinct().count() == line.df.count()
 
 
+def test_dealt_relations_find_and_count_alike(spark, monkeypatch):
+    """Relations too large to be encoded are dealt in groups: few shuffled bytes, the same rules and counts, in both modes."""
+    from pdq.plans import dealt
+
+    for name, low, modes in (("R3", 500, ["hybrid"]), ("R6", 20, ["hybrid", "exhaustive"])):
+        rel, most = load(spark, "/root/testdata/sf0.001", name), 2
+        for mode in modes:
+            wanted = discovery.discover(rel.df, list(rel.columns), "0.95", most, mode, rid=list(rel.rid) or None)
+            want, weights = shown(wanted), sorted(round(r["omega"], 9) for r in wanted.collect())
+            for key, value in (("LEAST", 1), ("GROUP", 700 if name != "R6" else 60), ("SPREAD", 5), ("LOW", low), ("MOST_CELLS", 1), ("FILES", 0)):
+                monkeypatch.setattr(dealt, key, value)
+            trace = discovery.Trace()
+            got = discovery.discover(rel.df, list(rel.columns), "0.95", most, mode, rid=list(rel.rid) or None, trace=trace)
+            assert shown(got) == want and sorted(round(r["omega"], 9) for r in got.collect()) == weights
+            assert trace.counted > 0 and not trace.encoded
+            monkeypatch.undo()
+
+
+def test_dealt_values_compare_as_groups_do(spark, monkeypatch):
+    """NaN, -0.0, NULL, dates, decimals, binary and booleans, as candidates whose classes are whole in a group and as others."""
+    from pdq.plans import dealt
+
+    rows = "select * from values (double('nan'), date'2024-01-01', 1.10bd, x'01', true, 1), (-0.0d, null, 1.1bd, x'01', null, null), (0.0d, null, null, null, null, -1), (double('nan'), date'2024-01-02', 1.2bd, x'', false, 1), (null, null, 1.2bd, x'', false, null) as t(a, b, c, d, e, f)"
+    df = spark.sql(rows)
+    some = [((x,), y) for x in df.columns for y in df.columns if x != y] + [((), y) for y in df.columns] + [(("a", "c"), "e"), (("f", "b"), "d")]
+    want = {r["id"]: (tuple(r)[1:4], round(r["impurity"], 9), tuple(r)[5:]) for r in count(df, some).collect()}
+    for group, spread, low in ((2, 1, 1 << 16), (2, 100, 1 << 16), (1, 1, 2)):
+        for key, value in (("LEAST", 1), ("GROUP", group), ("SPREAD", spread), ("LOW", low), ("MOST_CELLS", 1), ("FILES", 0)):
+            monkeypatch.setattr(dealt, key, value)
+        got = dealt.Dealt.gather(df, df.columns, None)
+        assert {i: (r[:3], round(r[3], 9), r[4:]) for i, r in got.count(some).items()} == want, (group, spread, low)
+        got.close()
+        assert dealt.Dealt.gather(spark.sql("select array(1) as a"), ["a"], None) is None
+
+
 def test_early_stop_and_large_tables_choose_alike(spark, monkeypatch):
     for name in ("R1", "R3"):
         rel = load(spark, SF, name)
