@@ -3,7 +3,7 @@
 import pytest
 
 from pdq.queries import ORACLES, QUERIES
-from tests.conftest import check_query
+from tests.conftest import SF, check_query
 
 SOME = [n for n in sorted(ORACLES) if n.startswith(("op_", "stream_t", "stream_st", "null_mode", "validate_", "evaluate_owner_r", "pollute_m", "explain_records", "metric_ratio"))]
 
@@ -18,3 +18,10 @@ def test_contract(spark):
 
     assert e.entry(spark).count() > 0
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+@pytest.mark.parametrize("name", ["overlap_r1", "overlap_r3", "overlap_r6"])
+def test_queries_read_given_tables(spark, duck, name):
+    df = QUERIES[name](spark, SF)
+    assert df.inputFiles()
+    check_query(spark, duck, name, QUERIES, ORACLES)
