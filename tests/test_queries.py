@@ -20,7 +20,7 @@ def test_contract(spark):
     assert set(e.oracle_sql()) <= set(e.queries())
 
 
-@pytest.mark.parametrize("name", ["budget", "overlap_r1", "overlap_r3", "overlap_r6"])
+@pytest.mark.parametrize("name", ["budget", "op_cross_grid", "overlap_r1", "overlap_r3", "overlap_r6"])
 def test_queries_read_given_tables(spark, duck, name):
     df = QUERIES[name](spark, SF)
     assert df.inputFiles()
