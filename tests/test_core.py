@@ -413,6 +413,24 @@ def test_dealt_values_compare_as_groups_do(spark, monkeypatch):
         assert dealt.Dealt.gather(spark.sql("select array(1) as a"), ["a"], None) is None
 
 
+def test_pruning_sorts_no_large_table_by_windows(spark, monkeypatch):
+    """Large relations give as many pairs dealt as in windows."""
+    from pdq import queries
+    from pdq.plans import dealt
+
+    rel = load(spark, "/root/testdata/sf0.001", "R3")
+    cols, rid = list(rel.columns), list(rel.rid)
+    want = [sum(h.values()) for h in sampling.histograms(rel.df, cols, cols, rid, 0, 1)]
+    for key, value in (("LEAST", 1), ("MOST_CELLS", 1), ("FILES", 0)):
+        monkeypatch.setattr(dealt, key, value)
+    coded = dealt.Dealt.gather(rel.df, cols, rid)
+    assert [sum(h.values()) for h in coded.histograms(cols)] == want
+    monkeypatch.setattr(queries, "MAIN", ["R3"])
+    monkeypatch.setattr(sampling, "histograms", None)
+    row = queries.pruned(spark, "/root/testdata/sf0.001").first()
+    assert row["candidates"] == 110 and 0 < row["rejected"] <= row["rejected_by_estimate"]
+
+
 def test_early_stop_and_large_tables_choose_alike(spark, monkeypatch):
     for name in ("R1", "R3"):
         rel = load(spark, SF, name)
