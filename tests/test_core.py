@@ -1,5 +1,6 @@
 """Worked examples, brute force and invariants of the reference methods."""
 
+import os
 import random
 from fractions import Fraction
 from itertools import combinations, permutations
@@ -396,6 +397,25 @@ def test_dealt_relations_find_and_count_alike(spark, monkeypatch):
             monkeypatch.undo()
 
 
+def test_many_records_of_few_bytes_are_encoded(spark, monkeypatch):
+    """More cells than are gathered with four bytes each, but no more bytes: whole lattices are counted on codes; their folders are freed."""
+    from pdq.plans import dealt
+
+    rel = load(spark, "/root/testdata/sf0.001", "R3")
+    run = lambda **options: discovery.discover(rel.df, list(rel.columns), "0.95", rid=list(rel.rid), **options)
+    want = shown(run())
+    paths, made = [], dealt.scratch
+    monkeypatch.setattr(dealt, "scratch", lambda s: paths.append(made(s)) or paths[-1])
+    for key, value in (("LEAST", 1), ("GROUP", 700), ("LOW", 100), ("MOST_CELLS", 10_000), ("FILES", 0)):
+        monkeypatch.setattr(dealt, key, value)
+    trace = discovery.Trace()
+    assert shown(run(trace=trace)) == want and trace.encoded and trace.levels > 3
+    monkeypatch.setattr(dealt, "MOST_CELLS", 1)
+    trace = discovery.Trace()
+    assert shown(run(max_lhs=2, trace=trace)) == shown(run(max_lhs=2, strategy="encoded")) and not trace.encoded
+    assert len(paths) > 2 and not any(os.path.exists(p.removeprefix("file:")) for p in paths)
+
+
 def test_dealt_values_compare_as_groups_do(spark, monkeypatch):
     """NaN, -0.0, NULL, dates, decimals, binary and booleans, as candidates whose classes are whole in a group and as others."""
     from pdq.plans import dealt
