@@ -416,6 +416,44 @@ def test_many_records_of_few_bytes_are_encoded(spark, monkeypatch):
     assert len(paths) > 2 and not any(os.path.exists(p.removeprefix("file:")) for p in paths)
 
 
+def test_rule_quality_counts_all_sets_on_one_copy(spark, monkeypatch):
+    """The owner's and the expert's rules are measured on the copy that discovery counts on, dealt or encoded, and equal a count of their own."""
+    from pdq import manual_rules
+    from pdq.plans import dealt
+
+    rel = load(spark, "/root/testdata/sf0.001", "R3")
+    sets = {"owner": manual_rules.owner("R3"), "expert": manual_rules.expert("R3"), "none": []}
+    for large in (False, True):
+        if large:
+            for key, value in (("LEAST", 1), ("GROUP", 700), ("SPREAD", 5), ("LOW", 100), ("MOST_CELLS", 1), ("FILES", 0)):
+                monkeypatch.setattr(dealt, key, value)
+        trace = discovery.Trace()
+        discovery.discover(rel.df, list(rel.columns), "0.95", 1, rid=list(rel.rid), trace=trace, beside=sets)
+        assert trace.encoded is not large and trace.beside["none"].count() == 0
+        for name in ("owner", "expert"):
+            assert quality.fingerprint(trace.beside[name]) == quality.fingerprint(measure(rel.df, sets[name]))
+    trace = discovery.Trace()
+    assert discovery.discover(rel.df.filter("false"), list(rel.columns), trace=trace, beside=sets).count() == trace.beside["owner"].count() == 0
+
+
+def test_dealt_groups_take_the_place_of_what_they_come_from(spark, monkeypatch):
+    """Once dealt, a relation lies in groups alone; further dealings are made from these."""
+    from pdq.plans import dealt
+
+    rel = load(spark, "/root/testdata/sf0.001", "R3")
+    paths, made = [], dealt.scratch
+    monkeypatch.setattr(dealt, "scratch", lambda s: paths.append(made(s)) or paths[-1])
+    for key, value in (("LEAST", 1), ("GROUP", 700), ("SPREAD", 5), ("LOW", 100), ("MOST_CELLS", 1), ("FILES", 0)):
+        monkeypatch.setattr(dealt, key, value)
+    coded = dealt.Dealt.gather(rel.df, list(rel.columns), list(rel.rid))
+    some = [(("order_month", "o_orderpriority"), "n_name"), (("o_custkey",), "n_name"), (("c_name",), "o_custkey")]
+    got = coded.count(some)
+    there = [os.path.exists(p.removeprefix("file:")) for p in paths]
+    coded.close()
+    assert len(there) > 2 and there == [False] + [True] * (len(there) - 1)
+    assert {i: r[:3] for i, r in got.items()} == {r["id"]: tuple(r)[1:4] for r in count(rel.df, some).collect()}
+
+
 def test_dealt_values_compare_as_groups_do(spark, monkeypatch):
     """NaN, -0.0, NULL, dates, decimals, binary and booleans, as candidates whose classes are whole in a group and as others."""
     from pdq.plans import dealt
