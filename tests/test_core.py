@@ -499,3 +499,18 @@ def test_early_stop_and_large_tables_choose_alike(spark, monkeypatch):
     monkeypatch.setattr(discovery, "LARGE", 1)
     monkeypatch.setattr(encoded, "MOST_CELLS", 1)
     assert quality.fingerprint(discovery.discover(rel.df, list(rel.columns), "0.95", 2)) == small
+
+
+def test_variants_are_counted_once(spark):
+    """What the metrics read several times is held, and their plan has no exchange below it that counts variants again; NULLs that come or go are changes."""
+    rel = load(spark, "/root/testdata/sf0.001", "R1")
+    specs = [pollute.Spec("n_name", "missing", 0.05, 1), pollute.Spec("c_nationkey", "shift", 0.02, 2), pollute.Spec("r_name", "swap", 0.0, 3)]
+    rules, held = [(("n_name",), "c_nationkey"), (("c_nationkey",), "r_name")], []
+    got = experiments.variant_metrics(rel, rules, specs, held=held)
+    assert len(held) == 5 and all(x.is_cached for x in held)
+    strict = {r["variant"]: r["strict"] for r in got.collect()}
+    for i, s in enumerate(specs):
+        want = score.scores(measure(pollute.apply(rel.df, s, list(rel.rid)), rules)).first()["strict"]
+        assert abs(strict[i] - want) < 1e-9
+    for x in held:
+        x.unpersist()
