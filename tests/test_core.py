@@ -1,5 +1,6 @@
 """Worked examples, brute force and invariants of the reference methods."""
 
+import math
 import os
 import random
 from fractions import Fraction
@@ -454,6 +455,50 @@ def test_dealt_groups_take_the_place_of_what_they_come_from(spark, monkeypatch):
     assert {i: r[:3] for i, r in got.items()} == {r["id"]: tuple(r)[1:4] for r in count(rel.df, some).collect()}
 
 
+def test_exhaustive_dealt_discovery_keeps_few_dealings(spark, monkeypatch):
+    """runtime_table's exhaustive mode beyond encoded sizes: every level wants other dealings, few lie on disk at once, and jobs that add counts are bounded; the same rules and weights."""
+    from pdq.plans import dealt
+
+    rel = load(spark, "/root/testdata/sf0.001", "R6")
+    run = lambda **options: discovery.discover(rel.df, list(rel.columns), "0.95", 3, "exhaustive", rid=list(rel.rid), **options)
+    wanted = run()
+    want, weights = shown(wanted), sorted(round(r["omega"], 9) for r in wanted.collect())
+    paths, most, jobs, made, added = [], [], [], dealt.scratch, dealt.Dealt._added
+    there = lambda: sum(os.path.exists(p.removeprefix("file:")) for p in paths)
+    monkeypatch.setattr(dealt, "scratch", lambda s: most.append(there()) or paths.append(made(s)) or paths[-1])
+    monkeypatch.setattr(dealt.Dealt, "_added", lambda self, by, some: jobs.append(sum(min(self.n, self.parts * math.prod(self.distinct[c] or self.n for c in (*x, a))) for _, x, a in some) if len(some) > 1 else 0) or added(self, by, some))
+    for key, value in (("LEAST", 1), ("GROUP", 60), ("SPREAD", 5), ("LOW", 20), ("MOST_CELLS", 1), ("FILES", 0), ("KEPT", 2), ("MOST_ADDED", 500)):
+        monkeypatch.setattr(dealt, key, value, raising=False)
+    trace = discovery.Trace()
+    got = run(trace=trace)
+    assert shown(got) == want and sorted(round(r["omega"], 9) for r in got.collect()) == weights and not trace.encoded
+    assert len(paths) > 3 and max(most) <= 2 and max(jobs) <= 500 and there() == 0
+
+
+def test_classes_are_refined_from_those_before(spark):
+    """Sets in any order give what counting them alone gives; columns that split nothing, unique ones and single records among them."""
+    import numpy as np
+    from pdq.plans.encoded import Refined
+
+    rng = np.random.default_rng(3)
+    for n in (1, 2, 400):
+        codes = [rng.integers(0, k, n) for k in (2, 3, 7)]
+        codes += [codes[1] * 2, np.arange(n), np.zeros(n, np.int64)]
+        sizes, refined = [int(c.max()) + 1 for c in codes], Refined(codes, [int(c.max()) + 1 for c in codes], n)
+        for lhs in [x for s in range(5) for x in combinations(range(6), s)] + [(4, 2), (0,), ()]:
+            rest = [a for a in range(6) if a not in lhs]
+            for a, row in zip(rest, refined.tally(list(lhs), rest), strict=True):
+                by = {}
+                for r in range(n):
+                    one = by.setdefault(tuple(codes[i][r] for i in lhs), {})
+                    one[codes[a][r]] = one.get(codes[a][r], 0) + 1
+                each = [list(c.values()) for c in by.values()]
+                impure = [c for c in each if len(c) > 1]
+                want = (n, len(each), n - sum(map(max, each)), sum(sum(c) - sum(x * x for x in c) / sum(c) for c in impure), sum(map(sum, impure)), sum(map(len, each)))
+                assert row[:3] + row[4:] == want[:3] + want[4:] and abs(row[3] - want[3]) < 1e-6
+        assert len(sizes) == 6
+
+
 def test_dealt_values_compare_as_groups_do(spark, monkeypatch):
     """NaN, -0.0, NULL, dates, decimals, binary and booleans, as candidates whose classes are whole in a group and as others."""
     from pdq.plans import dealt
