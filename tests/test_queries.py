@@ -25,3 +25,19 @@ def test_queries_read_given_tables(spark, duck, name):
     df = QUERIES[name](spark, SF)
     assert df.inputFiles()
     check_query(spark, duck, name, QUERIES, ORACLES)
+
+
+@pytest.mark.parametrize("fmt", ["csv"])
+def test_sources_keep_both_relations(spark, fmt, tmp_path):
+    """All rows and columns of nation and customer come back from a round trip, whatever their text holds."""
+    for name in ("nation", "customer"):
+        spark.read.parquet(f"{SF}/{name}.parquet").write.parquet(f"{tmp_path}/{name}.parquet")
+    odd = [(10**9 + i, x, i, -0.1 / 3, None) for i, x in enumerate([" blanks ", 'a "quote", \\" and \\', "two\nlines", "", None, "é#"])]
+    spark.createDataFrame(odd, spark.read.parquet(f"{SF}/customer.parquet").schema).write.mode("append").parquet(f"{tmp_path}/customer.parquet")
+    got = QUERIES[f"op_source_{fmt}"](spark, str(tmp_path))
+    for key, name in (("n_nationkey", "nation"), ("c_custkey", "customer")):
+        want = spark.read.parquet(f"{tmp_path}/{name}.parquet")
+        back = got.filter(f"{key} IS NOT NULL").select(*want.columns)
+        assert back.schema.simpleString() == want.schema.simpleString()
+        assert sorted(map(repr, back.collect())) == sorted(map(repr, want.collect()))
+    assert got.count() == sum(spark.read.parquet(f"{tmp_path}/{name}.parquet").count() for name in ("nation", "customer"))
