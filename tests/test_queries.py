@@ -27,7 +27,7 @@ def test_queries_read_given_tables(spark, duck, name):
     check_query(spark, duck, name, QUERIES, ORACLES)
 
 
-@pytest.mark.parametrize("fmt", ["csv", "json"])
+@pytest.mark.parametrize("fmt", ["csv", "json", "orc"])
 def test_sources_keep_both_relations(spark, fmt, tmp_path):
     """All rows and columns of nation and customer come back from a round trip, whatever their text holds."""
     for name in ("nation", "customer"):
