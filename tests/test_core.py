@@ -559,3 +559,33 @@ def test_variants_are_counted_once(spark):
         assert abs(strict[i] - want) < 1e-9
     for x in held:
         x.unpersist()
+
+
+def test_variants_in_blocks_of_many_groups(spark, monkeypatch):
+    """correlation_table at size: classes are dealt over groups, formed anew in steps, and swapped values of large domains looked up for their own records; the same as recounts."""
+    from pdq.plans import varied
+
+    rel = load(spark, "/root/testdata/sf0.001", "R3")
+    rules = [(("c_nationkey", "order_month"), "n_name"), (("o_custkey",), "c_name"), (("c_name",), "c_mktsegment"), (("order_month",), "order_quarter")]
+    specs = [pollute.Spec(a, e, r, 1) for a, e, r in (("c_name", "swap", 0.05), ("c_nationkey", "swap", 0.03), ("order_month", "missing", 0.05), ("o_custkey", "shift", 0.02), ("c_name", "typo", 0.05), ("c_mktsegment", "upper", 0.05))]
+    for module, name, value in ((varied, "GROUP", 100), (varied, "MOST_ANEW", 7), (pollute, "ONE_SORT", 20)):
+        monkeypatch.setattr(module, name, value)
+    copy, path = experiments.stored(rel)
+    held = []
+    got = {r["variant"]: r for r in experiments.variant_metrics(copy, rules, specs, held=held, stored=True).collect()}
+    assert len(held) == 2  # neither the relation nor a copy of changed records is persisted
+    for i, s in enumerate(specs):
+        dirty = measure(pollute.apply(rel.df, s, list(rel.rid)), rules)
+        want, m = score.scores(dirty).first(), baselines.rule_metrics(dirty).first()
+        assert got[i]["strict"] == pytest.approx(want["strict"]) and got[i]["graded"] == pytest.approx(want["graded"]) and got[i]["mean_weight"] == pytest.approx(m["mean_weight"])
+    for x in held:
+        x.unpersist()
+
+
+def test_correlation_study_forms_a_relation_once(spark, monkeypatch):
+    """Joins and ids of contents are formed once, in files, from which discovery and variants read."""
+    seen = []
+    plain = experiments.discover
+    monkeypatch.setattr(experiments, "discover", lambda df, *a, **k: seen.append(df.inputFiles()) or plain(df, *a, **k))
+    rows = experiments.correlation_study(spark, "/root/testdata/sf0.001", ["R1"], 12).collect()
+    assert {r["variants"] for r in rows} == {12} and seen and all("/pdq-" in x for x in seen[0])
